@@ -14,6 +14,8 @@ from __future__ import annotations
 import hashlib
 import json
 import re
+import sys
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,8 +30,10 @@ from . import common
 #: The pre-split rule of the byte-level tokenizer, as the tokenizers library has it.
 PRE_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 NEVER = 1 << 60
+if array("I").itemsize != 4 or sys.byteorder != "little":
+    raise ImportError("needs 32-bit little-endian integers")
 #: Bounds of what a worker remembers (words, resolved arcs); they hold no results.
-WORDS, ARCS = 300_000, 500_000
+WORDS, ARCS = 250_000, 500_000
 
 
 def byte_alphabet() -> dict[str, int]:
@@ -99,36 +103,62 @@ class TokenAutomaton:
         return True
 
     def encode(self, word: bytes) -> list[int]:
-        """The labels of the path that spells the word: from each position, follow the spelling table and take what arcs allow."""
-        n = len(word)
-        state, start = [-1] * (n + 1), [0] * (n + 1)
-        table, accepts, arc = self.next, self.accepts, self.arc
-        for i in range(n):
-            here, node = state[i], 0
-            for j in range(i, n):
+        """The labels of the path that spells the word. A path to a position is the tokenization of that prefix, so there is one at most: try the
+        longest label that an arc allows, and step back from positions that lead nowhere, each of which is visited once."""
+        n, table, accepts, arcs = len(word), self.next, self.accepts, self.arcs
+        out: list[int] = []
+        open_: list[tuple[int, list]] = []
+        dead: set[int] = set()
+        at = 0
+        while at < n:
+            node, found = 0, []
+            for j in range(at, n):
                 node = table.get(node << 8 | word[j])
                 if node is None:
                     break
                 token = accepts[node]
-                if token >= 0 and (here < 0 or arc(here, token)):
-                    state[j + 1], start[j + 1] = token, i
-        out, at = [], n
-        while at:
-            if state[at] < 0:
-                raise ValueError("a byte of the word is not in the vocabulary")
-            out.append(state[at])
-            at = start[at]
-        return out[::-1]
+                if token >= 0:
+                    found.append((token, j + 1))
+            while True:
+                while found:
+                    token, end = found.pop()
+                    if end in dead:
+                        continue
+                    if out:
+                        key = out[-1] << 32 | token
+                        allowed = arcs.get(key)
+                        if allowed is None:
+                            allowed = self.arc(out[-1], token)
+                        if not allowed:
+                            continue
+                    open_.append((at, found))
+                    out.append(token)
+                    at = end
+                    break
+                else:
+                    dead.add(at)
+                    if not open_:
+                        raise ValueError("a byte of the word is not in the vocabulary")
+                    at, found = open_.pop()
+                    out.pop()
+                    continue
+                break
+        return out
 
 
 class _Remembered(dict):
+    """What make() gave for recent keys, in two generations."""
+
     def __init__(self, make):
         super().__init__()
-        self.make = make
+        self.make, self.old = make, {}
 
     def __missing__(self, key):
-        value = self.make(key)
+        value = self.old.get(key)
+        if value is None:
+            value = self.make(key)
         if len(self) >= WORDS:
+            self.old = dict(self)
             self.clear()
         if len(key) <= 64:
             self[key] = value
@@ -155,7 +185,7 @@ class AutomatonTokenizer:
         self.special = re.compile("|".join(re.escape(s) for s in sorted(added, key=len, reverse=True))) if added else None
         self.split = regex.compile(PRE_SPLIT).findall
         self.uneven = re.compile(r" \s|\s |^\s|\s$").search
-        self.words = _Remembered(lambda w: np.array(self.automaton.encode(w.encode()), dtype="<u4").tobytes())
+        self.words = _Remembered(lambda w: array("I", self.automaton.encode(w.encode())).tobytes())
         self.pieces = _Remembered(self._by_rule)
         self.spaced = _Remembered(lambda p: self._by_rule(" " + p))
 
