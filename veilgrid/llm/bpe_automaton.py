@@ -30,10 +30,11 @@ from . import common
 #: The pre-split rule of the byte-level tokenizer, as the tokenizers library has it.
 PRE_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 NEVER = 1 << 60
+HERE = -1
 if array("I").itemsize != 4 or sys.byteorder != "little":
     raise ImportError("needs 32-bit little-endian integers")
 #: Bounds of what a worker remembers (words, resolved arcs); they hold no results.
-WORDS, ARCS = 250_000, 500_000
+WORDS, ARCS = 400_000, 500_000
 
 
 def byte_alphabet() -> dict[str, int]:
@@ -52,8 +53,8 @@ class TokenAutomaton:
             self.label[i] = token
         self.cloned_from, self.enters_like, self.step = [-1] * size, [-1] * size, [-1] * size
         self.cut: dict[int, int] = {}
-        self.next: dict[int, int] = {}
-        self.accepts: list[int] = [-1]
+        # The spelling table: a node maps a byte to the next node, and HERE to the token that ends in it.
+        self.spell: dict = {}
         for token, i in tokens.items():
             if len(token) == 1:
                 self._spell(token, i)
@@ -62,13 +63,10 @@ class TokenAutomaton:
         self.arcs: dict[int, bool] = {}
 
     def _spell(self, token: bytes, state: int) -> None:
-        node = 0
+        node = self.spell
         for b in token:
-            key = node << 8 | b
-            node = self.next.setdefault(key, len(self.accepts))
-            if node == len(self.accepts):
-                self.accepts.append(-1)
-        self.accepts[node] = state
+            node = node.setdefault(b, {})
+        node[HERE] = state
 
     def _gadget(self, k: int, u: int, v: int, w: int) -> None:
         if self.step[w] >= 0 or len(self.label[w]) < 2:
@@ -105,20 +103,21 @@ class TokenAutomaton:
     def encode(self, word: bytes) -> list[int]:
         """The labels of the path that spells the word. A path to a position is the tokenization of that prefix, so there is one at most: try the
         longest label that an arc allows, and step back from positions that lead nowhere, each of which is visited once."""
-        n, table, accepts, arcs = len(word), self.next, self.accepts, self.arcs
+        n, spell, arcs = len(word), self.spell, self.arcs
         out: list[int] = []
         open_: list[tuple[int, list]] = []
         dead: set[int] = set()
         at = 0
         while at < n:
-            node, found = 0, []
-            for j in range(at, n):
-                node = table.get(node << 8 | word[j])
+            node, found, end = spell, [], at
+            for b in word[at:] if at else word:
+                node = node.get(b)
                 if node is None:
                     break
-                token = accepts[node]
-                if token >= 0:
-                    found.append((token, j + 1))
+                end += 1
+                token = node.get(HERE)
+                if token is not None:
+                    found.append((token, end))
             while True:
                 while found:
                     token, end = found.pop()
@@ -187,7 +186,16 @@ class AutomatonTokenizer:
         self.uneven = re.compile(r" \s|\s |^\s|\s$").search
         self.words = _Remembered(lambda w: array("I", self.automaton.encode(w.encode())).tobytes())
         self.pieces = _Remembered(self._by_rule)
-        self.spaced = _Remembered(lambda p: self._by_rule(" " + p))
+        self.spaced = _Remembered(self._after_space)
+
+    def _after_space(self, piece: str) -> bytes:
+        # Latin letters alone are one word of the rule. Others are split, and a word of letters behind the space is looked up as such.
+        if piece.isalpha() and max(piece) < "\u0250":
+            return array("I", self.automaton.encode(b" " + piece.encode())).tobytes()
+        first, *rest = self.split(" " + piece)
+        bare = first[1:]
+        own = self.spaced[bare] if bare.isalpha() and max(bare) < "\u0250" else self.words[first]
+        return own + b"".join(map(self.words.__getitem__, rest))
 
     def _by_rule(self, text: str) -> bytes:
         return b"".join(map(self.words.__getitem__, self.split(text)))
@@ -257,11 +265,12 @@ def digests(docs: DataFrame, path: str) -> DataFrame:
         one = tokenizer(path)
         for batch in common.chunks(batches):
             n, a, b = [], [], []
-            for text in batch.column(1).to_pylist():
-                ids = one.encode(text or "")
-                n.append(len(ids) // 4)
-                a.append(hashlib.sha256(ids).hexdigest())
-                b.append(hashlib.sha256(one.decode(ids).encode()).hexdigest())
+            with common.no_collection():
+                for text in batch.column(1).to_pylist():
+                    ids = one.encode(text or "")
+                    n.append(len(ids) // 4)
+                    a.append(hashlib.sha256(ids).hexdigest())
+                    b.append(hashlib.sha256(one.decode(ids).encode()).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(a), pa.array(b)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     return map_arrow(docs.select("doc_id", "text"), run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import re
 import tempfile
 import uuid
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -80,6 +82,18 @@ def chunks(batches: Iterator[pa.RecordBatch], column: str = "text") -> Iterator[
             yield batch.slice(a, b - a)
 
 
+@contextmanager
+def no_collection():
+    """Without the cyclic collector, which would walk large caches again and again while many small objects are made (none of them in cycles)."""
+    on = gc.isenabled()
+    gc.disable()
+    try:
+        yield
+    finally:
+        if on:
+            gc.enable()
+
+
 # ---------------------------------------------------------------- words
 
 #: Fixed values of the contracts: words are runs of anything but these six ASCII characters, which are what bytes.split() splits on.
