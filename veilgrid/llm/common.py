@@ -106,27 +106,9 @@ def words_of(text: str | None) -> list[bytes]:
     return [] if text is None else text.encode("utf-8", "replace").translate(_ASCII_UPPER_TO_LOWER).split()
 
 
-class WordHash(dict):
-    """word -> 64-bit hash, remembered up to a bound."""
-
-    def __init__(self, bound: int = 400_000):
-        super().__init__()
-        self.bound = bound
-
-    def __missing__(self, word: bytes) -> int:
-        if len(self) >= self.bound:
-            self.clear()
-        value = xxhash.xxh3_64_intdigest(word)
-        if len(word) < 64:
-            self[word] = value
-        return value
-
-
-_WORDS = WordHash()
-
-
 def word_hashes(words: list[bytes]) -> np.ndarray:
-    return np.fromiter(map(_WORDS.__getitem__, words), dtype=np.uint64, count=len(words))
+    """64 bits of each word; hashing again is faster than looking up in a table that outgrows the cache."""
+    return np.fromiter(map(xxhash.xxh3_64_intdigest, words), dtype=np.uint64, count=len(words))
 
 
 def mix(x: np.ndarray) -> np.ndarray:

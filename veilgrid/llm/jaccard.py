@@ -5,7 +5,7 @@ shingle among their first ones, so sets meet in runs of equal leading shingles.
 the threshold implies. Candidates are verified in tries: sets that begin alike share a path and with it the overlap counted so far, and a
 subtree is left when its remaining length cannot reach the threshold.
 
-Groups of any size stay linear: first every member of a run is verified against the run's first member only; then, of all pairs that share a run, just
+Groups of any size stay linear: first every set is verified against one other, the first member of most of its runs; then, of all pairs that share a run, just
 those whose ends are in different components so far. A pair inside a component adds nothing to it."""
 
 from __future__ import annotations
@@ -25,7 +25,7 @@ from . import common
 SHINGLE, NEEDED = 5, 75
 #: A shingle is frequent from this many sets on, as far as tasks noticed (LOCAL in one go); at most MOST_FREQUENT of them are told apart. All three only
 #: shape the order of shingles; any order gives the same result.
-FREQUENT, LOCAL, MOST_FREQUENT = 32, 3, 1_000_000
+FREQUENT, LOCAL, MOST_FREQUENT = 12, 2, 1_000_000
 _FLUSH = 3_000_000
 #: Candidates that one trie takes, about.
 TRIE_SETS = 512
@@ -191,7 +191,7 @@ def _leading_rows(docs: DataFrame, order) -> DataFrame:
                 sid = set_id(values)
                 if sid in seen:
                     continue
-                if len(seen) >= 500_000:
+                if len(seen) >= 200_000:
                     seen.clear()
                 seen.add(sid)
                 h.append(ranks.apply(values)[: leading(len(values))])
@@ -284,7 +284,7 @@ def _crossing(runs: DataFrame) -> DataFrame:
                     for part in pairs(c, sid[a:b], n[a:b]):
                         held.append(part)
                         size += len(part[0])
-                        if size >= 1_000_000:
+                        if size >= 300_000:
                             yield out(held)
                             held, size = [], 0
         if held:
@@ -338,7 +338,7 @@ def _verified(spark: SparkSession, pairs: DataFrame, sets: DataFrame) -> DataFra
             sets_.clear()
             return pa.RecordBatch.from_arrays([pa.array([key[0]] * len(hits), pa.int64()), pa.array(hits, pa.int64())], ["a", "b"])
 
-        for batch in batches:
+        for batch in common.chunks(batches, "items"):
             for a, salt, role, b, items in zip(*(batch.column(i).to_pylist() for i in range(5)), strict=True):
                 if (a, salt) != key:
                     if names:
@@ -376,9 +376,10 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
     rows = _leading_rows(docs.where("doc_id is not null"), order).repartition(common.parts(spark), "h").sortWithinPartitions("h", "sid")
     runs, _ = common.stored(spark, _runs(rows), "runs")
 
-    # First links: each set of a run against the run's first.
+    # First links: each set against the one that is first in most of its runs.
     star = runs.where("sid <> r").where(F.greatest("n", "rn") * NEEDED <= F.least("n", "rn") * 100).groupBy("r", "sid").agg(F.min("rn").alias("rn"), F.min("n").alias("n"), F.count(F.lit(1)).alias("shared"))
-    star, _ = common.stored(spark, star.where(F.col("shared") >= least_shared(F.col("n"), F.col("rn"))).select(F.col("r").alias("a"), F.col("sid").alias("b")), "star")
+    star = star.where(F.col("shared") >= least_shared(F.col("n"), F.col("rn"))).groupBy("sid").agg(F.max_by("r", F.struct("shared", "r")).alias("r"))
+    star, _ = common.stored(spark, star.select(F.col("r").alias("a"), F.col("sid").alias("b")), "star")
     sets = _ordered_sets(spark, docs, star.select(F.col("a").alias("sid")).union(star.select("b")).distinct(), known, order)
     links, _ = common.stored(spark, _verified(spark, star, sets), "links")
     parts = common.components(spark, links)
