@@ -9,7 +9,9 @@ from __future__ import annotations
 import io
 import itertools
 import os
+import re
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -23,16 +25,40 @@ from pyspark.sql.window import Window
 
 from ..session import map_arrow
 from . import common, store
+from .bpe_automaton import byte_alphabet
 from .keyed_index import KeyIndex
 
-REMEMBERED = 400_000
+#: Runs and pieces that a worker remembers, about; it holds no results.
+REMEMBERED = 500_000
+#: The pre-split rule of word-end BPE for lower-case Latin-1 text.
+PIECES = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff]+|[0-9\xb2\xb3\xb9\xbc-\xbe]|[^\x09-\x0d\x20\x85\xa0a-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff0-9\xb2\xb3\xb9\xbc-\xbe]+").findall
+
+
+class _Remembered(dict):
+    """What make() gave for recent keys, in two generations."""
+
+    def __init__(self, make):
+        super().__init__()
+        self.make, self.old = make, {}
+
+    def __missing__(self, key):
+        value = self.old.get(key)
+        if value is None:
+            value = self.make(key)
+        if len(self) >= REMEMBERED:
+            self.old = dict(self)
+            self.clear()
+        if len(key) <= 64:
+            self[key] = value
+        return value
 
 
 class PieceEncoder:
-    """Encodes with the tokenizers library, each distinct run of non-white characters once.
+    """Encodes with the tokenizers library, each distinct run of non-white characters once, for word-end BPE that drops white space.
 
-    For tokenizers that drop white space and never join across it, the ids of a text are those of its runs one after the other. special_as_text:
-    special tokens' strings in a text are ordinary text."""
+    Such a tokenizer never joins across white space, so the ids of a text are those of its runs one after the other. A Latin-1 run without a special
+    token's string is cut into the pieces of the pre-split rule here, and the library's model encodes each distinct piece; any other run goes through the
+    whole library. special_as_text: special tokens' strings are ordinary text."""
 
     def __init__(self, path: str, special_as_text: bool = False):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -42,20 +68,32 @@ class PieceEncoder:
         self.lib.no_truncation()
         self.lib.no_padding()
         self.lib.encode_special_tokens = special_as_text
-        self.width = 2 if self.lib.get_vocab_size() <= 1 << 16 else 4
-        self.known: dict[bytes, bytes] = {}
-
-    def encode(self, texts: list[str | None]) -> list[bytes]:
-        """Packed ids of each text, self.width bytes each."""
-        known, split = self.known, [(t or "").encode("utf-8", "replace").split() for t in texts]
-        new = list({w for words in split for w in words if w not in known})
-        if len(known) + len(new) > REMEMBERED:
-            known.clear()
-            new = list({w for words in split for w in words})
-        kind = f"<u{self.width}"
-        for w, e in zip(new, self.lib.encode_batch_fast([w.decode() for w in new], add_special_tokens=False), strict=True):
-            known[w] = np.array(e.ids, dtype=kind).tobytes()
-        return [b"".join(map(known.__getitem__, words)) for words in split]
+        self.tokenize = self.lib.model.tokenize
+        self.specials = [t.content.encode() for t in self.lib.get_added_tokens_decoder().values()]
+        self.width = 2 if max(self.lib.get_vocab().values()) < 1 << 16 else 4
+        self.code = "H" if self.width == 2 else "I"
+        self.stand_ins = {b: c for c, b in byte_alphabet().items()}
+        self.pieces = _Remembered(self._piece)
+        self.runs = _Remembered(self._run)
+
+    def _piece(self, piece: str) -> bytes:
+        plain = piece.isascii() and piece.isprintable()
+        return array(self.code, [t.id for t in self.tokenize(piece if plain else piece.encode().decode("latin-1").translate(self.stand_ins))]).tobytes()
+
+    def _run(self, run: bytes) -> bytes:
+        if run.isalpha():  # ASCII letters alone
+            return self.pieces[run.lower().decode()]
+        text = run.decode()
+        if max(text) < "\u0100" and not (b"<|" in run and any(s in run for s in self.specials)):
+            split = PIECES(text.lower())
+            return self.pieces[split[0]] if len(split) == 1 else b"".join(map(self.pieces.__getitem__, split))
+        return array(self.code, self.lib.encode(text, add_special_tokens=False).ids).tobytes()
+
+    def encode(self, texts: list[bytes | None]) -> list[bytes]:
+        """Packed ids of each text (UTF-8), self.width bytes each."""
+        ids = self.runs.__getitem__
+        with common.no_collection():
+            return [b"".join(map(ids, t.split())) if t else b"" for t in texts]
 
 
 _ENCODERS: dict[tuple, PieceEncoder] = {}
@@ -86,7 +124,7 @@ def write(spark: SparkSession, docs: DataFrame, path: str, end_id: int, folder:
             return
         with store.writing(folder, ".ids") as (f, ids_file):
             for batch in itertools.chain([first], parts):
-                for ids in one.encode(batch.column(1).to_pylist()):
+                for ids in one.encode(batch.column(1).cast(pa.binary()).to_pylist()):
                     f.write(ids)
                     f.write(end)
                     lengths.append(len(ids) // one.width + 1)
