@@ -186,7 +186,7 @@ def _deal(spark: SparkSession, rows: DataFrame, overlap: int) -> DataFrame:
         small = rows.join(sizes.where(F.col("n") <= 2 * SHARD).select("cell"), "cell", "left_semi").select("id", "cell", "vec")
         finished = small if finished is None else finished.unionByName(small)
         # The sample: about FIT vectors of each cell, by hash of their id.
-        sample = rows.join(big, "cell").where(F.pmod(F.xxhash64("id"), F.lit(1 << 30)) * F.col("n") < F.lit(FIT) * F.lit(1 << 30)).select("id", "cell", "vec", "n")
+        sample = rows.join(big, "cell").where(F.pmod(F.xxhash64("id"), F.lit(1 << 30)) / float(1 << 30) * F.col("n") < FIT).select("id", "cell", "vec", "n")
 
         def centres(pdf: pd.DataFrame) -> pd.DataFrame:
             pdf = pdf.sort_values("id")
