@@ -36,7 +36,7 @@ def scan(spark: SparkSession, files: DataFrame, end_id: int, block_ids: int = BL
 
     blocks = files.where("n_ids > 0").select("shard", "ids_file", "width", "n_ids", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n_ids") - 1, F.lit(block_ids).cast("long"))).alias("at")).withColumn("n", F.least(F.lit(block_ids).cast("long"), F.col("n_ids") - F.col("at")))
     found, _ = common.stored(spark, map_arrow(blocks.repartition(common.parts(spark), "shard", "at"), run, "shard long, at long, n long, ends array<long>"), "ends")
-    block = found.select("shard", "at", "n", F.size("ends").cast("long").alias("k"), (F.col("at") + F.element_at("ends", -1) + 1).alias("last"))
+    block = found.select("shard", "at", "n", F.size("ends").cast("long").alias("k"), (F.col("at") + F.try_element_at("ends", F.lit(-1)) + 1).alias("last"))
     whole = block.groupBy("shard").agg(F.sum("n").alias("n"), F.sum("k").alias("k"), F.max("last").alias("last"))
     before = Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
     base = F.coalesce(F.sum("n").over(before), F.lit(0))
@@ -53,17 +53,24 @@ def scan(spark: SparkSession, files: DataFrame, end_id: int, block_ids: int = BL
     last_tail = (~F.col("goes_on")) & (F.col("at") + F.col("n") == F.col("shard_n"))
     joined = joined.select("shard", "first_no", "open_from", ends.alias("ends"), F.when(last_tail, at + F.col("n")).alias("stream_end"))
     docs = joined.select("shard", "first_no", "ends", "open_from", F.posexplode("ends").alias("i", "end")).select("shard", (F.col("first_no") + F.col("i")).cast("long").alias("doc_no"), F.when(F.col("i") == 0, F.col("open_from")).otherwise(F.expr("ends[i - 1] + 1")).cast("long").alias("start"), F.col("end").cast("long").alias("end"), F.lit(True).alias("ended"))
-    begun = F.coalesce(F.element_at("ends", -1) + 1, "open_from")
+    begun = F.coalesce(F.try_element_at("ends", F.lit(-1)) + 1, "open_from")
     rest = joined.where(F.col("stream_end") > begun).select("shard", (F.col("first_no") + F.size("ends")).cast("long").alias("doc_no"), begun.cast("long").alias("start"), F.col("stream_end").cast("long").alias("end"), F.lit(False).alias("ended"))
     return docs.unionByName(rest).select("doc_no", "shard", "start", (F.col("end") - F.col("start")).alias("n_tokens"), "ended")
 
 
+def count_tokens(spark: SparkSession, docs: DataFrame, path: str, end_id: int, folder: str, block_ids: int = BLOCK_IDS) -> DataFrame:
+    """doc_id, n_tokens (without the end id) of every row of docs, by a scan of flat files of their ids. A null text is an empty document; rows with equal
+    or null doc_id have a row each. The nth document that ends in a file is the nth that was written to it."""
+    files = token_files.write(spark, docs, path, end_id, folder, special_as_text=True, indexed=False, ordered=False)
+    before = files.select("shard", F.coalesce(F.sum("n_docs").over(Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+    keys = files.select("shard", F.posexplode("keys").alias("at", "doc_id"))
+    found = scan(spark, files.drop("keys"), end_id, block_ids).join(before, "shard").select("shard", (F.col("doc_no") - F.col("before")).cast("int").alias("at"), "n_tokens")
+    return found.join(keys, ["shard", "at"]).select("doc_id", "n_tokens")
+
+
 def op10_separator_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """doc_no (rank by ascending doc_id), start, n_tokens (without the end id) of each document, from flat files of ids that end each document with the
-    tokenizer's end-of-text id. A null text is an empty document."""
+    """doc_id and n_tokens of each document, from flat files of ids that end each document with the tokenizer's end-of-text id."""
     from veilgrid import _tokenizer_assets
 
-    path = _tokenizer_assets.path("word_bpe_49k.json")
     end = 49407  # the tokenizer's end-of-text id
-    files = token_files.write(spark, common.read(spark, sf_dir, "documents"), path, end, common.scratch(spark, "flat"), special_as_text=True, indexed=False)
-    return scan(spark, files, end).drop("shard")
+    return count_tokens(spark, common.read(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), end, common.scratch(spark, "flat"))

@@ -105,14 +105,15 @@ def encoder(path: str, special_as_text: bool) -> PieceEncoder:
     return _ENCODERS[path, special_as_text]
 
 
-MANIFEST = T.StructType([T.StructField("shard", T.LongType()), T.StructField("ids_file", T.StringType()), T.StructField("index_file", T.StringType()), T.StructField("n_docs", T.LongType()), T.StructField("n_ids", T.LongType()), T.StructField("width", T.IntegerType()), T.StructField("first_key", T.LongType()), T.StructField("last_key", T.LongType())])
+MANIFEST = T.StructType([T.StructField("shard", T.LongType()), T.StructField("ids_file", T.StringType()), T.StructField("index_file", T.StringType()), T.StructField("n_docs", T.LongType()), T.StructField("n_ids", T.LongType()), T.StructField("width", T.IntegerType()), T.StructField("first_key", T.LongType()), T.StructField("last_key", T.LongType()), T.StructField("keys", T.ArrayType(T.LongType()))])
 
 
-def write(spark: SparkSession, docs: DataFrame, path: str, end_id: int, folder: str, special_as_text: bool = False, indexed: bool = True, shards: int | None = None) -> DataFrame:
+def write(spark: SparkSession, docs: DataFrame, path: str, end_id: int, folder: str, special_as_text: bool = False, indexed: bool = True, ordered: bool = True, shards: int | None = None) -> DataFrame:
     """Write docs (doc_id, text) as shards into folder, end_id after each document; returns the manifest, one row for each shard.
 
     Order: doc_id ascending, null ones first, equal ones by text, so the files do not depend on how docs were dealt. A null text is empty: end_id alone.
-    Documents stream through; of a shard only keys and lengths stay in memory. indexed: without it only the flat ids are written."""
+    Documents stream through; of a shard only keys and lengths stay in memory. indexed: without it only the flat ids are written, and the manifest lists
+    the keys of each shard. ordered: without it documents stay as they are dealt, and nothing is shuffled."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         one = encoder(path, special_as_text)
@@ -139,9 +140,11 @@ def write(spark: SparkSession, docs: DataFrame, path: str, end_id: int, folder:
                 np.savez(head, keys=filled, valid=valid, lengths=lengths)
                 index = KeyIndex(filled, valid, np.cumsum(lengths) - lengths, lengths).dump()
                 f.write(len(head.getvalue()).to_bytes(8, "little") + head.getvalue() + index)
-        yield pa.RecordBatch.from_pylist([{"shard": TaskContext.get().partitionId(), "ids_file": ids_file, "index_file": index_file, "n_docs": len(lengths), "n_ids": int(lengths.sum()), "width": one.width, "first_key": pc.min(keys).as_py(), "last_key": pc.max(keys).as_py()}], schema=pa.schema([("shard", pa.int64()), ("ids_file", pa.string()), ("index_file", pa.string()), ("n_docs", pa.int64()), ("n_ids", pa.int64()), ("width", pa.int32()), ("first_key", pa.int64()), ("last_key", pa.int64())]))
+        yield pa.RecordBatch.from_pylist([{"shard": TaskContext.get().partitionId(), "ids_file": ids_file, "index_file": index_file, "n_docs": len(lengths), "n_ids": int(lengths.sum()), "width": one.width, "first_key": pc.min(keys).as_py(), "last_key": pc.max(keys).as_py(), "keys": None if indexed else keys.to_pylist()}], schema=pa.schema([("shard", pa.int64()), ("ids_file", pa.string()), ("index_file", pa.string()), ("n_docs", pa.int64()), ("n_ids", pa.int64()), ("width", pa.int32()), ("first_key", pa.int64()), ("last_key", pa.int64()), ("keys", pa.list_(pa.int64()))]))
 
-    dealt = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").repartitionByRange(shards or common.parts(spark), "doc_id").sortWithinPartitions("doc_id", "text")
+    dealt = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    if ordered:
+        dealt = dealt.repartitionByRange(shards or common.parts(spark), "doc_id").sortWithinPartitions("doc_id", "text")
     return common.stored(spark, map_arrow(dealt, run, MANIFEST), "manifest")[0]
 
 

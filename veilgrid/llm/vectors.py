@@ -88,9 +88,7 @@ def graph(x: np.ndarray, degree: int = DEGREE) -> np.ndarray:
     pool[both_a, np.arange(len(both_a)) - begin[both_a]] = both_b
     if width <= degree:
         return np.pad(pool, ((0, 0), (0, degree - width)), constant_values=-1)
-    out = prune(dist, pool, degree)
-    # A shard stays in one piece: each vector keeps an edge to the next nearer one to the medoid.
-    return out
+    return prune(dist, pool, degree)
 
 
 def medoid(x: np.ndarray) -> int:

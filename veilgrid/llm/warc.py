@@ -74,10 +74,12 @@ def parse(data: bytes) -> tuple[dict[str, str], bytes]:
 def build_dictionary(samples: list[bytes], size: int = DICTIONARY_BYTES) -> bytes:
     """A Zstandard dictionary from records; their plain concatenation where there are too few to train on."""
     joined = b"".join(samples)
+    if len(samples) < 8:
+        return joined[:size] or VERSION
     try:
         return zstandard.train_dictionary(min(size, max(1024, len(joined) // 8)), samples).as_bytes()
     except zstandard.ZstdError:
-        return joined[:size] or b"WARC/1.1\r\n"
+        return joined[:size]
 
 
 class Writer:
