@@ -1,12 +1,12 @@
 """N-gram Jaccard join by prefix tree, for groups of near copies.
 
-Every document is the set of its word shingles in one global order: rare ones by hash, frequent ones after them. Sets that are similar enough share a
-shingle among their first ones, so sets meet in runs of equal leading shingles. A pair is a candidate when it shares as many leading shingles as
-the threshold implies. Candidates are verified in tries: sets that begin alike share a path and with it the overlap counted so far, and a
+Every document is the set of its word shingles in one global order: those of rare words first, those that many documents have last. Sets that are
+similar enough share a shingle among their first ones, so sets meet in runs of equal leading shingles; texts that share one by chance hardly do. A
+pair is a candidate when it shares as many leading shingles as the threshold implies. Candidates are verified in tries: sets that begin alike share a path and with it the overlap counted so far, and a
 subtree is left when its remaining length cannot reach the threshold.
 
-Groups of any size stay linear: first every set is verified against one other, the first member of most of its runs; then, of all pairs that share a run, just
-those whose ends are in different components so far. A pair inside a component adds nothing to it."""
+Groups of any size stay linear: in a few rounds every component so far is verified against one other, through the first of each in the runs that they
+share; then, of all pairs that share a run, just those whose ends are in different components. A pair inside a component adds nothing to it."""
 
 from __future__ import annotations
 
@@ -23,10 +23,14 @@ from . import common
 
 #: Fixed values of the contract: words of a shingle, and the threshold in hundredths.
 SHINGLE, NEEDED = 5, 75
-#: A shingle is frequent from this many sets on, as far as tasks noticed (LOCAL in one go); at most MOST_FREQUENT of them are told apart. All three only
-#: shape the order of shingles; any order gives the same result.
+#: The order of shingles: those that many sets have come last, the others by how rare their words are. A shingle is frequent from FREQUENT sets on, as far as
+#: tasks noticed (LOCAL at once); MOST_FREQUENT of them and COMMON_WORDS words are told apart at most. All these only shape the order; any order
+#: gives the same result.
 FREQUENT, LOCAL, MOST_FREQUENT = 12, 2, 1_000_000
+COMMON_WORDS, LOCAL_WORDS = 65_536, 8
 _FLUSH = 3_000_000
+#: Rounds of links between components' first sets before all pairs across components are looked at.
+ROUNDS = 3
 #: Candidates that one trie takes, about.
 TRIE_SETS = 512
 #: Sets that are named and broadcast rather than joined, at most.
@@ -44,21 +48,45 @@ def set_id(values: np.ndarray) -> int:
 
 
 class Order:
-    """The global order: infrequent shingles by hash, then frequent ones by their count."""
+    """The global order. frequent shingles come last, by their count; others by the weight of their words (rarest first), then by hash."""
 
-    def __init__(self, frequent: np.ndarray, counts: np.ndarray):
+    def __init__(self, frequent: np.ndarray, counts: np.ndarray, words: np.ndarray | None = None, word_counts: np.ndarray | None = None):
         by = np.argsort(frequent)
-        self.frequent, self.counts = frequent[by], counts[by]
+        self.frequent, self.counts = frequent[by], counts[by].astype(np.int64)
+        words, word_counts = (np.zeros(0, np.uint64), np.zeros(0)) if words is None else (words, word_counts)
+        by = np.argsort(words)
+        self.words = words[by]
+        # A word's weight falls with the log of its count, down to 0 for those that are not told apart.
+        self.weights = np.round(16 * np.log2(np.maximum(word_counts[by], 1))).astype(np.int64)
+
+    @staticmethod
+    def _find(table: np.ndarray, values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        at = np.minimum(np.searchsorted(table, values), len(table) - 1)
+        return at, table[at] == values
+
+    def ordered(self, text: str | None, shingle: int = SHINGLE) -> np.ndarray:
+        """The distinct shingle hashes of a text in the global order."""
+        words = common.word_hashes(common.words_of(text))
+        values, first = np.unique(common.shingle_hashes(words, shingle), return_index=True)
+        if not len(values):
+            return values
+        rank = np.zeros(len(words), dtype=np.int64)
+        if len(self.words):
+            at, known = self._find(self.words, words)
+            rank = np.where(known, self.weights[at], 0)
+        total = np.concatenate([[0], np.cumsum(rank)])
+        k = min(shingle, len(words))
+        return self._sorted(values, (total[k:] - total[:-k])[first])
 
     def apply(self, values: np.ndarray) -> np.ndarray:
-        if not len(self.frequent) or not len(values):
-            return values
-        at = np.minimum(np.searchsorted(self.frequent, values), len(self.frequent) - 1)
-        often = self.frequent[at] == values
-        if not often.any():
-            return values
-        late, weight = values[often], self.counts[at[often]]
-        return np.concatenate([values[~often], late[np.argsort(weight, kind="stable")]])
+        """Ascending hashes in the global order, where words have no weight."""
+        return self._sorted(values, np.zeros(len(values), dtype=np.int64))
+
+    def _sorted(self, values: np.ndarray, weight: np.ndarray) -> np.ndarray:
+        if len(self.frequent):
+            at, often = self._find(self.frequent, values)
+            weight = np.where(often, (1 << 40) + self.counts[at], weight)
+        return values[np.argsort(weight, kind="stable")]
 
 
 def leading(n: int, needed: int = NEEDED) -> int:
@@ -144,35 +172,40 @@ class Trie:
 
 
 def _profile(docs: DataFrame) -> DataFrame:
-    """kind 0: doc_id, n, sid of every document (sid null without words); kind 1: shingles (as sid) that several sets of a task have (n)."""
+    """kind 0: doc_id, n, sid of every document (sid null without words); kind 1: shingles (as sid) that several sets of a task have (n); kind 2: words that
+    come up again and again in a task."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def out(kind, ids, n, sid):
             return pa.RecordBatch.from_arrays([pa.array([kind] * len(n), pa.int32()), ids, pa.array(n, pa.int64()), sid], ["kind", "doc_id", "n", "sid"])
 
-        def frequent(held):
+        def frequent(kind, held, least):
             values, counts = np.unique(np.concatenate(held), return_counts=True)
-            often = counts >= LOCAL
-            return out(1, pa.nulls(int(often.sum()), pa.int64()), counts[often], pa.array(values[often].view(np.int64), pa.int64()))
+            often = counts >= least
+            return out(kind, pa.nulls(int(often.sum()), pa.int64()), counts[often], pa.array(values[often].view(np.int64), pa.int64()))
 
-        held, size, seen = [], 0, set()
+        held, words, size, seen = [], [], 0, set()
         for batch in common.chunks(batches):
             n, sids = [], []
             for text in batch.column(1).to_pylist():
-                values = text_set(text)
+                hashes = common.word_hashes(common.words_of(text))
+                values = np.unique(common.shingle_hashes(hashes, SHINGLE))
                 n.append(len(values))
                 sids.append(set_id(values) if len(values) else None)
                 if len(values) and sids[-1] not in seen:
                     seen.add(sids[-1])
                     held.append(values)
+                    words.append(hashes)
                     size += len(values)
                     if size >= _FLUSH:
-                        yield frequent(held)
-                        held, size = [], 0
+                        yield frequent(1, held, LOCAL)
+                        yield frequent(2, words, LOCAL_WORDS)
+                        held, words, size = [], [], 0
                         seen.clear()
             yield out(0, batch.column(0), n, pa.array(sids, pa.int64()))
         if held:
-            yield frequent(held)
+            yield frequent(1, held, LOCAL)
+            yield frequent(2, words, LOCAL_WORDS)
 
     return map_arrow(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "kind int, doc_id long, n long, sid long")
 
@@ -185,7 +218,7 @@ def _leading_rows(docs: DataFrame, order) -> DataFrame:
         for batch in common.chunks(batches):
             h, sids, sizes, n = [], [], [], []
             for text in batch.column(0).to_pylist():
-                values = text_set(text)
+                values = ranks.ordered(text)
                 if not len(values):
                     continue
                 sid = set_id(values)
@@ -194,7 +227,7 @@ def _leading_rows(docs: DataFrame, order) -> DataFrame:
                 if len(seen) >= 200_000:
                     seen.clear()
                 seen.add(sid)
-                h.append(ranks.apply(values)[: leading(len(values))])
+                h.append(values[: leading(len(values))])
                 sids.append(sid)
                 sizes.append(len(h[-1]))
                 n.append(len(values))
@@ -205,12 +238,11 @@ def _leading_rows(docs: DataFrame, order) -> DataFrame:
 
 
 def _runs(rows: DataFrame) -> DataFrame:
-    """h, sid, n, r, rn: the rows of runs with several sets, each with the run's first set r (and its size). rows come sorted by h and sid in each partition;
-    a run of any length streams through, as only its first row is remembered."""
+    """h, sid, n: the rows of runs with several sets. rows come sorted by h and sid in each partition; a run of any length streams through, as only the row
+    before is remembered."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        # Of the row before: h, sid; of its run: first sid and size; and whether it is the first itself.
-        last = None
+        last = None  # the row before (h, sid, n), and whether it is the first of its run
         for batch in batches:
             h, sid, n = (batch.column(i).to_numpy() for i in range(3))
             if not len(h):
@@ -219,78 +251,95 @@ def _runs(rows: DataFrame) -> DataFrame:
                 h, sid, n = np.concatenate([[last[0]], h]), np.concatenate([[last[1]], sid]), np.concatenate([[last[2]], n])
             fresh = np.concatenate([[True], (h[1:] != h[:-1]) | (sid[1:] != sid[:-1])])
             h, sid, n = h[fresh], sid[fresh], n[fresh]
-            begins = np.concatenate([[True], h[1:] != h[:-1]])
-            first = np.maximum.accumulate(np.where(begins, np.arange(len(h)), 0))
-            r, rn = sid[first], n[first]
-            is_first = begins.copy()
+            first = np.concatenate([[True], h[1:] != h[:-1]])
             if last is not None:
-                is_first[0] = last[5]
-                own = first == 0
-                r, rn = np.where(own, last[3], r), np.where(own, last[4], rn)
-            # A first row goes out with its second; a row that was carried over has gone out already, or is such a first row.
-            goes = ~is_first
-            goes[:-1] |= is_first[:-1] & (h[1:] == h[:-1])
-            if last is not None and not is_first[0]:
+                first[0] = last[3]
+            # A first row goes out with its second; what was carried over has gone out already, or is such a first row.
+            goes = ~first
+            goes[:-1] |= first[:-1] & (h[1:] == h[:-1])
+            if last is not None and not first[0]:
                 goes[0] = False
-            last = (h[-1], sid[-1], n[-1], r[-1], rn[-1], bool(is_first[-1]))
+            last = (h[-1], sid[-1], n[-1], bool(first[-1]))
             if goes.any():
-                yield pa.RecordBatch.from_arrays([pa.array(x[goes]) for x in (h, sid, n.astype(np.int32), r, rn.astype(np.int32))], ["h", "sid", "n", "r", "rn"])
-
-    return map_arrow(rows, run, "h long, sid long, n int, r long, rn int")
-
-
-def _crossing(runs: DataFrame) -> DataFrame:
-    """a, b, n, m, shared: pairs of sets of one run, of like size, whose components (comp) differ, with the runs they share in this partition.
-    Input sorted by h; runs inside one component are passed by."""
-
-    def pairs(comp, sid, n):
-        by = np.lexsort((sid, n))
-        comp, sid, n = comp[by], sid[by], n[by]
-        ends = np.searchsorted(n, np.floor(n * 100 / NEEDED), side="right")
-        for i in range(len(sid) - 1):
-            j = slice(i + 1, ends[i])
-            other = comp[j] != comp[i]
-            if other.any():
-                k = int(other.sum())
-                yield np.full(k, sid[i]), sid[j][other], np.full(k, n[i]), n[j][other]
+                yield pa.RecordBatch.from_arrays([pa.array(h[goes]), pa.array(sid[goes]), pa.array(n[goes].astype(np.int32))], ["h", "sid", "n"])
+
+    return map_arrow(rows, run, "h long, sid long, n int")
+
+
+def _by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[list[np.ndarray]]:
+    """sid, n, comp of each run with several components, from rows (h, sid, n, comp) sorted by h."""
+    rest = None
+    for batch in _then_none(batches):
+        cols = [batch.column(i).to_numpy() for i in range(4)] if batch is not None else None
+        if rest is not None:
+            cols = rest if cols is None else [np.concatenate([x, y]) for x, y in zip(rest, cols, strict=True)]
+        if cols is None or not len(cols[0]):
+            continue
+        h, sid, n, comp = cols
+        edges = np.concatenate([[0], np.flatnonzero(h[1:] != h[:-1]) + 1, [len(h)]])
+        if batch is not None:  # the last run may go on in the next batch
+            rest = [x[edges[-2] :] for x in cols]
+            edges = edges[:-1]
+        if len(edges) < 2:
+            continue
+        # Runs inside one component are passed by.
+        mixed = np.add.reduceat(np.concatenate([[0], comp[1:] != comp[:-1]]) * np.concatenate([[0], h[1:] == h[:-1]]), edges[:-1]) > 0
+        for k in np.flatnonzero(mixed).tolist():
+            part = slice(int(edges[k]), int(edges[k + 1]))
+            yield [sid[part], n[part], comp[part]]
+
+
+def _paired(runs: DataFrame, pairs) -> DataFrame:
+    """a, b, n, m, comp, shared: what pairs() gives of each run with several components, with the runs that a pair shares in this partition. comp is that
+    of the pair's first set as pairs() gave it."""
+
+    def out(held):
+        a, b, n, m, comp = (np.concatenate(x) for x in zip(*held, strict=True))
+        low, high = np.minimum(a, b), np.maximum(a, b)
+        n, m = np.where(a <= b, n, m), np.where(a <= b, m, n)
+        by = np.lexsort((high, low))
+        low, high, n, m, comp = low[by], high[by], n[by], m[by], comp[by]
+        at = np.flatnonzero(np.concatenate([[True], (low[1:] != low[:-1]) | (high[1:] != high[:-1])]))
+        shared = np.diff(np.concatenate([at, [len(low)]]))
+        return pa.RecordBatch.from_arrays([pa.array(low[at]), pa.array(high[at]), pa.array(n[at].astype(np.int32)), pa.array(m[at].astype(np.int32)), pa.array(comp[at]), pa.array(shared.astype(np.int64))], ["a", "b", "n", "m", "comp", "shared"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def out(held):
-            a, b, n, m = (np.concatenate(x) for x in zip(*held, strict=True))
-            low, high = np.minimum(a, b), np.maximum(a, b)
-            n, m = np.where(a <= b, n, m), np.where(a <= b, m, n)
-            by = np.lexsort((high, low))
-            low, high, n, m = low[by], high[by], n[by], m[by]
-            at = np.flatnonzero(np.concatenate([[True], (low[1:] != low[:-1]) | (high[1:] != high[:-1])]))
-            shared = np.diff(np.concatenate([at, [len(low)]]))
-            return pa.RecordBatch.from_arrays([pa.array(low[at]), pa.array(high[at]), pa.array(n[at].astype(np.int32)), pa.array(m[at].astype(np.int32)), pa.array(shared.astype(np.int64))], ["a", "b", "n", "m", "shared"])
-
         held, size = [], 0
-        rest = None
-        for batch in _then_none(batches):
-            cols = [batch.column(i).to_numpy() for i in range(4)] if batch is not None else None
-            if rest is not None:
-                cols = rest if cols is None else [np.concatenate([x, y]) for x, y in zip(rest, cols, strict=True)]
-            if cols is None or not len(cols[0]):
-                continue
-            h, sid, n, comp = cols
-            edges = np.concatenate([[0], np.flatnonzero(h[1:] != h[:-1]) + 1, [len(h)]])
-            if batch is not None:  # the last run may go on in the next batch
-                rest = [x[edges[-2] :] for x in cols]
-                edges = edges[:-1]
-            for a, b in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
-                c = comp[a:b]
-                if b - a > 1 and (c != c[0]).any():
-                    for part in pairs(c, sid[a:b], n[a:b]):
-                        held.append(part)
-                        size += len(part[0])
-                        if size >= 300_000:
-                            yield out(held)
-                            held, size = [], 0
+        for sid, n, comp in _by_run(batches):
+            for part in pairs(sid, n, comp):
+                held.append(part)
+                size += len(part[0])
+                if size >= 300_000:
+                    yield out(held)
+                    held, size = [], 0
         if held:
             yield out(held)
 
-    return map_arrow(runs, run, "a long, b long, n int, m int, shared long")
+    return map_arrow(runs, run, "a long, b long, n int, m int, comp long, shared long")
+
+
+def _first_pairs(sid, n, comp):
+    """The first set of each component against the run's first set, where their sizes are alike."""
+    by = np.lexsort((sid, comp))
+    first = by[np.concatenate([[True], comp[by][1:] != comp[by][:-1]])]
+    top = int(sid.argmin())
+    first = first[comp[first] != comp[top]]
+    first = first[np.maximum(n[first], n[top]) * NEEDED <= np.minimum(n[first], n[top]) * 100]
+    if len(first):
+        yield sid[first], np.full(len(first), sid[top]), n[first], np.full(len(first), n[top]), comp[first]
+
+
+def _crossing_pairs(sid, n, comp):
+    """All pairs of like size whose components differ."""
+    by = np.lexsort((sid, n))
+    sid, n, comp = sid[by], n[by], comp[by]
+    ends = np.searchsorted(n, np.floor(n * 100 / NEEDED), side="right")
+    for i in range(len(sid) - 1):
+        j = slice(i + 1, ends[i])
+        other = comp[j] != comp[i]
+        k = int(other.sum())
+        if k:
+            yield np.full(k, sid[i]), sid[j][other], np.full(k, n[i]), n[j][other], np.full(k, comp[i])
 
 
 def _then_none(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch | None]:
@@ -312,10 +361,10 @@ def _ordered_sets(spark: SparkSession, docs: DataFrame, sids: DataFrame, known:
         for batch in common.chunks(batches):
             sids, items = [], []
             for sid, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                values = text_set(text)
+                values = ranks.ordered(text)
                 if len(values) and set_id(values) == sid:  # rows may share an id and not the text
                     sids.append(sid)
-                    items.append(ranks.apply(values).tobytes())
+                    items.append(values.tobytes())
             yield pa.RecordBatch.from_arrays([pa.array(sids, pa.int64()), pa.array(items, pa.binary())], ["sid", "items"])
 
     return common.stored(spark, map_arrow(texts, run, "sid long, items binary"), "sets")[0]
@@ -369,30 +418,41 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
     component where their texts do. A null doc_id names no document: its row has a null component_id and links nothing."""
     profile, _ = common.stored(spark, _profile(docs), "profile")
     listed = profile.where("kind = 0")
-    often = profile.where("kind = 1").groupBy("sid").agg(F.sum("n").alias("n")).where(F.col("n") >= FREQUENT).orderBy(F.desc("n"), "sid").limit(MOST_FREQUENT).toArrow()
-    order = spark.sparkContext.broadcast(Order(often.column("sid").to_numpy().view(np.uint64), often.column("n").to_numpy()))
+    top = lambda kind, least, most: profile.where(F.col("kind") == kind).groupBy("sid").agg(F.sum("n").alias("n")).where(F.col("n") >= least).orderBy(F.desc("n"), "sid").limit(most).toArrow()
+    arrays = [x for table in (top(1, FREQUENT, MOST_FREQUENT), top(2, 1, COMMON_WORDS)) for x in (table.column("sid").to_numpy().view(np.uint64), table.column("n").to_numpy())]
+    order = spark.sparkContext.broadcast(Order(*arrays))
     known, _ = common.stored(spark, listed.where("sid is not null and doc_id is not null").groupBy("sid").agg(F.min("doc_id").alias("first_id")), "known")
 
     rows = _leading_rows(docs.where("doc_id is not null"), order).repartition(common.parts(spark), "h").sortWithinPartitions("h", "sid")
     runs, _ = common.stored(spark, _runs(rows), "runs")
 
-    # First links: each set against the one that is first in most of its runs.
-    star = runs.where("sid <> r").where(F.greatest("n", "rn") * NEEDED <= F.least("n", "rn") * 100).groupBy("r", "sid").agg(F.min("rn").alias("rn"), F.min("n").alias("n"), F.count(F.lit(1)).alias("shared"))
-    star = star.where(F.col("shared") >= least_shared(F.col("n"), F.col("rn"))).groupBy("sid").agg(F.max_by("r", F.struct("shared", "r")).alias("r"))
-    star, _ = common.stored(spark, star.select(F.col("r").alias("a"), F.col("sid").alias("b")), "star")
-    sets = _ordered_sets(spark, docs, star.select(F.col("a").alias("sid")).union(star.select("b")).distinct(), known, order)
-    links, _ = common.stored(spark, _verified(spark, star, sets), "links")
-    parts = common.components(spark, links)
+    links = parts = None
+
+    def marked() -> DataFrame:
+        comps = runs.withColumn("comp", F.col("sid")) if parts is None else runs.join(parts, runs.sid == parts.node, "left").select("h", "sid", "n", F.coalesce("root", "sid").alias("comp"))
+        return comps.repartition(common.parts(spark), "h").sortWithinPartitions("h")
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        pairs, path = common.stored(spark, pairs, "pairs")
+        sets = _ordered_sets(spark, docs, pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct(), known, order)
+        found, _ = common.stored(spark, _verified(spark, pairs, sets), "links")
+        return found
+
+    shared = F.sum("shared").alias("shared")
+    enough = F.col("shared") >= least_shared(F.col("n"), F.col("m"))
+    for _ in range(ROUNDS):
+        star = _paired(marked(), _first_pairs).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), F.min("comp").alias("comp"), shared).where(enough)
+        found = verified(star.groupBy("comp").agg(F.max_by(F.struct("a", "b"), F.struct("shared", "a", "b")).alias("p")).select("p.a", "p.b").distinct())
+        if found.isEmpty():
+            break
+        links = found if links is None else links.union(found)
+        parts = common.components(spark, links)
 
     # Then pairs that share a run across components.
-    marked = runs.join(parts, runs.sid == parts.node, "left").select("h", "sid", "n", F.coalesce("root", "sid").alias("comp"))
-    cross = _crossing(marked.repartition(common.parts(spark), "h").sortWithinPartitions("h"))
-    cross = cross.groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), F.sum("shared").alias("shared")).where(F.col("shared") >= least_shared(F.col("n"), F.col("m"))).select("a", "b")
-    cross, _ = common.stored(spark, cross, "cross")
-    sets = _ordered_sets(spark, docs, cross.select(F.col("a").alias("sid")).union(cross.select("b")).distinct(), known, order)
-    more, _ = common.stored(spark, _verified(spark, cross, sets), "links")
-
-    parts = common.components(spark, links.union(more))
+    cross = _paired(marked(), _crossing_pairs).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), shared).where(enough).select("a", "b")
+    more = verified(cross)
+    links = more if links is None else links.union(more)
+    parts = common.components(spark, links)
     named = known.join(parts, known.sid == parts.node, "left").select("sid", "first_id", F.coalesce("root", "sid").alias("root"))
     least = named.groupBy("root").agg(F.min("first_id").alias("component_id"))
     named, _ = common.stored(spark, named.join(least, "root").select("sid", "component_id"), "named")

@@ -20,7 +20,7 @@ from . import common
 SYMBOLS = "#*$%&|<>"
 WHITE = " \t\n\v\f\r"
 MIN_WORDS, MAX_REPEAT_SHARE = 50, 50
-#: Bounds of the training sample: documents, and lines of each.
+#: Bounds of the training sample: documents of each quality (about), and lines of each.
 TRAIN_DOCS, TRAIN_LINES = 2000, 64
 #: Least share of words in content lines of a document that stays.
 CONTENT_SHARE = 0.5
@@ -148,15 +148,14 @@ class LineField:
 
 
 def train(docs: DataFrame, labels: DataFrame, train_docs: int = TRAIN_DOCS, train_lines: int = TRAIN_LINES) -> LineField:
-    """Fit on at most train_docs labelled documents of each quality (by hash order of their ids) and train_lines lines of each.
+    """Fit on about train_docs labelled documents of each quality (by hash of their ids) and train_lines lines of each at most.
 
     Labels without an id or quality count for nothing; of repeated labels for an id the least counts. Without both kinds the field is untrained."""
     known = labels.where("doc_id is not null and quality in (0, 1)").groupBy("doc_id").agg(F.min("quality").alias("quality"))
-    chosen = None
-    for quality in (0, 1):
-        part = known.where(F.col("quality") == quality).orderBy(F.xxhash64("doc_id"), "doc_id").limit(train_docs)
-        chosen = part if chosen is None else chosen.unionByName(part)
-    # At most twice train_docs rows of two numbers, so the broadcast is bounded.
+    sizes = {r.quality: r.n for r in known.groupBy("quality").agg(F.count(F.lit(1)).alias("n")).collect()}
+    share = F.when(F.col("quality") == 1, min(1.0, train_docs / sizes.get(1, 1))).otherwise(min(1.0, train_docs / sizes.get(0, 1)))
+    chosen = known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < share * (1 << 30)).limit(4 * train_docs)
+    # About twice train_docs rows of two numbers, and never over four times: the broadcast is bounded.
     rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").where("text is not null").select("doc_id", "quality", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

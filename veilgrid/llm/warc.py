@@ -21,7 +21,7 @@ from . import common, store
 DICTIONARY_FRAME = 0x184D2A5D
 LEAST_REVISIT = 100
 VERSION = b"WARC/1.1\r\n"
-#: Bounds of the sample that the dictionary is built from: records, and bytes of each; and the dictionary's size.
+#: The sample that the dictionary is built from: records (about), and characters of each; and the dictionary's size.
 SAMPLE_RECORDS, SAMPLE_BYTES, DICTIONARY_BYTES = 400, 8192, 65536
 #: Bytes after which a task begins another archive.
 ARCHIVE_BYTES = 64 << 20
@@ -133,7 +133,11 @@ def write(spark: SparkSession, pages: DataFrame, folder: str, date: str = "1970-
     A null html is an empty payload, a null url leaves the target out. Rows that repeat the response's page_id and payload are responses as well; a null
     page_id is never a response that others refer to while another id is there."""
     prepared = _prepared(pages)
-    sample = pages.select("page_id", F.substring("html", 1, SAMPLE_BYTES).alias("html")).where("length(html) > 0").orderBy(F.xxhash64("page_id"), "html").limit(SAMPLE_RECORDS).collect()
+    # About SAMPLE_RECORDS by hash of their id, so that no more than the sample travels; the limit is for rows that repeat an id.
+    share = min(1.0, SAMPLE_RECORDS / max(1, pages.count()))
+    picked = pages.where("page_id is not null and length(html) > 0").where(F.pmod(F.xxhash64("page_id"), F.lit(1 << 30)) < share * (1 << 30))
+    sample = picked.select("page_id", F.substring("html", 1, SAMPLE_BYTES).alias("html")).limit(2 * SAMPLE_RECORDS).collect()
+    sample.sort(key=lambda r: (r.page_id, r.html))
     dictionary = build_dictionary([record(r.page_id, None, r.html.encode(), hashlib.sha256(r.html.encode()).hexdigest(), None, date) for r in sample])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
