@@ -465,7 +465,7 @@ def _(spark, sf):
 
         place = hexgrid.axial_np([0, 1])
         x = EPS * hexgrid.euclid_np(place, place)[0, 1]
-        z, _ = lp.solve_matrix(cost.cost_np(place, np.array([0.5, 0.5]), place, np.array([0.5, 0.5])), np.array([0, 1]), np.array([1, 0]), np.array([x, x]), tol=1e-9)
+        z, _ = lp.solve_matrix(cost.cost_np(place, np.array([0.5, 0.5]), place, np.array([0.5, 0.5])), np.array([0, 1]), np.array([1, 0]), np.array([x, x]), tol=1e-6)
         return pd.DataFrame({"z": [round(float(z[0, 0]), 4)]})
 
     return map_groups(spark.range(1), ["id"], run, "z double")

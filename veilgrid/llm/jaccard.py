@@ -1,8 +1,8 @@
 """N-gram Jaccard join by prefix tree, for groups of near copies.
 
-Every document is the set of its word shingles in one global order: those of rare words first, those that many documents have last. Sets that are
-similar enough share a shingle among their first ones, so sets meet in runs of equal leading shingles; texts that share one by chance hardly do. A
-pair is a candidate when it shares as many leading shingles as the threshold implies. Candidates are verified in tries: sets that begin alike share a path and with it the overlap counted so far, and a
+Every document is the set of its word shingles in one global order: by hash, those that many documents have last. Sets that are similar enough share a
+shingle among their first ones, so sets meet in runs of equal leading shingles. A pair is a candidate when it shares as many leading shingles as the
+threshold implies. Candidates are verified in tries: sets that begin alike share a path and with it the overlap counted so far, and a
 subtree is left when its remaining length cannot reach the threshold.
 
 Groups of any size stay linear: in a few rounds every component so far is verified against one other, through the first of each in the runs that they
@@ -23,14 +23,14 @@ from . import common
 
 #: Fixed values of the contract: words of a shingle, and the threshold in hundredths.
 SHINGLE, NEEDED = 5, 75
-#: The order of shingles: those that many sets have come last, the others by how rare their words are. A shingle is frequent from FREQUENT sets on, as far as
-#: tasks noticed (LOCAL at once); MOST_FREQUENT of them and COMMON_WORDS words are told apart at most. All these only shape the order; any order
-#: gives the same result.
-FREQUENT, LOCAL, MOST_FREQUENT = 12, 2, 1_000_000
-COMMON_WORDS, LOCAL_WORDS = 65_536, 8
-_FLUSH = 3_000_000
-#: Rounds of links between components' first sets before all pairs across components are looked at.
-ROUNDS = 3
+#: The order of shingles: those that many sets have come last. A shingle is frequent if tasks saw it FREQUENT times, counting where one had it LOCAL times
+#: at once; MOST_FREQUENT are told apart at most. All three only shape the order; any order gives the same result.
+FREQUENT, LOCAL, MOST_FREQUENT = 3, 2, 1_000_000
+_FLUSH = 5_000_000
+#: Rounds of links between components' first sets before all pairs across components are looked at, and new links below which a round is the last.
+ROUNDS, SETTLED = 4, 20
+#: Sets of a run that components meet in a round, and how many of those a set is verified against.
+HUBS, TRIED = 6, 3
 #: Candidates that one trie takes, about.
 TRIE_SETS = 512
 #: Sets that are named and broadcast rather than joined, at most.
@@ -48,45 +48,22 @@ def set_id(values: np.ndarray) -> int:
 
 
 class Order:
-    """The global order. frequent shingles come last, by their count; others by the weight of their words (rarest first), then by hash."""
+    """The global order: infrequent shingles by hash, then frequent ones by their count."""
 
-    def __init__(self, frequent: np.ndarray, counts: np.ndarray, words: np.ndarray | None = None, word_counts: np.ndarray | None = None):
+    def __init__(self, frequent: np.ndarray, counts: np.ndarray):
         by = np.argsort(frequent)
-        self.frequent, self.counts = frequent[by], counts[by].astype(np.int64)
-        words, word_counts = (np.zeros(0, np.uint64), np.zeros(0)) if words is None else (words, word_counts)
-        by = np.argsort(words)
-        self.words = words[by]
-        # A word's weight falls with the log of its count, down to 0 for those that are not told apart.
-        self.weights = np.round(16 * np.log2(np.maximum(word_counts[by], 1))).astype(np.int64)
-
-    @staticmethod
-    def _find(table: np.ndarray, values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        at = np.minimum(np.searchsorted(table, values), len(table) - 1)
-        return at, table[at] == values
-
-    def ordered(self, text: str | None, shingle: int = SHINGLE) -> np.ndarray:
-        """The distinct shingle hashes of a text in the global order."""
-        words = common.word_hashes(common.words_of(text))
-        values, first = np.unique(common.shingle_hashes(words, shingle), return_index=True)
-        if not len(values):
-            return values
-        rank = np.zeros(len(words), dtype=np.int64)
-        if len(self.words):
-            at, known = self._find(self.words, words)
-            rank = np.where(known, self.weights[at], 0)
-        total = np.concatenate([[0], np.cumsum(rank)])
-        k = min(shingle, len(words))
-        return self._sorted(values, (total[k:] - total[:-k])[first])
+        self.frequent, self.counts = frequent[by], counts[by]
 
     def apply(self, values: np.ndarray) -> np.ndarray:
-        """Ascending hashes in the global order, where words have no weight."""
-        return self._sorted(values, np.zeros(len(values), dtype=np.int64))
-
-    def _sorted(self, values: np.ndarray, weight: np.ndarray) -> np.ndarray:
-        if len(self.frequent):
-            at, often = self._find(self.frequent, values)
-            weight = np.where(often, (1 << 40) + self.counts[at], weight)
-        return values[np.argsort(weight, kind="stable")]
+        """Ascending hashes in the global order."""
+        if not len(self.frequent) or not len(values):
+            return values
+        at = np.minimum(np.searchsorted(self.frequent, values), len(self.frequent) - 1)
+        often = self.frequent[at] == values
+        if not often.any():
+            return values
+        late, weight = values[often], self.counts[at[often]]
+        return np.concatenate([values[~often], late[np.argsort(weight, kind="stable")]])
 
 
 def leading(n: int, needed: int = NEEDED) -> int:
@@ -172,40 +149,35 @@ class Trie:
 
 
 def _profile(docs: DataFrame) -> DataFrame:
-    """kind 0: doc_id, n, sid of every document (sid null without words); kind 1: shingles (as sid) that several sets of a task have (n); kind 2: words that
-    come up again and again in a task."""
+    """kind 0: doc_id, n, sid of every document (sid null without words); kind 1: shingles (as sid) that several sets of a task have (n)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def out(kind, ids, n, sid):
             return pa.RecordBatch.from_arrays([pa.array([kind] * len(n), pa.int32()), ids, pa.array(n, pa.int64()), sid], ["kind", "doc_id", "n", "sid"])
 
-        def frequent(kind, held, least):
+        def frequent(held):
             values, counts = np.unique(np.concatenate(held), return_counts=True)
-            often = counts >= least
-            return out(kind, pa.nulls(int(often.sum()), pa.int64()), counts[often], pa.array(values[often].view(np.int64), pa.int64()))
+            often = counts >= LOCAL
+            return out(1, pa.nulls(int(often.sum()), pa.int64()), counts[often], pa.array(values[often].view(np.int64), pa.int64()))
 
-        held, words, size, seen = [], [], 0, set()
+        held, size, seen = [], 0, set()
         for batch in common.chunks(batches):
             n, sids = [], []
             for text in batch.column(1).to_pylist():
-                hashes = common.word_hashes(common.words_of(text))
-                values = np.unique(common.shingle_hashes(hashes, SHINGLE))
+                values = text_set(text)
                 n.append(len(values))
                 sids.append(set_id(values) if len(values) else None)
                 if len(values) and sids[-1] not in seen:
                     seen.add(sids[-1])
                     held.append(values)
-                    words.append(hashes)
                     size += len(values)
                     if size >= _FLUSH:
-                        yield frequent(1, held, LOCAL)
-                        yield frequent(2, words, LOCAL_WORDS)
-                        held, words, size = [], [], 0
+                        yield frequent(held)
+                        held, size = [], 0
                         seen.clear()
             yield out(0, batch.column(0), n, pa.array(sids, pa.int64()))
         if held:
-            yield frequent(1, held, LOCAL)
-            yield frequent(2, words, LOCAL_WORDS)
+            yield frequent(held)
 
     return map_arrow(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "kind int, doc_id long, n long, sid long")
 
@@ -218,7 +190,7 @@ def _leading_rows(docs: DataFrame, order) -> DataFrame:
         for batch in common.chunks(batches):
             h, sids, sizes, n = [], [], [], []
             for text in batch.column(0).to_pylist():
-                values = ranks.ordered(text)
+                values = ranks.apply(text_set(text))
                 if not len(values):
                     continue
                 sid = set_id(values)
@@ -267,15 +239,15 @@ def _runs(rows: DataFrame) -> DataFrame:
 
 
 def _by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[list[np.ndarray]]:
-    """sid, n, comp of each run with several components, from rows (h, sid, n, comp) sorted by h."""
+    """The columns but h of each run with several components, from rows (h, sid, n, comp, ...) sorted by h."""
     rest = None
     for batch in _then_none(batches):
-        cols = [batch.column(i).to_numpy() for i in range(4)] if batch is not None else None
+        cols = [x.to_numpy() for x in batch.columns] if batch is not None else None
         if rest is not None:
             cols = rest if cols is None else [np.concatenate([x, y]) for x, y in zip(rest, cols, strict=True)]
         if cols is None or not len(cols[0]):
             continue
-        h, sid, n, comp = cols
+        h, _, _, comp = cols[:4]
         edges = np.concatenate([[0], np.flatnonzero(h[1:] != h[:-1]) + 1, [len(h)]])
         if batch is not None:  # the last run may go on in the next batch
             rest = [x[edges[-2] :] for x in cols]
@@ -286,27 +258,28 @@ def _by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[list[np.ndarray]]:
         mixed = np.add.reduceat(np.concatenate([[0], comp[1:] != comp[:-1]]) * np.concatenate([[0], h[1:] == h[:-1]]), edges[:-1]) > 0
         for k in np.flatnonzero(mixed).tolist():
             part = slice(int(edges[k]), int(edges[k + 1]))
-            yield [sid[part], n[part], comp[part]]
+            yield [x[part] for x in cols[1:]]
 
 
-def _paired(runs: DataFrame, pairs) -> DataFrame:
-    """a, b, n, m, comp, shared: what pairs() gives of each run with several components, with the runs that a pair shares in this partition. comp is that
-    of the pair's first set as pairs() gave it."""
+def _paired(runs: DataFrame, pairs, *options) -> DataFrame:
+    """a, b, n, m, x, shared: what pairs() gives of each run with several components, with the runs that a pair shares in this partition. x is the pair's
+    first set as pairs() gave it."""
 
     def out(held):
-        a, b, n, m, comp = (np.concatenate(x) for x in zip(*held, strict=True))
+        a, b, n, m = (np.concatenate(x) for x in zip(*held, strict=True))
+        x = a
         low, high = np.minimum(a, b), np.maximum(a, b)
         n, m = np.where(a <= b, n, m), np.where(a <= b, m, n)
         by = np.lexsort((high, low))
-        low, high, n, m, comp = low[by], high[by], n[by], m[by], comp[by]
+        low, high, n, m, x = low[by], high[by], n[by], m[by], x[by]
         at = np.flatnonzero(np.concatenate([[True], (low[1:] != low[:-1]) | (high[1:] != high[:-1])]))
         shared = np.diff(np.concatenate([at, [len(low)]]))
-        return pa.RecordBatch.from_arrays([pa.array(low[at]), pa.array(high[at]), pa.array(n[at].astype(np.int32)), pa.array(m[at].astype(np.int32)), pa.array(comp[at]), pa.array(shared.astype(np.int64))], ["a", "b", "n", "m", "comp", "shared"])
+        return pa.RecordBatch.from_arrays([pa.array(low[at]), pa.array(high[at]), pa.array(n[at].astype(np.int32)), pa.array(m[at].astype(np.int32)), pa.array(x[at]), pa.array(shared.astype(np.int64))], ["a", "b", "n", "m", "x", "shared"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
-        for sid, n, comp in _by_run(batches):
-            for part in pairs(sid, n, comp):
+        for cols in _by_run(batches):
+            for part in pairs(*cols, *options):
                 held.append(part)
                 size += len(part[0])
                 if size >= 300_000:
@@ -315,31 +288,53 @@ def _paired(runs: DataFrame, pairs) -> DataFrame:
         if held:
             yield out(held)
 
-    return map_arrow(runs, run, "a long, b long, n int, m int, comp long, shared long")
+    return map_arrow(runs, run, "a long, b long, n int, m int, x long, shared long")
 
 
-def _first_pairs(sid, n, comp):
-    """The first set of each component against the run's first set, where their sizes are alike."""
-    by = np.lexsort((sid, comp))
+def _first_pairs(sid, n, comp, turn):
+    """The first set of each component against a few sets of the run, where their sizes are alike. Which ones are first changes with the turn."""
+    rank = common.mix(sid.view(np.uint64) + np.uint64(turn))
+    by = np.lexsort((rank, comp))
     first = by[np.concatenate([[True], comp[by][1:] != comp[by][:-1]])]
-    top = int(sid.argmin())
-    first = first[comp[first] != comp[top]]
-    first = first[np.maximum(n[first], n[top]) * NEEDED <= np.minimum(n[first], n[top]) * 100]
-    if len(first):
-        yield sid[first], np.full(len(first), sid[top]), n[first], np.full(len(first), n[top]), comp[first]
+    for top in np.argsort(rank)[:HUBS].tolist():
+        x = first[(comp[first] != comp[top]) & (np.maximum(n[first], n[top]) * NEEDED <= np.minimum(n[first], n[top]) * 100)]
+        if len(x):
+            yield sid[x], np.full(len(x), sid[top]), n[x], np.full(len(x), n[top])
 
 
-def _crossing_pairs(sid, n, comp):
-    """All pairs of like size whose components differ."""
+def _crossing_pairs(sid, n, comp, support):
+    """All pairs of like size whose components differ, but for those of which one set has less support than they would have to share."""
     by = np.lexsort((sid, n))
-    sid, n, comp = sid[by], n[by], comp[by]
-    ends = np.searchsorted(n, np.floor(n * 100 / NEEDED), side="right")
+    sid, n, comp, support = sid[by], n[by].astype(np.int64), comp[by], support[by]
+    ends = np.searchsorted(n, n * 100 // NEEDED, side="right")
     for i in range(len(sid) - 1):
-        j = slice(i + 1, ends[i])
-        other = comp[j] != comp[i]
-        k = int(other.sum())
-        if k:
-            yield np.full(k, sid[i]), sid[j][other], np.full(k, n[i]), n[j][other], np.full(k, comp[i])
+        j = np.arange(i + 1, ends[i])
+        wanted = np.maximum(1, -(-(n[i] + n[j]) * NEEDED // (100 + NEEDED)) - -(-n[j] * NEEDED // 100) + 1)
+        j = j[(comp[j] != comp[i]) & (np.minimum(support[i], support[j]) >= wanted)]
+        if len(j):
+            yield np.full(len(j), sid[i]), sid[j], np.full(len(j), n[i]), n[j]
+
+
+def _supported(runs: DataFrame) -> DataFrame:
+    """sid, support: in how many runs with several components a set is."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
+
+        def out():
+            values, counts = np.unique(np.concatenate(held), return_counts=True)
+            return pa.RecordBatch.from_arrays([pa.array(values), pa.array(counts)], ["sid", "support"])
+
+        for sid, *_ in _by_run(batches):
+            held.append(sid)
+            size += len(sid)
+            if size >= 500_000:
+                yield out()
+                held, size = [], 0
+        if held:
+            yield out()
+
+    return map_arrow(runs, run, "sid long, support long").groupBy("sid").agg(F.sum("support").alias("support"))
 
 
 def _then_none(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch | None]:
@@ -361,7 +356,7 @@ def _ordered_sets(spark: SparkSession, docs: DataFrame, sids: DataFrame, known:
         for batch in common.chunks(batches):
             sids, items = [], []
             for sid, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                values = ranks.ordered(text)
+                values = ranks.apply(text_set(text))
                 if len(values) and set_id(values) == sid:  # rows may share an id and not the text
                     sids.append(sid)
                     items.append(values.tobytes())
@@ -418,9 +413,8 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
     component where their texts do. A null doc_id names no document: its row has a null component_id and links nothing."""
     profile, _ = common.stored(spark, _profile(docs), "profile")
     listed = profile.where("kind = 0")
-    top = lambda kind, least, most: profile.where(F.col("kind") == kind).groupBy("sid").agg(F.sum("n").alias("n")).where(F.col("n") >= least).orderBy(F.desc("n"), "sid").limit(most).toArrow()
-    arrays = [x for table in (top(1, FREQUENT, MOST_FREQUENT), top(2, 1, COMMON_WORDS)) for x in (table.column("sid").to_numpy().view(np.uint64), table.column("n").to_numpy())]
-    order = spark.sparkContext.broadcast(Order(*arrays))
+    often = profile.where("kind = 1").groupBy("sid").agg(F.sum("n").alias("n")).where(F.col("n") >= FREQUENT).orderBy(F.desc("n"), "sid").limit(MOST_FREQUENT).toArrow()
+    order = spark.sparkContext.broadcast(Order(often.column("sid").to_numpy().view(np.uint64), often.column("n").to_numpy()))
     known, _ = common.stored(spark, listed.where("sid is not null and doc_id is not null").groupBy("sid").agg(F.min("doc_id").alias("first_id")), "known")
 
     rows = _leading_rows(docs.where("doc_id is not null"), order).repartition(common.parts(spark), "h").sortWithinPartitions("h", "sid")
@@ -428,8 +422,10 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
 
     links = parts = None
 
-    def marked() -> DataFrame:
+    def marked(support: DataFrame | None = None) -> DataFrame:
         comps = runs.withColumn("comp", F.col("sid")) if parts is None else runs.join(parts, runs.sid == parts.node, "left").select("h", "sid", "n", F.coalesce("root", "sid").alias("comp"))
+        if support is not None:
+            comps = comps.join(support, "sid").select("h", "sid", "n", "comp", "support")
         return comps.repartition(common.parts(spark), "h").sortWithinPartitions("h")
 
     def verified(pairs: DataFrame) -> DataFrame:
@@ -440,16 +436,21 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
 
     shared = F.sum("shared").alias("shared")
     enough = F.col("shared") >= least_shared(F.col("n"), F.col("m"))
-    for _ in range(ROUNDS):
-        star = _paired(marked(), _first_pairs).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), F.min("comp").alias("comp"), shared).where(enough)
-        found = verified(star.groupBy("comp").agg(F.max_by(F.struct("a", "b"), F.struct("shared", "a", "b")).alias("p")).select("p.a", "p.b").distinct())
-        if found.isEmpty():
+    for turn in range(ROUNDS):
+        star = _paired(marked(), _first_pairs, turn).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), F.min("x").alias("x"), shared).where(enough)
+        # Of each set the few pairs that share most; it has no more of them than HUBS times its leading shingles.
+        best = star.groupBy("x").agg(F.slice(F.sort_array(F.collect_list(F.struct("shared", "a", "b")), asc=False), 1, TRIED).alias("p"))
+        found = verified(best.select(F.explode("p").alias("p")).select("p.a", "p.b").distinct())
+        new = found.count()
+        if new:
+            links = found if links is None else links.union(found)
+            parts = common.components(spark, links)
+        if new < SETTLED:
             break
-        links = found if links is None else links.union(found)
-        parts = common.components(spark, links)
 
     # Then pairs that share a run across components.
-    cross = _paired(marked(), _crossing_pairs).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), shared).where(enough).select("a", "b")
+    support, _ = common.stored(spark, _supported(marked()), "support")
+    cross = _paired(marked(support), _crossing_pairs).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), shared).where(enough).select("a", "b")
     more = verified(cross)
     links = more if links is None else links.union(more)
     parts = common.components(spark, links)

@@ -81,8 +81,12 @@ def pairs_np(place: np.ndarray, approx: str = "graph", spacing: float = hexgrid.
     for k in range(n):
         way = np.minimum(way, way[:, k, None] + way[None, k])
     if approx == "graph":
-        bad = (way > d * (1 + 1e-9)) & ~np.eye(n, dtype=bool)
-        w = np.where(bad & ~near, d, w)
+        # Nearest first: an edge that is added often mends pairs farther apart as well.
+        i, j = np.nonzero(np.triu(way > d * (1 + 1e-9), 1))
+        for a, b in sorted(zip(i.tolist(), j.tolist(), strict=True), key=lambda p: d[p]):
+            if way[a, b] > d[a, b] * (1 + 1e-9):
+                w[a, b] = w[b, a] = d[a, b]
+                way = np.minimum(way, np.minimum(way[:, a, None] + d[a, b] + way[None, b], way[:, b, None] + d[a, b] + way[None, a]))
     i, j = np.nonzero(np.isfinite(w))
     w = w[i, j]
     if approx == "dilation":
