@@ -159,7 +159,7 @@ def test_release_of_a_pruned_origin_and_range(spark):
 
 def test_sampled_cells_follow_their_row(spark):
     row = matrices.pack(matrices.exponential(tree.leaves_under(tree.hex_tree(spark), 1).where("root_id = 0"), 5.0)).where("i = 0")
-    drawn = spark.range(20000).crossJoin(row).select(release.pick(F.col("cols"), F.col("cdf"), F.rand(7)).alias("r")).groupBy("r").count()
+    drawn = spark.range(20000).crossJoin(row).withColumn("u", F.rand(7)).select(release.pick(F.col("cols"), F.col("cdf"), F.col("u")).alias("r")).groupBy("r").count()
     counts = {r.r: r["count"] for r in drawn.collect()}
     z = dict(zip(row.first().cols, row.first().z, strict=True))
     chi = sum((counts.get(k, 0) - 20000 * p) ** 2 / (20000 * p) for k, p in z.items())

@@ -23,7 +23,8 @@ def uniform_number(*columns: Column, seed: int = 0) -> Column:
 
 
 def pick(cols: Column, cdf: Column, u: Column) -> Column:
-    """The first column whose running sum exceeds u; the last one where rounding leaves u above all."""
+    """The first column whose running sum exceeds u; the last one where rounding leaves u above all. u must be a column of its own: a random expression would
+    be drawn anew for every element."""
     at = F.size(F.filter(cdf, lambda x: x <= u))
     return F.element_at(cols, F.least(at + 1, F.size(cols)))
 
@@ -32,7 +33,7 @@ def release_level0(checkins: DataFrame, packed: DataFrame, level: int, u: Column
     """checkins (leaf, ...) with reported: no preferences, precision 0. The packed matrix joins on (root, row); small ones are broadcast by their size."""
     rows = packed.select(F.col("root_id").alias("_root"), F.col("i").alias("_i"), "cols", "cdf")
     c = checkins.withColumn("_root", hexgrid.ancestor(F.col("leaf"), level)).withColumn("_i", F.col("leaf"))
-    return c.join(rows, ["_root", "_i"]).withColumn("reported", pick(F.col("cols"), F.col("cdf"), u)).drop("_root", "_i", "cols", "cdf")
+    return c.join(rows, ["_root", "_i"]).withColumn("_u", u).withColumn("reported", pick(F.col("cols"), F.col("cdf"), F.col("_u"))).drop("_root", "_i", "_u", "cols", "cdf")
 
 
 def reduced(matrix: DataFrame, level: int) -> DataFrame:
@@ -82,4 +83,5 @@ def obfuscate(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned:
     packed_rows = by.groupBy("_key", *requests.columns).agg(F.sort_array(F.collect_list(F.struct("c", "z"))).alias("cells"))
     total = F.aggregate("cells.z", F.lit(0.0), lambda acc, x: acc + F.coalesce(x, F.lit(0.0)))
     out = packed_rows.withColumn("_cdf", matrices.cumulative(F.transform("cells.z", lambda x: x / total)))
-    return out.select(*requests.columns, pick(F.col("cells.c"), F.col("_cdf"), u).alias("reported"), F.col("precision_l").alias("level"))
+    out = out.withColumn("_u", u)
+    return out.select(*requests.columns, pick(F.col("cells.c"), F.col("_cdf"), F.col("_u")).alias("reported"), F.col("precision_l").alias("level"))
