@@ -24,6 +24,8 @@ from . import common
 RANGE = 0.98
 #: Vectors of a shard, about, and of one block of a shard at most; shards that each vector joins.
 SHARD, BLOCK, OVERLAP = 512, 1024, 2
+#: Mean cosine to its own direction from which a cell is not split further: its vectors are likely to link, and blocks against blocks find all that do.
+TIGHT = 0.9
 #: Degree of the graph, candidates that pruning chooses from, slack of pruning, width of the search.
 DEGREE, POOL, SLACK, BEAM = 24, 64, 1.2, 32
 #: Vectors of each cell that centres are fitted on at most, centres of a cell at most, rounds of fitting.
@@ -142,8 +144,8 @@ def search(x: np.ndarray, adjacency: np.ndarray, queries: np.ndarray, least: flo
         reach = (frontier[live].astype(np.float32) @ edges > 0) & ~seen[live]
         ai, new = np.nonzero(reach)
         frontier[:] = False
-        for c in range(0, len(ai), 1 << 17):
-            i, j = live[ai[c : c + (1 << 17)]], new[c : c + (1 << 17)]
+        for c in range(0, len(ai), 1 << 14):
+            i, j = live[ai[c : c + (1 << 14)]], new[c : c + (1 << 14)]
             hit = np.einsum("ij,ij->i", queries[i], x[j]) >= least
             seen[i, j] = True
             in_range[i[hit], j[hit]] = True
@@ -172,16 +174,15 @@ def fit_centres(x: np.ndarray, k: int) -> np.ndarray:
 
 
 def _deal(spark: SparkSession, rows: DataFrame, overlap: int) -> DataFrame:
-    """rows (id, cell, vec) -> (id, cell, vec): each vector in the cells of its nearest centres, cells split again until they are small or do not split."""
+    """rows (id, cell, vec) -> (id, cell, vec): each vector in the cells of its nearest centres; cells are split again until they are small or tight."""
     finished, depth = None, 0
     while True:
         sizes = rows.groupBy("cell").agg(F.count(F.lit(1)).alias("n"))
         sizes, _ = common.stored(spark, sizes, "cells")
-        largest = sizes.agg(F.max("n")).first()[0] or 0
-        if largest <= 2 * SHARD or depth == 6:
+        big = sizes.where((F.col("n") > 2 * SHARD) & ~F.endswith("cell", F.lit("!")))
+        if depth == 6 or big.isEmpty():
             return rows if finished is None else finished.unionByName(rows)
-        big = sizes.where(F.col("n") > 2 * SHARD)
-        small = rows.join(sizes.where(F.col("n") <= 2 * SHARD).select("cell"), "cell", "left_semi").select("id", "cell", "vec")
+        small = rows.join(big, "cell", "left_anti").select("id", "cell", "vec")
         finished = small if finished is None else finished.unionByName(small)
         # The sample: about FIT vectors of each cell, by hash of their id.
         sample = rows.join(big, "cell").where(F.pmod(F.xxhash64("id"), F.lit(1 << 30)) / float(1 << 30) * F.col("n") < FIT).select("id", "cell", "vec", "n")
@@ -189,11 +190,12 @@ def _deal(spark: SparkSession, rows: DataFrame, overlap: int) -> DataFrame:
         def centres(pdf: pd.DataFrame) -> pd.DataFrame:
             pdf = pdf.sort_values("id")
             x = unit(_stack(pdf["vec"]))
-            c = fit_centres(x, int(min(FAN, max(2, -(-int(pdf["n"].iloc[0]) * overlap // SHARD)))))
+            middle = x.mean(0)
+            tight = float(np.linalg.norm(middle)) >= TIGHT
+            c = middle[None] if tight else fit_centres(x, int(min(FAN, max(2 * overlap, -(-int(pdf["n"].iloc[0]) * overlap // SHARD)))))
             return pd.DataFrame({"cell": [pdf["cell"].iloc[0]], "centres": [c.ravel().tolist()]})
 
         fitted, _ = common.stored(spark, map_groups(sample, ["cell"], centres, "cell string, centres array<double>"), "centres")
-        deeper = overlap if depth == 0 else 1
 
         def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             held: dict[str, np.ndarray] = {}
@@ -209,11 +211,11 @@ def _deal(spark: SparkSession, rows: DataFrame, overlap: int) -> DataFrame:
                             held.clear()
                         held[name] = np.array(flat[int(own[0])].as_py()).reshape(-1, x.shape[1])
                     s = x[own] @ held[name].T
-                    k = min(deeper, s.shape[1])
+                    k = min(overlap, s.shape[1])
                     best = np.argsort(-s, axis=1, kind="stable")[:, :k]
                     for col in range(k):
                         at += own.tolist()
-                        to += [f"{name}/{j}" for j in best[:, col].tolist()]
+                        to += [f"{name}/{j}" if s.shape[1] > 1 else f"{name}!" for j in best[:, col].tolist()]
                 take = pa.array(at, pa.int64())
                 yield pa.RecordBatch.from_arrays([ids.take(take), pa.array(to, pa.string()), vecs.take(take)], ["id", "cell", "vec"])
 
