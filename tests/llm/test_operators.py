@@ -467,5 +467,8 @@ def test_components(spark):
     for a, b in edges:
         a, b = sorted((root(a), root(b)))
         up[b] = a
-    got = {r.node: r.root for r in common.components(spark, spark.createDataFrame(edges, "a long, b long")).collect()}
-    assert got == {x: root(x) for x in up if any(x in e and e[0] != e[1] for e in edges)}
+    df = spark.createDataFrame(edges, "a long, b long")
+    want = {x: root(x) for x in up if any(x in e and e[0] != e[1] for e in edges)}
+    for one_task in (None, 0):
+        assert {r.node: r.root for r in common.components(spark, df, one_task).collect()} == want
+        assert common.components(spark, df.limit(0), one_task).count() == 0

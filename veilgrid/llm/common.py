@@ -17,8 +17,12 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..session import map_arrow
+
 #: Characters of text that one Python step handles together; bounds a worker's memory whatever Spark's batch size is.
 CHUNK_CHARS = 2_000_000
+#: Edges that one task joins to components.
+ONE_TASK_EDGES = 500_000
 _OWN_DIR: list[str] = []
 _SCRATCH: dict[str, SparkSession] = {}
 
@@ -156,13 +160,27 @@ class Forest:
         return True
 
 
-def components(spark: SparkSession, edges: DataFrame) -> DataFrame:
+def components(spark: SparkSession, edges: DataFrame, one_task: int | None = None) -> DataFrame:
     """edges (a, b) of longs -> (node, root): the least node of each connected component, for every node with an edge.
 
-    Alternating large-star and small-star rounds; each is a partial aggregate and a join whose large keys Spark can split, and
+    Up to ONE_TASK_EDGES edges (counted) one task joins them in a forest. Beyond, alternating large-star and small-star rounds; each is a partial aggregate and a join whose large keys Spark can split, and
     each round's edges are a table in the shared folder, so neither links nor components ever reach the driver."""
     edges = edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     edges, path = stored(spark, edges, "edges")
+    if edges.count() <= (ONE_TASK_EDGES if one_task is None else one_task):
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            held = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches]
+            if not held:
+                return
+            a, b = (np.concatenate(x) for x in zip(*held, strict=True))
+            nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+            forest = Forest(len(nodes))
+            for x, y in zip(at[: len(a)].tolist(), at[len(a) :].tolist(), strict=True):
+                forest.join(x, y)
+            yield pa.RecordBatch.from_arrays([pa.array(nodes), pa.array(nodes[[forest.root(x) for x in range(len(nodes))]])], ["node", "root"])
+
+        return stored(spark, map_arrow(edges.coalesce(1), run, "node long, root long"), "components")[0]
     seen = None
     while True:
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))

@@ -6,7 +6,7 @@ threshold implies. Candidates are verified in tries: sets that begin alike share
 subtree is left when its remaining length cannot reach the threshold.
 
 Groups of any size stay linear: in a few rounds every component so far is verified against one other, through the first of each in the runs that they
-share; then, of all pairs that share a run, just those whose ends are in different components. A pair inside a component adds nothing to it."""
+share; then components that still share runs are held against each other. A pair inside a component adds nothing to it."""
 
 from __future__ import annotations
 
@@ -29,8 +29,8 @@ FREQUENT, LOCAL, MOST_FREQUENT = 3, 2, 1_000_000
 _FLUSH = 5_000_000
 #: Rounds of links between components' first sets before all pairs across components are looked at, and new links below which a round is the last.
 ROUNDS, SETTLED = 4, 20
-#: Sets of a run that components meet in a round, and how many of those a set is verified against.
-HUBS, TRIED = 6, 3
+#: Sets of a run that components meet in a round, how many of those a set is verified against, and the share of leading shingles that such a pair has.
+HUBS, TRIED, LIKELY = 6, 3, 0.6
 #: Candidates that one trie takes, about.
 TRIE_SETS = 512
 #: Sets that are named and broadcast rather than joined, at most.
@@ -106,8 +106,8 @@ class Trie:
             yield low, a + 1
             low = a + 1
 
-    def similar(self, probe: np.ndarray, needed: int = NEEDED) -> list[int]:
-        """Numbers of the sets that reach the threshold with the probe (in the same global order)."""
+    def similar(self, probe: np.ndarray, needed: int = NEEDED, first: bool = False) -> list[int]:
+        """Numbers of the sets that reach the threshold with the probe (in the same global order); first: one of them is enough."""
         out: list[int] = []
         n = len(probe)
         by = np.argsort(probe)
@@ -116,15 +116,15 @@ class Trie:
         while todo:
             low, high, depth, overlap, passed = todo.pop()
             # The node's own segment: what its first and last set have in common from here on.
-            first, last = self.sets[low], self.sets[high - 1]
-            m = min(len(first), len(last))
-            differ = np.flatnonzero(first[depth:m] != last[depth:m])
+            head, last = self.sets[low], self.sets[high - 1]
+            m = min(len(head), len(last))
+            differ = np.flatnonzero(head[depth:m] != last[depth:m])
             end = depth + int(differ[0]) if len(differ) else m
             small, large = int(self.sizes[low:high].min()), int(self.sizes[low:high].max())
             wanted = least_overlap(n, small, needed)
             alive = True
             while depth < end:
-                part = first[depth : min(end, depth + 128)]
+                part = head[depth : min(end, depth + 128)]
                 at = np.minimum(np.searchsorted(ranked, part), n - 1)
                 hit = ranked[at] == part
                 overlap += int(hit.sum())
@@ -139,6 +139,8 @@ class Trie:
             while low < high and self.sizes[low] == depth:
                 if 100 * overlap >= needed * (n + depth - overlap):
                     out.append(self.order[low])
+                    if first:
+                        return out
                 low += 1
             if low < high:
                 todo.extend((a, b, depth, overlap, passed) for a, b in self.children(low, high, depth))
@@ -302,39 +304,65 @@ def _first_pairs(sid, n, comp, turn):
             yield sid[x], np.full(len(x), sid[top]), n[x], np.full(len(x), n[top])
 
 
-def _crossing_pairs(sid, n, comp, support):
-    """All pairs of like size whose components differ, but for those of which one set has less support than they would have to share."""
-    by = np.lexsort((sid, n))
-    sid, n, comp, support = sid[by], n[by].astype(np.int64), comp[by], support[by]
-    ends = np.searchsorted(n, n * 100 // NEEDED, side="right")
-    for i in range(len(sid) - 1):
-        j = np.arange(i + 1, ends[i])
-        wanted = np.maximum(1, -(-(n[i] + n[j]) * NEEDED // (100 + NEEDED)) - -(-n[j] * NEEDED // 100) + 1)
-        j = j[(comp[j] != comp[i]) & (np.minimum(support[i], support[j]) >= wanted)]
-        if len(j):
-            yield np.full(len(j), sid[i]), sid[j], np.full(len(j), n[i]), n[j]
+def _needed_shared(n: np.ndarray, m: np.ndarray) -> np.ndarray:
+    """least_shared for arrays."""
+    return np.maximum(1, -(-(n + m) * NEEDED // (100 + NEEDED)) - -(-np.maximum(n, m) * NEEDED // 100) + 1)
 
 
-def _supported(runs: DataFrame) -> DataFrame:
-    """sid, support: in how many runs with several components a set is."""
+def _components_of(runs: DataFrame) -> DataFrame:
+    """comp, support: in how many runs with several components a component is."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
 
         def out():
             values, counts = np.unique(np.concatenate(held), return_counts=True)
-            return pa.RecordBatch.from_arrays([pa.array(values), pa.array(counts)], ["sid", "support"])
+            return pa.RecordBatch.from_arrays([pa.array(values), pa.array(counts)], ["comp", "support"])
 
-        for sid, *_ in _by_run(batches):
-            held.append(sid)
-            size += len(sid)
+        for _, _, comp in _by_run(batches):
+            held.append(np.unique(comp))
+            size += len(held[-1])
             if size >= 500_000:
                 yield out()
                 held, size = [], 0
         if held:
             yield out()
 
-    return map_arrow(runs, run, "sid long, support long").groupBy("sid").agg(F.sum("support").alias("support"))
+    return map_arrow(runs, run, "comp long, support long").groupBy("comp").agg(F.sum("support").alias("support"))
+
+
+def _crossing(runs: DataFrame) -> DataFrame:
+    """a, b, wanted, shared: pairs of components that meet in runs, with how many runs of this partition they share and how many in all the sets of a similar
+    pair among them must (from the components' sizes lo and hi). Rows (h, sid, n, comp, lo, hi, support) sorted by h; a component counts once in a run, so
+    what comes out follows components, not their sets."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def out(held):
+            a, b, wanted = (np.concatenate(x) for x in zip(*held, strict=True))
+            by = np.lexsort((b, a))
+            a, b, wanted = a[by], b[by], wanted[by]
+            at = np.flatnonzero(np.concatenate([[True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])]))
+            return pa.RecordBatch.from_arrays([pa.array(a[at]), pa.array(b[at]), pa.array(wanted[at]), pa.array(np.diff(np.concatenate([at, [len(a)]])))], ["a", "b", "wanted", "shared"])
+
+        held, size = [], 0
+        for _, _, comp, lo, hi, support in _by_run(batches):
+            comp, at = np.unique(comp, return_index=True)
+            lo, hi, support = lo[at].astype(np.int64), hi[at].astype(np.int64), support[at]
+            for i in range(len(comp) - 1):
+                j = np.arange(i + 1, len(comp))
+                wanted = np.minimum(_needed_shared(lo[i], hi[j]), _needed_shared(hi[i], lo[j]))
+                wanted = np.where((lo[i] == hi[i]) & (lo[j] == hi[j]), wanted, np.maximum(1, wanted - 1))
+                j_ok = (hi[i] * 100 >= NEEDED * lo[j]) & (hi[j] * 100 >= NEEDED * lo[i]) & (np.minimum(support[i], support[j]) >= wanted)
+                if j_ok.any():
+                    held.append((np.full(int(j_ok.sum()), comp[i]), comp[j][j_ok], wanted[j_ok]))
+                    size += len(held[-1][0])
+                    if size >= 300_000:
+                        yield out(held)
+                        held, size = [], 0
+        if held:
+            yield out(held)
+
+    return map_arrow(runs, run, "a long, b long, wanted long, shared long")
 
 
 def _then_none(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch | None]:
@@ -406,6 +434,44 @@ def _verified(spark: SparkSession, pairs: DataFrame, sets: DataFrame) -> DataFra
     return map_arrow(rows, run, "a long, b long")
 
 
+def _met(spark: SparkSession, docs: DataFrame, cross: DataFrame, members: DataFrame, known: DataFrame, order) -> DataFrame:
+    """a, b: links between the components of each pair (a, b) of cross; one link of each set that has any is enough.
+
+    The larger component's sets make tries of TRIE_SETS at most; the other's sets pass by, one after the other."""
+    sizes = members.groupBy("comp").agg(F.count(F.lit(1)).alias("size"))
+    named = cross.join(sizes.toDF("a", "na"), "a").join(sizes.toDF("b", "nb"), "b")
+    swap = (F.col("nb") > F.col("na")) | ((F.col("nb") == F.col("na")) & (F.col("b") < F.col("a")))
+    named, _ = common.stored(spark, named.select(F.when(swap, F.col("b")).otherwise(F.col("a")).alias("base"), F.when(swap, F.col("a")).otherwise(F.col("b")).alias("other"), F.ceil(F.greatest("na", "nb") / TRIE_SETS).alias("blocks")), "meetings")
+    bases = named.select("base", "blocks").distinct().join(members, F.col("base") == F.col("comp")).select("base", F.pmod(F.xxhash64("sid"), F.col("blocks")).alias("block"), F.lit(0).alias("role"), "sid")
+    probes = named.join(members, F.col("other") == F.col("comp")).select("base", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("block"), F.lit(1).alias("role"), "sid")
+    rows, _ = common.stored(spark, bases.unionByName(probes), "meeting-rows")
+    sets = _ordered_sets(spark, docs, rows.select("sid").distinct(), known, order)
+    rows = rows.join(sets, "sid").select("base", "block", "role", "sid", "items").repartition(common.parts(spark), "base", "block").sortWithinPartitions("base", "block", "role", "sid")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, names, sets_, trie = None, [], [], None
+        for batch in common.chunks(batches, "items"):
+            out = []
+            for base, block, role, sid, items in zip(*(batch.column(i).to_pylist() for i in range(5)), strict=True):
+                if (base, block) != key:
+                    key, names, sets_, trie = (base, block), [], [], None
+                values = np.frombuffer(items, dtype=np.uint64)
+                if role == 0:
+                    names.append(sid)
+                    sets_.append(values)
+                    continue
+                if not sets_:
+                    continue
+                trie = trie or Trie(sets_)
+                hits = trie.similar(values, first=True)
+                if hits:
+                    out.append((sid, names[hits[0]]))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*out, strict=True)], ["a", "b"])
+
+    return common.stored(spark, map_arrow(rows, run, "a long, b long"), "links")[0]
+
+
 def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id of every row of docs (doc_id, text).
 
@@ -422,36 +488,39 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
 
     links = parts = None
 
-    def marked(support: DataFrame | None = None) -> DataFrame:
+    def marked(more: DataFrame | None = None) -> DataFrame:
         comps = runs.withColumn("comp", F.col("sid")) if parts is None else runs.join(parts, runs.sid == parts.node, "left").select("h", "sid", "n", F.coalesce("root", "sid").alias("comp"))
-        if support is not None:
-            comps = comps.join(support, "sid").select("h", "sid", "n", "comp", "support")
+        if more is not None:
+            comps = comps.join(more, "comp").select("h", "sid", "n", "comp", "lo", "hi", "support")
         return comps.repartition(common.parts(spark), "h").sortWithinPartitions("h")
 
     def verified(pairs: DataFrame) -> DataFrame:
-        pairs, path = common.stored(spark, pairs, "pairs")
         sets = _ordered_sets(spark, docs, pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct(), known, order)
         found, _ = common.stored(spark, _verified(spark, pairs, sets), "links")
         return found
 
     shared = F.sum("shared").alias("shared")
-    enough = F.col("shared") >= least_shared(F.col("n"), F.col("m"))
     for turn in range(ROUNDS):
-        star = _paired(marked(), _first_pairs, turn).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), F.min("x").alias("x"), shared).where(enough)
-        # Of each set the few pairs that share most; it has no more of them than HUBS times its leading shingles.
-        best = star.groupBy("x").agg(F.slice(F.sort_array(F.collect_list(F.struct("shared", "a", "b")), asc=False), 1, TRIED).alias("p"))
-        found = verified(best.select(F.explode("p").alias("p")).select("p.a", "p.b").distinct())
-        new = found.count()
+        star = _paired(marked(), _first_pairs, turn).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), F.min("x").alias("x"), shared)
+        # Of each set the few pairs that share most, and that share as much as similar sets mostly do; it has no more of them than HUBS times its leading shingles.
+        likely = star.where(F.col("shared") >= LIKELY * (1 - NEEDED / 100) * F.least("n", "m"))
+        best = likely.groupBy("x").agg(F.slice(F.sort_array(F.collect_list(F.struct("shared", "a", "b")), asc=False), 1, TRIED).alias("p"))
+        pairs, _ = common.stored(spark, best.select(F.explode("p").alias("p")).select("p.a", "p.b").distinct(), "pairs")
+        found = verified(pairs)
+        new, tried = found.count(), pairs.count()
         if new:
             links = found if links is None else links.union(found)
             parts = common.components(spark, links)
-        if new < SETTLED:
+        if new < SETTLED or new < tried / 20:
             break
 
-    # Then pairs that share a run across components.
-    support, _ = common.stored(spark, _supported(marked()), "support")
-    cross = _paired(marked(support), _crossing_pairs).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), shared).where(enough).select("a", "b")
-    more = verified(cross)
+    # Then components that share runs with each other.
+    members = known.select("sid") if parts is None else known.join(parts, known.sid == parts.node, "left").select("sid", F.coalesce("root", "sid").alias("comp"))
+    members = members if parts is not None else members.withColumn("comp", F.col("sid"))
+    spread = runs.select("sid", "n").distinct().join(members, "sid").groupBy("comp").agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
+    about, _ = common.stored(spark, _components_of(marked()).join(spread, "comp"), "support")
+    cross = _crossing(marked(about)).groupBy("a", "b").agg(F.min("wanted").alias("wanted"), shared).where("shared >= wanted").select("a", "b")
+    more = _met(spark, docs, cross, members, known, order)
     links = more if links is None else links.union(more)
     parts = common.components(spark, links)
     named = known.join(parts, known.sid == parts.node, "left").select("sid", "first_id", F.coalesce("root", "sid").alias("root"))
