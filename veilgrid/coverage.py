@@ -215,6 +215,33 @@ def _(spark, sf):
     return leaves(spark, 0).select("leaf", hexgrid.hops(F.col("q"), F.col("r"), F.lit(0), F.lit(0)).alias("hops"))
 
 
+@query("op_udaf", "SELECT i, round(sum(z), 6) AS top FROM (SELECT i, z, row_number() OVER (PARTITION BY i ORDER BY z DESC, j) AS k FROM m) WHERE k <= 3 GROUP BY ALL", o.LEAVES, o.PAIRS, o.MATRIX)
+def _(spark, sf):
+    return exp_matrix(spark).groupBy("i").agg(r6(sqlfn.top_mass(3)(F.col("z")), "top"))
+
+
+@query("op_cogroup", "SELECT m.root_id, round(sum(r.p_in * m.z * m.z), 6) AS s FROM m JOIN rooted r ON r.leaf = m.i GROUP BY ALL", o.LEAVES, o.PAIRS, o.MATRIX, C, o.PRIOR)
+def _(spark, sf):
+    """A root's matrix and its prior meet in one task."""
+    import pandas as pd
+
+    from .catalogue import prior
+    from .session import ship
+
+    def both(m: pd.DataFrame, p: pd.DataFrame) -> pd.DataFrame:
+        w = m["i"].map(p.set_index("leaf")["p_in"])
+        return pd.DataFrame({"root_id": m["root_id"].iloc[:1], "s": [round(float((w * m["z"] ** 2).sum()), 6)]})
+
+    ship(spark)
+    return exp_matrix(spark).groupBy("root_id").cogroup(prior(spark, sf).groupBy("root_id")).applyInPandas(both, "root_id long, s double")
+
+
+@query("op_agg_approx", "SELECT count(DISTINCT leaf) AS leaves, true AS near FROM checkins", C)
+def _(spark, sf):
+    a = tables.checkins(spark, sf).agg(F.count_distinct("leaf").alias("leaves"), F.approx_count_distinct("leaf").alias("about"))
+    return a.select("leaves", (F.abs(F.col("about") / F.col("leaves") - 1) < 0.15).alias("near"))
+
+
 # ---------------------------------------------------------------- streams, run over all there is
 
 
@@ -259,3 +286,8 @@ def _(spark, sf):
 
     ship(spark)
     return flows.run_to_end(flows.cooled_down(_stream(spark, sf)), spark, scratch_folder(spark)).select("user_id", F.unix_micros("ts").alias("ts_us"), "leaf")
+
+
+@query("stream_join", "SELECT r.event_id AS request_id, c.event_id FROM checkins r JOIN checkins c ON c.user_id = r.user_id AND c.ts <= r.ts AND c.ts >= r.ts - INTERVAL 1 HOUR AND c.event_id < r.event_id", C)
+def _(spark, sf):
+    return flows.run_to_end(flows.followed(_stream(spark, sf), _stream(spark, sf)), spark, scratch_folder(spark))

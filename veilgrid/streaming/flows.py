@@ -37,6 +37,14 @@ def deduplicated(checkins: DataFrame, late: str = "1 day") -> DataFrame:
     return checkins.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def followed(requests: DataFrame, checkins: DataFrame, within: str = "1 hour", late: str = "1 day") -> DataFrame:
+    """request_id, event_id: each request with the user's earlier check-ins within a time span; state is dropped as both watermarks pass it."""
+    a = requests.withWatermark("ts", late).select(F.col("event_id").alias("request_id"), F.col("user_id").alias("asker"), F.col("ts").alias("asked"))
+    b = checkins.withWatermark("ts", late).select("event_id", "user_id", "ts")
+    near = (F.col("ts") <= F.col("asked")) & (F.col("ts") >= F.col("asked") - F.expr(f"INTERVAL {within}"))
+    return a.join(b, (F.col("asker") == F.col("user_id")) & near & (F.col("event_id") < F.col("request_id"))).select("request_id", "event_id")
+
+
 def released(checkins: DataFrame, packed: DataFrame, level: int, seed: int = 0) -> DataFrame:
     """A stream-static join with stored matrices: event_id, user_id, ts, reported. The number is drawn by (user, cell), so repeated reports of one place say
     the same and do not add up to more budget."""
