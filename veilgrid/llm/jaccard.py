@@ -5,8 +5,8 @@ shingle among their first ones, so sets meet in runs of equal leading shingles.
 threshold implies. Candidates are verified in tries: sets that begin alike share a path and with it the overlap counted so far, and a
 subtree is left when its remaining length cannot reach the threshold.
 
-Groups of any size stay linear: in a few rounds every component so far is verified against one other, through the first of each in the runs that they
-share; then components that still share runs are held against each other. A pair inside a component adds nothing to it."""
+Groups of any size stay linear: sets are first verified against a few others of their runs, then components against the largest ones that they meet, and
+only what is left against all. A pair inside a component adds nothing to it."""
 
 from __future__ import annotations
 
@@ -27,9 +27,7 @@ SHINGLE, NEEDED = 5, 75
 #: at once; MOST_FREQUENT are told apart at most. All three only shape the order; any order gives the same result.
 FREQUENT, LOCAL, MOST_FREQUENT = 3, 2, 1_000_000
 _FLUSH = 5_000_000
-#: Rounds of links between components' first sets before all pairs across components are looked at, and new links below which a round is the last.
-ROUNDS, SETTLED = 4, 20
-#: Sets of a run that components meet in a round, how many of those a set is verified against, and the share of leading shingles that such a pair has.
+#: Sets of a run that others meet at first, how many of those a set is verified against, and the share of leading shingles that such a pair has.
 HUBS, TRIED, LIKELY = 6, 3, 0.6
 #: Candidates that one trie takes, about.
 TRIE_SETS = 512
@@ -240,8 +238,9 @@ def _runs(rows: DataFrame) -> DataFrame:
     return map_arrow(rows, run, "h long, sid long, n int")
 
 
-def _by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[list[np.ndarray]]:
-    """The columns but h of each run with several components, from rows (h, sid, n, comp, ...) sorted by h."""
+def _by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[np.ndarray], list[np.ndarray] | None]]:
+    """The columns but h of each run with several components, from rows (h, sid, n, comp, ...) sorted by h. Runs of two, which are most, come together: the
+    first rows' columns, then the second ones'."""
     rest = None
     for batch in _then_none(batches):
         cols = [x.to_numpy() for x in batch.columns] if batch is not None else None
@@ -258,30 +257,46 @@ def _by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[list[np.ndarray]]:
             continue
         # Runs inside one component are passed by.
         mixed = np.add.reduceat(np.concatenate([[0], comp[1:] != comp[:-1]]) * np.concatenate([[0], h[1:] == h[:-1]]), edges[:-1]) > 0
-        for k in np.flatnonzero(mixed).tolist():
+        two = mixed & (np.diff(edges) == 2)
+        if two.any():
+            at = edges[:-1][two]
+            yield [x[at] for x in cols[1:]], [x[at + 1] for x in cols[1:]]
+        for k in np.flatnonzero(mixed & ~two).tolist():
             part = slice(int(edges[k]), int(edges[k + 1]))
-            yield [x[part] for x in cols[1:]]
+            yield [x[part] for x in cols[1:]], None
 
 
-def _paired(runs: DataFrame, pairs, *options) -> DataFrame:
-    """a, b, n, m, x, shared: what pairs() gives of each run with several components, with the runs that a pair shares in this partition. x is the pair's
-    first set as pairs() gave it."""
+def _paired(runs: DataFrame) -> DataFrame:
+    """a, b, n, m, shared: the first set of each component of a run with a few sets of the run, of like size, and the runs of this partition that they share."""
 
     def out(held):
         a, b, n, m = (np.concatenate(x) for x in zip(*held, strict=True))
-        x = a
         low, high = np.minimum(a, b), np.maximum(a, b)
         n, m = np.where(a <= b, n, m), np.where(a <= b, m, n)
         by = np.lexsort((high, low))
-        low, high, n, m, x = low[by], high[by], n[by], m[by], x[by]
+        low, high, n, m = low[by], high[by], n[by], m[by]
         at = np.flatnonzero(np.concatenate([[True], (low[1:] != low[:-1]) | (high[1:] != high[:-1])]))
         shared = np.diff(np.concatenate([at, [len(low)]]))
-        return pa.RecordBatch.from_arrays([pa.array(low[at]), pa.array(high[at]), pa.array(n[at].astype(np.int32)), pa.array(m[at].astype(np.int32)), pa.array(x[at]), pa.array(shared.astype(np.int64))], ["a", "b", "n", "m", "x", "shared"])
+        return pa.RecordBatch.from_arrays([pa.array(low[at]), pa.array(high[at]), pa.array(n[at].astype(np.int32)), pa.array(m[at].astype(np.int32)), pa.array(shared.astype(np.int64))], ["a", "b", "n", "m", "shared"])
+
+    def pairs(sid, n, comp):
+        rank = common.mix(sid.view(np.uint64))
+        by = np.lexsort((rank, comp))
+        first = by[np.concatenate([[True], comp[by][1:] != comp[by][:-1]])]
+        for top in np.argsort(rank)[:HUBS].tolist():
+            x = first[(comp[first] != comp[top]) & (rank[first] > rank[top]) & (np.maximum(n[first], n[top]) * NEEDED <= np.minimum(n[first], n[top]) * 100)]
+            if len(x):
+                yield sid[x], np.full(len(x), sid[top]), n[x], np.full(len(x), n[top])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
-        for cols in _by_run(batches):
-            for part in pairs(*cols, *options):
+        for cols, second in _by_run(batches):
+            if second is None:
+                found = pairs(*cols)
+            else:
+                like = np.maximum(cols[1], second[1]) * NEEDED <= np.minimum(cols[1], second[1]) * 100
+                found = [(cols[0][like], second[0][like], cols[1][like], second[1][like])] if like.any() else []
+            for part in found:
                 held.append(part)
                 size += len(part[0])
                 if size >= 300_000:
@@ -290,18 +305,7 @@ def _paired(runs: DataFrame, pairs, *options) -> DataFrame:
         if held:
             yield out(held)
 
-    return map_arrow(runs, run, "a long, b long, n int, m int, x long, shared long")
-
-
-def _first_pairs(sid, n, comp, turn):
-    """The first set of each component against a few sets of the run, where their sizes are alike. Which ones are first changes with the turn."""
-    rank = common.mix(sid.view(np.uint64) + np.uint64(turn))
-    by = np.lexsort((rank, comp))
-    first = by[np.concatenate([[True], comp[by][1:] != comp[by][:-1]])]
-    for top in np.argsort(rank)[:HUBS].tolist():
-        x = first[(comp[first] != comp[top]) & (np.maximum(n[first], n[top]) * NEEDED <= np.minimum(n[first], n[top]) * 100)]
-        if len(x):
-            yield sid[x], np.full(len(x), sid[top]), n[x], np.full(len(x), n[top])
+    return map_arrow(runs, run, "a long, b long, n int, m int, shared long")
 
 
 def _needed_shared(n: np.ndarray, m: np.ndarray) -> np.ndarray:
@@ -319,8 +323,8 @@ def _components_of(runs: DataFrame) -> DataFrame:
             values, counts = np.unique(np.concatenate(held), return_counts=True)
             return pa.RecordBatch.from_arrays([pa.array(values), pa.array(counts)], ["comp", "support"])
 
-        for _, _, comp in _by_run(batches):
-            held.append(np.unique(comp))
+        for cols, second in _by_run(batches):
+            held.append(np.unique(cols[2]) if second is None else np.concatenate([cols[2], second[2]]))
             size += len(held[-1])
             if size >= 500_000:
                 yield out()
@@ -331,10 +335,18 @@ def _components_of(runs: DataFrame) -> DataFrame:
     return map_arrow(runs, run, "comp long, support long").groupBy("comp").agg(F.sum("support").alias("support"))
 
 
-def _crossing(runs: DataFrame) -> DataFrame:
-    """a, b, wanted, shared: pairs of components that meet in runs, with how many runs of this partition they share and how many in all the sets of a similar
-    pair among them must (from the components' sizes lo and hi). Rows (h, sid, n, comp, lo, hi, support) sorted by h; a component counts once in a run, so
-    what comes out follows components, not their sets."""
+def _crossing(runs: DataFrame, largest: bool) -> DataFrame:
+    """a, b, wanted, shared: pairs of components that meet in runs (largest: each with the run's largest only), with how many runs of this partition they
+    share and how many in all the sets of a similar pair among them must (from the components' sizes lo and hi). Rows (h, sid, n, comp, lo, hi, size,
+    support) sorted by h; a component counts once in a run, so what comes out follows components, not their sets."""
+
+    def pairs(a, b):
+        """Of two lists of components (comp, lo, hi, size, support each) side by side, those that can hold a similar pair."""
+        (ca, la, ha, _, sa), (cb, lb, hb, _, sb) = a, b
+        wanted = np.minimum(_needed_shared(la, hb), _needed_shared(ha, lb))
+        wanted = np.where((la == ha) & (lb == hb), wanted, np.maximum(1, wanted - 1))
+        ok = (ca != cb) & (ha * 100 >= NEEDED * lb) & (hb * 100 >= NEEDED * la) & (np.minimum(sa, sb) >= wanted)
+        return np.minimum(ca, cb)[ok], np.maximum(ca, cb)[ok], wanted[ok]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def out(held):
@@ -345,17 +357,22 @@ def _crossing(runs: DataFrame) -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array(a[at]), pa.array(b[at]), pa.array(wanted[at]), pa.array(np.diff(np.concatenate([at, [len(a)]])))], ["a", "b", "wanted", "shared"])
 
         held, size = [], 0
-        for _, _, comp, lo, hi, support in _by_run(batches):
-            comp, at = np.unique(comp, return_index=True)
-            lo, hi, support = lo[at].astype(np.int64), hi[at].astype(np.int64), support[at]
-            for i in range(len(comp) - 1):
-                j = np.arange(i + 1, len(comp))
-                wanted = np.minimum(_needed_shared(lo[i], hi[j]), _needed_shared(hi[i], lo[j]))
-                wanted = np.where((lo[i] == hi[i]) & (lo[j] == hi[j]), wanted, np.maximum(1, wanted - 1))
-                j_ok = (hi[i] * 100 >= NEEDED * lo[j]) & (hi[j] * 100 >= NEEDED * lo[i]) & (np.minimum(support[i], support[j]) >= wanted)
-                if j_ok.any():
-                    held.append((np.full(int(j_ok.sum()), comp[i]), comp[j][j_ok], wanted[j_ok]))
-                    size += len(held[-1][0])
+        for cols, second in _by_run(batches):
+            wide = [x.astype(np.int64) for x in cols[2:]]
+            if second is not None:
+                found = [pairs(wide, [x.astype(np.int64) for x in second[2:]])]
+            else:
+                at = np.unique(wide[0], return_index=True)[1]
+                own = [x[at] for x in wide]
+                if largest:
+                    top = int(np.lexsort((own[0], -own[3]))[0])
+                    found = [pairs(own, [np.full(len(at), x[top]) for x in own])]
+                else:
+                    found = (pairs([np.full(len(at) - i - 1, x[i]) for x in own], [x[i + 1 :] for x in own]) for i in range(len(at) - 1))
+            for part in found:
+                if len(part[0]):
+                    held.append(part)
+                    size += len(part[0])
                     if size >= 300_000:
                         yield out(held)
                         held, size = [], 0
@@ -434,14 +451,17 @@ def _verified(spark: SparkSession, pairs: DataFrame, sets: DataFrame) -> DataFra
     return map_arrow(rows, run, "a long, b long")
 
 
-def _met(spark: SparkSession, docs: DataFrame, cross: DataFrame, members: DataFrame, known: DataFrame, order) -> DataFrame:
-    """a, b: links between the components of each pair (a, b) of cross; one link of each set that has any is enough.
+def _met(spark: SparkSession, docs: DataFrame, cross: DataFrame, members: DataFrame, known: DataFrame, order, done: DataFrame | None) -> tuple[DataFrame, DataFrame]:
+    """Links (a, b) between the components of each pair (a, b) of cross, one link of each set that has any, and the pairs that were looked at with their
+    sizes, so that they need not be looked at again (done) while both are the same.
 
     The larger component's sets make tries of TRIE_SETS at most; the other's sets pass by, one after the other."""
     sizes = members.groupBy("comp").agg(F.count(F.lit(1)).alias("size"))
     named = cross.join(sizes.toDF("a", "na"), "a").join(sizes.toDF("b", "nb"), "b")
+    if done is not None:
+        named = named.join(done, ["a", "b", "na", "nb"], "left_anti")
     swap = (F.col("nb") > F.col("na")) | ((F.col("nb") == F.col("na")) & (F.col("b") < F.col("a")))
-    named, _ = common.stored(spark, named.select(F.when(swap, F.col("b")).otherwise(F.col("a")).alias("base"), F.when(swap, F.col("a")).otherwise(F.col("b")).alias("other"), F.ceil(F.greatest("na", "nb") / TRIE_SETS).alias("blocks")), "meetings")
+    named, _ = common.stored(spark, named.select("a", "b", "na", "nb", F.when(swap, F.col("b")).otherwise(F.col("a")).alias("base"), F.when(swap, F.col("a")).otherwise(F.col("b")).alias("other"), F.ceil(F.greatest("na", "nb") / TRIE_SETS).alias("blocks")), "meetings")
     bases = named.select("base", "blocks").distinct().join(members, F.col("base") == F.col("comp")).select("base", F.pmod(F.xxhash64("sid"), F.col("blocks")).alias("block"), F.lit(0).alias("role"), "sid")
     probes = named.join(members, F.col("other") == F.col("comp")).select("base", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("block"), F.lit(1).alias("role"), "sid")
     rows, _ = common.stored(spark, bases.unionByName(probes), "meeting-rows")
@@ -469,7 +489,7 @@ def _met(spark: SparkSession, docs: DataFrame, cross: DataFrame, members: DataFr
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*out, strict=True)], ["a", "b"])
 
-    return common.stored(spark, map_arrow(rows, run, "a long, b long"), "links")[0]
+    return common.stored(spark, map_arrow(rows, run, "a long, b long"), "links")[0], named.select("a", "b", "na", "nb")
 
 
 def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
@@ -486,12 +506,12 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
     rows = _leading_rows(docs.where("doc_id is not null"), order).repartition(common.parts(spark), "h").sortWithinPartitions("h", "sid")
     runs, _ = common.stored(spark, _runs(rows), "runs")
 
-    links = parts = None
+    parts = None
 
     def marked(more: DataFrame | None = None) -> DataFrame:
         comps = runs.withColumn("comp", F.col("sid")) if parts is None else runs.join(parts, runs.sid == parts.node, "left").select("h", "sid", "n", F.coalesce("root", "sid").alias("comp"))
         if more is not None:
-            comps = comps.join(more, "comp").select("h", "sid", "n", "comp", "lo", "hi", "support")
+            comps = comps.join(more, "comp").select("h", "sid", "n", "comp", "lo", "hi", "size", "support")
         return comps.repartition(common.parts(spark), "h").sortWithinPartitions("h")
 
     def verified(pairs: DataFrame) -> DataFrame:
@@ -500,28 +520,22 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
         return found
 
     shared = F.sum("shared").alias("shared")
-    for turn in range(ROUNDS):
-        star = _paired(marked(), _first_pairs, turn).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), F.min("x").alias("x"), shared)
-        # Of each set the few pairs that share most, and that share as much as similar sets mostly do; it has no more of them than HUBS times its leading shingles.
-        likely = star.where(F.col("shared") >= LIKELY * (1 - NEEDED / 100) * F.least("n", "m"))
-        best = likely.groupBy("x").agg(F.slice(F.sort_array(F.collect_list(F.struct("shared", "a", "b")), asc=False), 1, TRIED).alias("p"))
-        pairs, _ = common.stored(spark, best.select(F.explode("p").alias("p")).select("p.a", "p.b").distinct(), "pairs")
-        found = verified(pairs)
-        new, tried = found.count(), pairs.count()
-        if new:
-            links = found if links is None else links.union(found)
-            parts = common.components(spark, links)
-        if new < SETTLED or new < tried / 20:
-            break
-
-    # Then components that share runs with each other.
-    members = known.select("sid") if parts is None else known.join(parts, known.sid == parts.node, "left").select("sid", F.coalesce("root", "sid").alias("comp"))
-    members = members if parts is not None else members.withColumn("comp", F.col("sid"))
-    spread = runs.select("sid", "n").distinct().join(members, "sid").groupBy("comp").agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
-    about, _ = common.stored(spark, _components_of(marked()).join(spread, "comp"), "support")
-    cross = _crossing(marked(about)).groupBy("a", "b").agg(F.min("wanted").alias("wanted"), shared).where("shared >= wanted").select("a", "b")
-    more = _met(spark, docs, cross, members, known, order)
-    links = more if links is None else links.union(more)
+    # First sets with sets: of each the few pairs that share most, and that share as much as similar sets mostly do.
+    star = _paired(marked()).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), shared)
+    likely = star.where(F.col("shared") >= LIKELY * (1 - NEEDED / 100) * F.least("n", "m")).withColumn("x", F.explode(F.array("a", "b")))
+    best = likely.groupBy("x").agg(F.slice(F.sort_array(F.collect_list(F.struct("shared", "a", "b")), asc=False), 1, TRIED).alias("p"))
+    pairs, _ = common.stored(spark, best.select(F.explode("p").alias("p")).select("p.a", "p.b").distinct(), "pairs")
+    links = verified(pairs)
+    done = None
+    # Then components that share runs: each with the largest ones it meets, and what is left then with all that it meets.
+    for largest in (True, False):
+        parts = common.components(spark, links)
+        members, _ = common.stored(spark, known.join(parts, known.sid == parts.node, "left").select("sid", F.coalesce("root", "sid").alias("comp")), "members")
+        spread = runs.select("sid", "n").distinct().join(members, "sid").groupBy("comp").agg(F.min("n").alias("lo"), F.max("n").alias("hi"), F.count(F.lit(1)).alias("size"))
+        about, _ = common.stored(spark, _components_of(marked()).join(spread, "comp"), "support")
+        cross = _crossing(marked(about), largest).groupBy("a", "b").agg(F.min("wanted").alias("wanted"), shared).where("shared >= wanted").select("a", "b")
+        more, done = _met(spark, docs, cross, members, known, order, done)
+        links = links.union(more)
     parts = common.components(spark, links)
     named = known.join(parts, known.sid == parts.node, "left").select("sid", "first_id", F.coalesce("root", "sid").alias("root"))
     least = named.groupBy("root").agg(F.min("first_id").alias("component_id"))
