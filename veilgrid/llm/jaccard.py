@@ -26,7 +26,7 @@ SHINGLE, NEEDED = 5, 75
 #: The order of shingles: those that many sets have come last. A shingle is frequent if tasks saw it FREQUENT times, counting where one had it LOCAL times
 #: at once; MOST_FREQUENT are told apart at most. All three only shape the order; any order gives the same result.
 FREQUENT, LOCAL, MOST_FREQUENT = 3, 2, 1_000_000
-_FLUSH = 5_000_000
+_FLUSH = 2_500_000
 #: Sets of a run that others meet at first, how many of those a set is verified against, and the share of leading shingles that such a pair has.
 HUBS, TRIED, LIKELY = 6, 3, 0.6
 #: Candidates that one trie takes, about.
@@ -178,6 +178,8 @@ def _profile(docs: DataFrame) -> DataFrame:
             yield out(0, batch.column(0), n, pa.array(sids, pa.int64()))
         if held:
             yield frequent(held)
+            held.clear()
+            common.trim()
 
     return map_arrow(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "kind int, doc_id long, n long, sid long")
 
