@@ -73,14 +73,6 @@ def least_overlap(n: int, m: int, needed: int = NEEDED) -> int:
     return -(-needed * (n + m) // (100 + needed))
 
 
-def least_shared(n: F.Column, m: F.Column, needed: int = NEEDED) -> F.Column:
-    """Leading shingles that two sets of these sizes share at least, if they are similar enough: the overlap that is needed, less what can lie behind the
-    leading shingles of the one whose last of these comes first."""
-    overlap = F.ceil((n + m) * needed / (100 + needed))
-    most_behind = F.ceil(F.greatest(n, m) * needed / 100) - 1
-    return F.greatest(F.lit(1), overlap - most_behind)
-
-
 class Trie:
     """Ordered sets as a radix trie; a node knows the sizes below it."""
 
@@ -241,8 +233,8 @@ def _runs(rows: DataFrame) -> DataFrame:
 
 
 def _by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[np.ndarray], list[np.ndarray] | None]]:
-    """The columns but h of each run with several components, from rows (h, sid, n, comp, ...) sorted by h. Runs of two, which are most, come together: the
-    first rows' columns, then the second ones'."""
+    """The columns of each run with several components, h last, from rows (h, sid, n, comp, ...) sorted by h. Runs of two, which are most, come together:
+    the first rows' columns, then the second ones'."""
     rest = None
     for batch in _then_none(batches):
         cols = [x.to_numpy() for x in batch.columns] if batch is not None else None
@@ -262,10 +254,10 @@ def _by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[np.ndarray
         two = mixed & (np.diff(edges) == 2)
         if two.any():
             at = edges[:-1][two]
-            yield [x[at] for x in cols[1:]], [x[at + 1] for x in cols[1:]]
+            yield [*(x[at] for x in cols[1:]), h[at]], [x[at + 1] for x in cols[1:]]
         for k in np.flatnonzero(mixed & ~two).tolist():
             part = slice(int(edges[k]), int(edges[k + 1]))
-            yield [x[part] for x in cols[1:]], None
+            yield [*(x[part] for x in cols[1:]), h[part]], None
 
 
 def _paired(runs: DataFrame) -> DataFrame:
@@ -294,7 +286,7 @@ def _paired(runs: DataFrame) -> DataFrame:
         held, size = [], 0
         for cols, second in _by_run(batches):
             if second is None:
-                found = pairs(*cols)
+                found = pairs(*cols[:3])
             else:
                 like = np.maximum(cols[1], second[1]) * NEEDED <= np.minimum(cols[1], second[1]) * 100
                 found = [(cols[0][like], second[0][like], cols[1][like], second[1][like])] if like.any() else []
@@ -311,36 +303,40 @@ def _paired(runs: DataFrame) -> DataFrame:
 
 
 def _needed_shared(n: np.ndarray, m: np.ndarray) -> np.ndarray:
-    """least_shared for arrays."""
+    """Leading shingles that two sets of these sizes share at least, if they are similar enough: the overlap that is needed, less what can lie behind the
+    leading shingles of the one whose last of these comes first."""
     return np.maximum(1, -(-(n + m) * NEEDED // (100 + NEEDED)) - -(-np.maximum(n, m) * NEEDED // 100) + 1)
 
 
-def _components_of(runs: DataFrame) -> DataFrame:
-    """comp, support: in how many runs with several components a component is."""
+def _meetings(runs: DataFrame) -> DataFrame:
+    """h, comp: the components of each run that has several, each once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
 
         def out():
-            values, counts = np.unique(np.concatenate(held), return_counts=True)
-            return pa.RecordBatch.from_arrays([pa.array(values), pa.array(counts)], ["comp", "support"])
+            return pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*held, strict=True)], ["h", "comp"])
 
         for cols, second in _by_run(batches):
-            held.append(np.unique(cols[2]) if second is None else np.concatenate([cols[2], second[2]]))
-            size += len(held[-1])
-            if size >= 500_000:
+            if second is None:
+                comp = np.unique(cols[2])
+                held.append((np.full(len(comp), cols[-1][0]), comp))
+            else:
+                held.append((np.concatenate([cols[-1], cols[-1]]), np.concatenate([cols[2], second[2]])))
+            size += len(held[-1][0])
+            if size >= 200_000:
                 yield out()
                 held, size = [], 0
         if held:
             yield out()
 
-    return map_arrow(runs, run, "comp long, support long").groupBy("comp").agg(F.sum("support").alias("support"))
+    return map_arrow(runs, run, "h long, comp long")
 
 
 def _crossing(runs: DataFrame, largest: bool) -> DataFrame:
     """a, b, wanted, shared: pairs of components that meet in runs (largest: each with the run's largest only), with how many runs of this partition they
-    share and how many in all the sets of a similar pair among them must (from the components' sizes lo and hi). Rows (h, sid, n, comp, lo, hi, size,
-    support) sorted by h; a component counts once in a run, so what comes out follows components, not their sets."""
+    share and how many in all the sets of a similar pair among them must (from the components' sizes lo and hi). Rows (h, comp, size, comp, lo, hi, size,
+    support) sorted by h, each component once in a run, so what comes out follows components, not their sets."""
 
     def pairs(a, b):
         """Of two lists of components (comp, lo, hi, size, support each) side by side, those that can hold a similar pair."""
@@ -360,7 +356,7 @@ def _crossing(runs: DataFrame, largest: bool) -> DataFrame:
 
         held, size = [], 0
         for cols, second in _by_run(batches):
-            wide = [x.astype(np.int64) for x in cols[2:]]
+            wide = [x.astype(np.int64) for x in cols[2:-1]]
             if second is not None:
                 found = [pairs(wide, [x.astype(np.int64) for x in second[2:]])]
             else:
@@ -508,13 +504,8 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
     rows = _leading_rows(docs.where("doc_id is not null"), order).repartition(common.parts(spark), "h").sortWithinPartitions("h", "sid")
     runs, _ = common.stored(spark, _runs(rows), "runs")
 
-    parts = None
-
-    def marked(more: DataFrame | None = None) -> DataFrame:
-        comps = runs.withColumn("comp", F.col("sid")) if parts is None else runs.join(parts, runs.sid == parts.node, "left").select("h", "sid", "n", F.coalesce("root", "sid").alias("comp"))
-        if more is not None:
-            comps = comps.join(more, "comp").select("h", "sid", "n", "comp", "lo", "hi", "size", "support")
-        return comps.repartition(common.parts(spark), "h").sortWithinPartitions("h")
+    def by_run(rows: DataFrame) -> DataFrame:
+        return rows.repartition(common.parts(spark), "h").sortWithinPartitions("h")
 
     def verified(pairs: DataFrame) -> DataFrame:
         sets = _ordered_sets(spark, docs, pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct(), known, order)
@@ -523,7 +514,7 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
 
     shared = F.sum("shared").alias("shared")
     # First sets with sets: of each the few pairs that share most, and that share as much as similar sets mostly do.
-    star = _paired(marked()).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), shared)
+    star = _paired(by_run(runs.withColumn("comp", F.col("sid")))).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), shared)
     likely = star.where(F.col("shared") >= LIKELY * (1 - NEEDED / 100) * F.least("n", "m")).withColumn("x", F.explode(F.array("a", "b")))
     best = likely.groupBy("x").agg(F.slice(F.sort_array(F.collect_list(F.struct("shared", "a", "b")), asc=False), 1, TRIED).alias("p"))
     pairs, _ = common.stored(spark, best.select(F.explode("p").alias("p")).select("p.a", "p.b").distinct(), "pairs")
@@ -534,8 +525,9 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
         parts = common.components(spark, links)
         members, _ = common.stored(spark, known.join(parts, known.sid == parts.node, "left").select("sid", F.coalesce("root", "sid").alias("comp")), "members")
         spread = runs.select("sid", "n").distinct().join(members, "sid").groupBy("comp").agg(F.min("n").alias("lo"), F.max("n").alias("hi"), F.count(F.lit(1)).alias("size"))
-        about, _ = common.stored(spark, _components_of(marked()).join(spread, "comp"), "support")
-        cross = _crossing(marked(about), largest).groupBy("a", "b").agg(F.min("wanted").alias("wanted"), shared).where("shared >= wanted").select("a", "b")
+        meetings, _ = common.stored(spark, _meetings(by_run(runs.join(parts, runs.sid == parts.node, "left").select("h", "sid", "n", F.coalesce("root", "sid").alias("comp")))), "met")
+        about = meetings.groupBy("comp").agg(F.count(F.lit(1)).alias("support")).join(spread, "comp")
+        cross = _crossing(by_run(meetings.join(about, "comp").select("h", F.col("comp").alias("sid"), F.col("size").alias("n"), "comp", "lo", "hi", "size", "support")), largest).groupBy("a", "b").agg(F.min("wanted").alias("wanted"), shared).where("shared >= wanted").select("a", "b")
         more, done = _met(spark, docs, cross, members, known, order, done)
         links = links.union(more)
     parts = common.components(spark, links)
