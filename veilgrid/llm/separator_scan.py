@@ -17,6 +17,8 @@ from ..session import map_arrow
 from . import common, store, token_files
 
 BLOCK_IDS = 1 << 20
+#: Runs that a worker remembers while it writes the files.
+REMEMBERED = 150_000
 
 
 def scan(spark: SparkSession, files: DataFrame, end_id: int, block_ids: int = BLOCK_IDS) -> DataFrame:
@@ -61,7 +63,7 @@ def scan(spark: SparkSession, files: DataFrame, end_id: int, block_ids: int = BL
 def count_tokens(spark: SparkSession, docs: DataFrame, path: str, end_id: int, folder: str, block_ids: int = BLOCK_IDS) -> DataFrame:
     """doc_id, n_tokens (without the end id) of every row of docs, by a scan of flat files of their ids. A null text is an empty document; rows with equal
     or null doc_id have a row each. The nth document that ends in a file is the nth that was written to it."""
-    files = token_files.write(spark, docs, path, end_id, folder, special_as_text=True, indexed=False, ordered=False)
+    files = token_files.write(spark, docs, path, end_id, folder, special_as_text=True, indexed=False, ordered=False, remembered=REMEMBERED)
     before = files.select("shard", F.coalesce(F.sum("n_docs").over(Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
     keys = files.select("shard", F.posexplode("keys").alias("at", "doc_id"))
     found = scan(spark, files.drop("keys"), end_id, block_ids).join(before, "shard").select("shard", (F.col("doc_no") - F.col("before")).cast("int").alias("at"), "n_tokens")

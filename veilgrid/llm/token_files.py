@@ -37,15 +37,15 @@ PIECES = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff
 class _Remembered(dict):
     """What make() gave for recent keys, in two generations."""
 
-    def __init__(self, make):
+    def __init__(self, make, bound: int):
         super().__init__()
-        self.make, self.old = make, {}
+        self.make, self.bound, self.old = make, bound, {}
 
     def __missing__(self, key):
         value = self.old.get(key)
         if value is None:
             value = self.make(key)
-        if len(self) >= REMEMBERED:
+        if len(self) >= self.bound:
             self.old = dict(self)
             self.clear()
         if len(key) <= 64:
@@ -60,7 +60,7 @@ class PieceEncoder:
     token's string is cut into the pieces of the pre-split rule here, and the library's model encodes each distinct piece; any other run goes through the
     whole library. special_as_text: special tokens' strings are ordinary text."""
 
-    def __init__(self, path: str, special_as_text: bool = False):
+    def __init__(self, path: str, special_as_text: bool = False, remembered: int = REMEMBERED):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -73,8 +73,8 @@ class PieceEncoder:
         self.width = 2 if max(self.lib.get_vocab().values()) < 1 << 16 else 4
         self.code = "H" if self.width == 2 else "I"
         self.stand_ins = {b: c for c, b in byte_alphabet().items()}
-        self.pieces = _Remembered(self._piece)
-        self.runs = _Remembered(self._run)
+        self.pieces = _Remembered(self._piece, remembered)
+        self.runs = _Remembered(self._run, remembered)
 
     def _piece(self, piece: str) -> bytes:
         plain = piece.isascii() and piece.isprintable()
@@ -99,16 +99,17 @@ class PieceEncoder:
 _ENCODERS: dict[tuple, PieceEncoder] = {}
 
 
-def encoder(path: str, special_as_text: bool) -> PieceEncoder:
-    if (path, special_as_text) not in _ENCODERS:
-        _ENCODERS[path, special_as_text] = PieceEncoder(path, special_as_text)
-    return _ENCODERS[path, special_as_text]
+def encoder(path: str, special_as_text: bool, remembered: int = REMEMBERED) -> PieceEncoder:
+    key = path, special_as_text, remembered
+    if key not in _ENCODERS:
+        _ENCODERS[key] = PieceEncoder(*key)
+    return _ENCODERS[key]
 
 
 MANIFEST = T.StructType([T.StructField("shard", T.LongType()), T.StructField("ids_file", T.StringType()), T.StructField("index_file", T.StringType()), T.StructField("n_docs", T.LongType()), T.StructField("n_ids", T.LongType()), T.StructField("width", T.IntegerType()), T.StructField("first_key", T.LongType()), T.StructField("last_key", T.LongType()), T.StructField("keys", T.ArrayType(T.LongType()))])
 
 
-def write(spark: SparkSession, docs: DataFrame, path: str, end_id: int, folder: str, special_as_text: bool = False, indexed: bool = True, ordered: bool = True, shards: int | None = None) -> DataFrame:
+def write(spark: SparkSession, docs: DataFrame, path: str, end_id: int, folder: str, special_as_text: bool = False, indexed: bool = True, ordered: bool = True, shards: int | None = None, remembered: int = REMEMBERED) -> DataFrame:
     """Write docs (doc_id, text) as shards into folder, end_id after each document; returns the manifest, one row for each shard.
 
     Order: doc_id ascending, null ones first, equal ones by text, so the files do not depend on how docs were dealt. A null text is empty: end_id alone.
@@ -116,7 +117,7 @@ def write(spark: SparkSession, docs: DataFrame, path: str, end_id: int, folder:
     the keys of each shard. ordered: without it documents stay as they are dealt, and nothing is shuffled."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        one = encoder(path, special_as_text)
+        one = encoder(path, special_as_text, remembered)
         end = end_id.to_bytes(one.width, "little")
         keys, lengths, index_file, ids_file = [], [], None, None
         parts = common.chunks(batches)
