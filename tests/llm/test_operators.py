@@ -226,6 +226,27 @@ def test_chains_and_extension():
     assert passages.without("a b c", [(0, 2), (1, 3)]) == ""
 
 
+def test_passages_behind_a_gap(spark):
+    """A gap that one extension does not bridge, between two parts of one chain, against the whole table of edit distances."""
+    rnd = random.Random(41)
+    new = lambda n: [f"w{rnd.randrange(10**9)}" for _ in range(n)]
+    a, b, c, d, e, f = new(30), new(500), new(120), new(120), new(40), new(40)
+    texts = [a + b, a + new(15) + b, c + new(40) + d, c + new(60) + d, e + f, e + new(15) + f, new(60) + c + new(30), new(20) + c + d[:90] + new(25)]
+    docs = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string")
+    got = passages.passages(spark, docs).collect()
+    assert {(r.doc_id, r.start, r.end) for r in got if r.source_id == 0} == {(1, 0, 545)}
+    assert {(r.doc_id, r.source_id, r.start, r.end, r.edits) for r in got if r.source_id == 4} == {(5, 4, 0, 95, 15)}
+    for doc, source, spans in ((3, 2, [(0, 120), (180, 300)]), (6, 2, [(60, 180)]), (7, 2, [(20, 140), (140, 230)])):
+        mine = {w for r in got if (r.doc_id, r.source_id) == (doc, source) for w in range(r.start, r.end)}
+        assert all(set(range(*s)) <= mine for s in spans), doc
+    for r in got:
+        x, y = np.array(texts[r.doc_id][r.start : r.end]), np.array(texts[r.source_id][r.source_start : r.source_end])
+        table = [[max(i, j) if not i or not j else 0 for j in range(len(y) + 1)] for i in range(len(x) + 1)]
+        for i, j in itertools.product(range(1, len(x) + 1), range(1, len(y) + 1)):
+            table[i][j] = min(table[i - 1][j - 1] + (x[i - 1] != y[j - 1]), table[i - 1][j] + 1, table[i][j - 1] + 1)
+        assert table[-1][-1] <= r.edits <= 0.25 * max(len(x), len(y))
+
+
 # ---------------------------------------------------------------- 5: WARC
 
 
