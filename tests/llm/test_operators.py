@@ -247,6 +247,31 @@ def test_passages_behind_a_gap(spark):
         assert table[-1][-1] <= r.edits <= 0.25 * max(len(x), len(y))
 
 
+def test_passages_of_lines_that_occur_singly_before(spark):
+    """Lines from ten earlier documents, and halves from two, make passages of two later ones."""
+    rnd = random.Random(43)
+    new = lambda n: [f"w{rnd.randrange(10**9)}" for _ in range(n)]
+    lines, halves = [new(15) for _ in range(10)], [new(40) for _ in range(2)]
+    texts = [new(60) + x + new(60) for x in lines + halves]
+    texts += [new(30) + sum(lines, []) + new(20), new(45) + sum(halves, []) + new(10), new(10) + sum(lines, []) + new(35), new(25) + sum(halves, []) + new(5)]
+    near = sum(lines, [])
+    for at in (37, 74, 111):
+        near[at] = "changed"
+    texts.append(new(15) + near + new(40))
+    docs = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string")
+    got = {(r.doc_id, r.source_id, r.start, r.end, r.edits) for r in passages.passages(spark, docs).collect()}
+    assert got == {(14, 12, 10, 160, 0), (15, 13, 25, 105, 0), (16, 12, 15, 165, 3)}
+
+
+def test_windows_are_equal_exactly_where_words_are():
+    hashes = common.word_hashes([b"%d" % x for x in np.random.default_rng(5).integers(0, 3, 3000)])
+    at, h = passages.windows_of(hashes, 8)
+    words = {}
+    for a, x in zip(at.tolist(), h.tolist(), strict=True):
+        assert words.setdefault(x, hashes[a : a + 8].tobytes()) == hashes[a : a + 8].tobytes()
+    assert len(words) == len(set(words.values())) < len(at)
+
+
 # ---------------------------------------------------------------- 5: WARC
 
 
