@@ -272,6 +272,22 @@ def test_windows_are_equal_exactly_where_words_are():
     assert len(words) == len(set(words.values())) < len(at)
 
 
+def test_passages_at_the_agreement_promised(spark):
+    """Every kth word changed, up to one in four: 48 texts against their originals."""
+    rnd = random.Random(47)
+    new = lambda n: [f"w{rnd.randrange(10**9)}" for _ in range(n)]
+    rows = []
+    for i in range(48):
+        step, n = (8, 6, 5, 4)[i % 4], (60, 100)[i % 2 ^ i // 4 % 2]
+        text = new(n)
+        near = [f"c{i}_{k}" if k % step == step - 1 and k < n - 1 else w for k, w in enumerate(text)]
+        rows += [(i, " ".join(new(40) + text + new(50))), (1000 + i, " ".join(new(70) + near + new(30)))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r for r in passages.passages(spark, docs).collect()}
+    assert set(got) == {1000 + i for i in range(48)}
+    assert all(r.source_id == r.doc_id - 1000 and r.start == 70 and r.source_start == 40 for r in got.values())
+
+
 # ---------------------------------------------------------------- 5: WARC
 
 
