@@ -210,3 +210,21 @@ def test_experiments_shrunk(spark, sf):
     t = {r.approx: r for r in experiments.time_and_loss(spark, sf, deltas=(1,), iters=1).collect()}
     assert t["graph"].loss > 0 and t["none"].loss > 0
     assert audit.TOLERANCE == 1e-6
+
+
+def test_metric_matrix_of_all_vectors(spark, sf, con, monkeypatch):
+    """Every vector has its row, whatever the blocks."""
+    import numpy as np
+
+    rows = con.sql("SELECT label, vec_id, embedding FROM embeddings").fetchall()
+    want = {}
+    for label in {r[0] for r in rows}:
+        mine = [r for r in rows if r[0] == label]
+        e = np.array([r[2] for r in mine], dtype=np.float32).astype(float)
+        k = np.exp(-np.sqrt(((e[:, None] - e[None]) ** 2).sum(axis=2)))
+        want |= {(label, r[1]): t for r, t in zip(mine, (k / k.sum(axis=1, keepdims=True)).max(axis=1), strict=True)}
+    assert len(want) == len(rows) > 200
+    for block in (256, 7):
+        monkeypatch.setattr(matrices, "BLOCK", block, raising=False)
+        got = {(r.root_id, r.i): r.top for r in catalogue.QUERIES["embedding_metric_matrix"](spark, sf).collect()}
+        assert set(got) == set(want) and all(got[k] == pytest.approx(want[k], abs=1e-6) for k in want)

@@ -689,14 +689,16 @@ def _(spark, sf):
     return matrices.exponential(n.join(leaves(spark, 0).drop("root_id"), "leaf"), 2.0).select("root_id", "i", "j", r6("z", "z"))
 
 
-@query("embedding_metric_matrix", "SELECT label AS root_id, i, round(max(z), 6) AS top FROM (SELECT label, i, k / sum(k) OVER (PARTITION BY label, i) AS z FROM (SELECT a.label, a.vec_id AS i, exp(-list_distance(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[]))) AS k FROM embeddings a JOIN embeddings b ON a.label = b.label WHERE a.vec_id < 200 AND b.vec_id < 200)) GROUP BY ALL")
-def _(spark, sf):
-    """A general metric space: vectors under their label; a workload of fixed size, as pairs grow with the square."""
-    v = tables.load(spark, sf, "embeddings").where("vec_id < 200").select("label", "vec_id", F.col("embedding").cast("array<double>").alias("e"))
-    a, b = v.select("label", F.col("vec_id").alias("i"), F.col("e").alias("x")), v.select("label", F.col("vec_id").alias("j"), F.col("e").alias("y"))
-    d = F.sqrt(F.aggregate(F.zip_with("x", "y", lambda p, q: (p - q) * (p - q)), F.lit(0.0), lambda s, t: s + t))
-    k = a.join(b, "label").select(F.col("label").alias("root_id"), "i", F.exp(-d).alias("k"))
-    return k.withColumn("z", F.col("k") / F.sum("k").over(Window.partitionBy("root_id", "i"))).groupBy("root_id", "i").agg(r6(F.max("z"), "top"))
+@query("embedding_metric_matrix_200", "SELECT label AS root_id, i, round(max(z), 6) AS top FROM (SELECT label, i, k / sum(k) OVER (PARTITION BY label, i) AS z FROM (SELECT a.label, a.vec_id AS i, exp(-list_distance(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[]))) AS k FROM embeddings a JOIN embeddings b ON a.label = b.label WHERE a.vec_id < 200 AND b.vec_id < 200)) GROUP BY ALL")
+def _(spark, sf):
+    """The first 200 vectors, which SQL can pair too."""
+    return matrices.metric_tops(tables.load(spark, sf, "embeddings").where("vec_id < 200"))
+
+
+@query("embedding_metric_matrix")
+def _(spark, sf):
+    """A general metric space: all vectors under their label; pairs grow with the square, so only their sums by block leave a task."""
+    return matrices.metric_tops(tables.load(spark, sf, "embeddings"))
 
 
 from . import coverage  # noqa: E402,F401  the operators that users of these methods need, one query for each
