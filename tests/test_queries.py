@@ -228,3 +228,25 @@ def test_metric_matrix_of_all_vectors(spark, sf, con, monkeypatch):
         monkeypatch.setattr(matrices, "BLOCK", block, raising=False)
         got = {(r.root_id, r.i): r.top for r in catalogue.QUERIES["embedding_metric_matrix"](spark, sf).collect()}
         assert set(got) == set(want) and all(got[k] == pytest.approx(want[k], abs=1e-6) for k in want)
+
+
+def test_every_checkin_is_released(spark, sf):
+    """Also those of users without a policy and of both widest ranges, as requests one by one would be."""
+    got = {r.event_id: r for r in catalogue.QUERIES["release_policies"](spark, sf).collect()}
+    visits = {r.event_id: r for r in tables.checkins(spark, sf).collect()}
+    assert set(got) == set(visits)
+    asked = {r.user_id: (r.privacy_l, r.precision_l) for r in tables.policies(spark, sf).collect()}
+    kinds = {asked.get(r.user_id, (2, 0)) for r in visits.values()}
+    assert {(2, 0), (3, 0), (3, 1)} <= kinds
+    for r in got.values():
+        privacy, precision = asked.get(r.user_id, (2, 0))
+        assert r.level == precision
+        if r.reported is not None:
+            assert r.reported * 7**precision // 7**privacy == visits[r.event_id].leaf // 7**privacy
+    gone = catalogue.failing(spark, sf).select("user_id", "leaf").cache()
+    u = release.uniform_number(F.col("event_id"), F.col("user_id"))
+    wide = spark.createDataFrame([(v.event_id, v.user_id, v.leaf, *asked[v.user_id]) for v in visits.values() if asked.get(v.user_id, (2, 0))[0] == 3][:40], "event_id long, user_id long, leaf long, privacy_l int, precision_l int")
+    single = release.obfuscate(wide, matrices.pack(matrices.exponential(catalogue.leaves(spark, 3), catalogue.EPS)), catalogue.prior(spark, sf).select("leaf", "p"), gone, u).collect()
+    assert len(single) == 40 and all(got[r.event_id].reported == r.reported for r in single)
+    lone = [v for v in visits.values() if v.user_id not in asked]
+    assert all(got[v.event_id].reported is not None for v in lone)

@@ -655,10 +655,17 @@ def _(spark, sf):
 
 @query("release_policies")
 def _(spark, sf):
-    """Every check-in of a user with a policy at privacy level 2, with the user's cells pruned and the precision asked for."""
-    p = tables.policies(spark, sf).where("privacy_l = 2").select("user_id", "privacy_l", "precision_l")
-    requests = tables.checkins(spark, sf).select("event_id", "user_id", "leaf").join(p, "user_id")
-    return release.obfuscate(requests, matrices.pack(exp_matrix(spark)), prior(spark, sf).select("leaf", "p"), failing(spark, sf).select("user_id", "leaf"), release.uniform_number(F.col("event_id"), F.col("user_id"))).select("event_id", "user_id", "level", "reported")
+    """Every check-in, with the range and precision of the user's policy (the one of any other segment for a user without) and the user's cells pruned."""
+    privacy, precision, _ = tables.ANY_POLICY
+    p = tables.policies(spark, sf).select("user_id", "privacy_l", "precision_l")
+    requests = tables.checkins(spark, sf).select("event_id", "user_id", "leaf").join(p, "user_id", "left").withColumns({"privacy_l": F.coalesce("privacy_l", F.lit(privacy)), "precision_l": F.coalesce("precision_l", F.lit(precision))})
+    cells, bad, u = prior(spark, sf).select("leaf", "p"), failing(spark, sf).select("user_id", "leaf"), release.uniform_number(F.col("event_id"), F.col("user_id"))
+    out = None
+    for level in (2, 3):
+        packed = matrices.pack(matrices.exponential(leaves(spark, level), EPS))
+        part = release.obfuscate_alike(requests.where(F.col("privacy_l") == level), packed, cells, bad, u).select("event_id", "user_id", "level", "reported")
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 @query("request_payload", "SELECT 2 AS privacy_l, 3 AS delta")

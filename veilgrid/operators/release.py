@@ -40,11 +40,30 @@ def reduced(matrix: DataFrame, level: int) -> DataFrame:
     return matrices.pack(matrix).withColumn("level", F.lit(level))
 
 
+def obfuscate_alike(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned: DataFrame, u: Column, on_pruned_origin: str = "nearest") -> DataFrame:
+    """As obfuscate(), where users ask from the same cell again and again: a row of chances is made once for each user and cell, and drawn from for each request."""
+    names = ["user_id", "leaf", "privacy_l", "precision_l"]
+    rows = _chances(requests.select(*names).distinct(), packed, prior, pruned, on_pruned_origin)
+    rows = rows.select(*[F.col(c).alias(f"_{c}") for c in names], "cells", "_cdf")
+    same = None
+    for c in names:
+        equal = F.col(c).eqNullSafe(F.col(f"_{c}"))
+        same = equal if same is None else same & equal
+    out = requests.join(rows, same).withColumn("_u", u)
+    return out.select(*requests.columns, pick(F.col("cells.c"), F.col("_cdf"), F.col("_u")).alias("reported"), F.col("precision_l").alias("level"))
+
+
 def obfuscate(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned: DataFrame, u: Column, on_pruned_origin: str = "nearest") -> DataFrame:
     """requests (user_id, leaf, privacy_l, precision_l, and what u needs) -> the same with reported and level.
 
     packed has the rows of all roots of the level (root_id, i, cols, z); prior (leaf, p); pruned (user_id, leaf). The origin itself may be pruned: 'nearest' takes
     the nearest cell that is left, 'keep_row' its own row without the pruned columns, 'error' stops. A request whose whole range is pruned has reported null."""
+    out = _chances(requests, packed, prior, pruned, on_pruned_origin).withColumn("_u", u)
+    return out.select(*requests.columns, pick(F.col("cells.c"), F.col("_cdf"), F.col("_u")).alias("reported"), F.col("precision_l").alias("level"))
+
+
+def _chances(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned: DataFrame, on_pruned_origin: str) -> DataFrame:
+    """requests with the cells that may be reported and the running sum of their chances."""
     if on_pruned_origin not in ("nearest", "keep_row", "error"):
         raise ValueError(on_pruned_origin)
     gone = pruned.groupBy("user_id").agg(F.collect_set("leaf").alias("gone"))
@@ -82,6 +101,4 @@ def obfuscate(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned:
     by = cells.groupBy("_key", *requests.columns, "c").agg(F.sum(F.col("_weight") * F.col("z")).alias("z"))
     packed_rows = by.groupBy("_key", *requests.columns).agg(F.sort_array(F.collect_list(F.struct("c", "z"))).alias("cells"))
     total = F.aggregate("cells.z", F.lit(0.0), lambda acc, x: acc + F.coalesce(x, F.lit(0.0)))
-    out = packed_rows.withColumn("_cdf", matrices.cumulative(F.transform("cells.z", lambda x: x / total)))
-    out = out.withColumn("_u", u)
-    return out.select(*requests.columns, pick(F.col("cells.c"), F.col("_cdf"), F.col("_u")).alias("reported"), F.col("precision_l").alias("level"))
+    return packed_rows.withColumn("_cdf", matrices.cumulative(F.transform("cells.z", lambda x: x / total)))
