@@ -5,6 +5,9 @@ shingle among their first ones, so sets meet in runs of equal leading shingles.
 threshold implies. Candidates are verified in tries: sets that begin alike share a path and with it the overlap counted so far, and a
 subtree is left when its remaining length cannot reach the threshold.
 
+A set takes part only while it can still have a partner: for sizes of each class that it meets in runs, it must meet them in as many runs as a similar
+set of that size shares leading shingles with it. These are counts of each set, not of pairs, so what meets by chance goes before any pair is made.
+
 Groups of any size stay linear: sets are first verified against a few others of their runs, then components against the largest ones that they meet, and
 only what is left against all. A pair inside a component adds nothing to it."""
 
@@ -14,9 +17,9 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
-
+from pyspark.sql import types as T
 
 from ..session import map_arrow
 from . import common
@@ -27,10 +30,14 @@ SHINGLE, NEEDED = 5, 75
 #: at once; MOST_FREQUENT are told apart at most. All three only shape the order; any order gives the same result.
 FREQUENT, LOCAL, MOST_FREQUENT = 3, 2, 1_000_000
 _FLUSH = 2_500_000
-#: Sets of a run that others meet at first, how many of those a set is verified against, and the share of leading shingles that such a pair has.
-HUBS, TRIED, LIKELY = 6, 3, 0.6
+#: Sets of a run that others meet at first, how many of those a set is verified against, the runs by which a set is met then (its least ones by hash), and
+#: the share of them that such a pair has in common. What is missed so is found later.
+HUBS, TRIED, SKETCH, LIKELY = 6, 3, 12, 0.5
 #: Candidates that one trie takes, about.
 TRIE_SETS = 512
+#: Classes of sizes: the growth from one to the next, and how many lie on either side of a size that similar sets can have (the rounding of both included).
+CLASS = np.log(1.03)
+REACH = int(-np.log(NEEDED / 100) / CLASS) + 2
 #: Sets that are named and broadcast rather than joined, at most.
 BROADCAST_ROWS = 1_000_000
 
@@ -203,33 +210,128 @@ def _leading_rows(docs: DataFrame, order) -> DataFrame:
     return map_arrow(docs.select("text").where("text is not null"), run, "h long, sid long, n int")
 
 
-def _runs(rows: DataFrame) -> DataFrame:
-    """h, sid, n: the rows of runs with several sets. rows come sorted by h and sid in each partition; a run of any length streams through, as only the row
-    before is remembered."""
+def size_class(n: np.ndarray) -> np.ndarray:
+    return np.rint(np.log(np.maximum(n, 1)) / CLASS).astype(np.int64)
+
+
+def partner_classes(h: np.ndarray, n: np.ndarray, comp: np.ndarray) -> np.ndarray:
+    """For each row of whole runs (sorted by h) bits that say of which size classes, from REACH below its own to REACH above, other components are in its run."""
+    run = np.cumsum(np.concatenate([[0], h[1:] != h[:-1]]))
+    own = size_class(n)
+    wide = int(own.max(initial=0)) + 4 * REACH
+    place = run * wide + own + REACH
+    by = np.lexsort((comp, place))
+    first = np.concatenate([[True], place[by][1:] != place[by][:-1]])
+    fresh = first | np.concatenate([[True], comp[by][1:] != comp[by][:-1]])
+    kinds = np.add.reduceat(fresh.astype(np.int64), np.flatnonzero(first)) if len(by) else np.zeros(0, dtype=np.int64)
+    places, only = place[by][first], comp[by][first]  # classes of a run; the component there, if it is a single one
+    out = np.zeros(len(h), dtype=np.int64)
+    for k in range(-REACH, REACH + 1):
+        at = np.minimum(np.searchsorted(places, place + k), len(places) - 1)
+        met = (places[at] == place + k) & ((kinds[at] > 1) | (only[at] != comp))
+        out |= met.astype(np.int64) << (k + REACH)
+    return out
+
+
+def wanted_classes(n: np.ndarray) -> np.ndarray:
+    """How many leading shingles a similar set of each size class around n (a row for each n) shares with it at least; a large number where none is similar."""
+    k = np.arange(-REACH, REACH + 1)
+    around = size_class(n)[:, None] + k[None, :]
+    # One more at either end than the class has, for the rounding of logarithms.
+    low = np.maximum(np.ceil(np.exp((around - 0.5) * CLASS)).astype(np.int64) - 1, -(-NEEDED * n // 100)[:, None])
+    high = np.minimum(np.exp((around + 0.5) * CLASS).astype(np.int64) + 1, (100 * n // NEEDED)[:, None])
+    wide = np.broadcast_to(n[:, None], low.shape)
+    # Upwards to n more is wanted of larger sets, above n of smaller ones, but for the rounding of either bound.
+    wanted = np.maximum(1, np.minimum(_needed_shared(wide, np.maximum(low, 1)), _needed_shared(wide, np.maximum(high, 1))) - (high > low))
+    return np.where(high >= low, wanted, np.iinfo(np.int32).max)
+
+
+def _open(rows: DataFrame, names: list[str]) -> DataFrame:
+    """The rows (names: h, sid, n, ..., sketch last) of sets that can still have a similar partner, from rows with bits (met) of the size classes that each meets
+    in its run. All rows of a set come together; there are as many as it has leading shingles. sketch: whether a row is one of the set's first that stay."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last = None  # the row before (h, sid, n), and whether it is the first of its run
+        def keep(batch):
+            sid, n, met = (batch.column(c).to_numpy() for c in ("sid", "n", "met"))
+            edges = np.flatnonzero(np.concatenate([[True], sid[1:] != sid[:-1]]))
+            size = np.diff(np.concatenate([edges, [len(sid)]]))
+            allowed = np.zeros(len(edges), dtype=np.int64)
+            wanted = wanted_classes(n[edges].astype(np.int64))
+            for k in range(2 * REACH + 1):
+                allowed |= (np.add.reduceat(met >> k & 1, edges) >= wanted[:, k]).astype(np.int64) << k
+            goes = (met & np.repeat(allowed, size)) != 0
+            kept = batch.select([c for c in names if c != "sketch"]).filter(pa.array(goes))
+            if "sketch" not in names:
+                return kept
+            # Rows come sorted by h in a set, so the first ones that stay are its sketch.
+            sid = sid[goes]
+            begins = np.concatenate([[True], sid[1:] != sid[:-1]])[: len(sid)]
+            place = np.arange(len(sid)) - np.maximum.accumulate(np.where(begins, np.arange(len(sid)), 0))
+            return pa.RecordBatch.from_arrays([*kept.columns, pa.array(place < SKETCH)], names)
+
+        rest = None
         for batch in batches:
-            h, sid, n = (batch.column(i).to_numpy() for i in range(3))
-            if not len(h):
+            if not batch.num_rows:
+                continue
+            both = pa.Table.from_batches([batch] if rest is None else [rest, batch]).combine_chunks().to_batches()[0]
+            sid = both.column("sid").to_numpy()
+            last = int(np.searchsorted(sid != sid[-1], False)) if sid[0] == sid[-1] else int(np.flatnonzero(sid[1:] != sid[:-1])[-1]) + 1
+            rest = both.slice(last)
+            if last:
+                yield keep(both.slice(0, last))
+        if rest is not None:
+            yield keep(rest)
+
+    kinds = {f.name: f.dataType.simpleString() for f in rows.schema} | {"sketch": "boolean"}
+    dealt = rows.repartition(common.parts(rows.sparkSession), "sid").sortWithinPartitions("sid", "h")
+    return map_arrow(dealt, run, ", ".join(f"{c} {kinds[c]}" for c in names))
+
+
+def _runs(rows: DataFrame) -> DataFrame:
+    """h, sid, n, met: the rows of runs with several sets of like size. rows come sorted by h and sid in each partition."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rest = None
+        for batch in _then_none(batches):
+            cols = [x.to_numpy() for x in batch.columns] if batch is not None else None
+            if rest is not None:
+                cols = rest if cols is None else [np.concatenate([x, y]) for x, y in zip(rest, cols, strict=True)]
+            if cols is None or not len(cols[0]):
                 continue
-            if last is not None:
-                h, sid, n = np.concatenate([[last[0]], h]), np.concatenate([[last[1]], sid]), np.concatenate([[last[2]], n])
+            h, sid, _ = cols
             fresh = np.concatenate([[True], (h[1:] != h[:-1]) | (sid[1:] != sid[:-1])])
-            h, sid, n = h[fresh], sid[fresh], n[fresh]
-            first = np.concatenate([[True], h[1:] != h[:-1]])
-            if last is not None:
-                first[0] = last[3]
-            # A first row goes out with its second; what was carried over has gone out already, or is such a first row.
-            goes = ~first
-            goes[:-1] |= first[:-1] & (h[1:] == h[:-1])
-            if last is not None and not first[0]:
-                goes[0] = False
-            last = (h[-1], sid[-1], n[-1], bool(first[-1]))
+            cols = [x[fresh] for x in cols]
+            edges = np.flatnonzero(np.concatenate([[True], cols[0][1:] != cols[0][:-1]]))
+            cut = int(edges[-1]) if batch is not None else len(cols[0])  # the last run may go on in the next batch
+            rest = [x[cut:] for x in cols]
+            h, sid, n = (x[:cut] for x in cols)
+            if cut:
+                alone = np.concatenate([[True], h[1:] != h[:-1]]) & np.concatenate([h[1:] != h[:-1], [True]])
+                h, sid, n = h[~alone], sid[~alone], n[~alone]
+                met = partner_classes(h, n, sid) if len(h) else h
+                goes = met != 0
+                if goes.any():
+                    yield pa.RecordBatch.from_arrays([pa.array(h[goes]), pa.array(sid[goes]), pa.array(n[goes].astype(np.int32)), pa.array(met[goes])], ["h", "sid", "n", "met"])
+
+    return map_arrow(rows, run, "h long, sid long, n int, met long")
+
+
+def _apart(rows: DataFrame) -> DataFrame:
+    """rows (h, sid, n, comp), sorted by h, of runs with several components, with the size classes (met) that each meets of other ones."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for cols, second in _by_run(batches):
+            if second is None:
+                sid, n, comp, h = cols
+            else:
+                sid, n, comp = (np.stack([x, y], axis=1).ravel() for x, y in zip(cols[:3], second[:3], strict=True))
+                h = np.repeat(cols[3], 2)
+            met = partner_classes(h, n, comp)
+            goes = met != 0
             if goes.any():
-                yield pa.RecordBatch.from_arrays([pa.array(h[goes]), pa.array(sid[goes]), pa.array(n[goes].astype(np.int32))], ["h", "sid", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array(h[goes]), pa.array(sid[goes]), pa.array(n[goes].astype(np.int32)), pa.array(comp[goes]), pa.array(met[goes])], ["h", "sid", "n", "comp", "met"])
 
-    return map_arrow(rows, run, "h long, sid long, n int")
+    return map_arrow(rows, run, "h long, sid long, n int, comp long, met long")
 
 
 def _by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[np.ndarray], list[np.ndarray] | None]]:
@@ -449,15 +551,15 @@ def _verified(spark: SparkSession, pairs: DataFrame, sets: DataFrame) -> DataFra
     return map_arrow(rows, run, "a long, b long")
 
 
-def _met(spark: SparkSession, docs: DataFrame, cross: DataFrame, members: DataFrame, known: DataFrame, order, done: DataFrame | None) -> tuple[DataFrame, DataFrame]:
+def _met(spark: SparkSession, docs: DataFrame, cross: DataFrame, members: DataFrame, sizes: DataFrame, known: DataFrame, order, done: DataFrame | None) -> tuple[DataFrame, DataFrame]:
     """Links (a, b) between the components of each pair (a, b) of cross, one link of each set that has any, and the pairs that were looked at with their
-    sizes, so that they need not be looked at again (done) while both are the same.
+    sizes, so that they need not be looked at again (done) while both are the same. members: the sets that can still have a partner elsewhere.
 
     The larger component's sets make tries of TRIE_SETS at most; the other's sets pass by, one after the other."""
-    sizes = members.groupBy("comp").agg(F.count(F.lit(1)).alias("size"))
     named = cross.join(sizes.toDF("a", "na"), "a").join(sizes.toDF("b", "nb"), "b")
     if done is not None:
         named = named.join(done, ["a", "b", "na", "nb"], "left_anti")
+    members = members.select("sid", "comp")
     swap = (F.col("nb") > F.col("na")) | ((F.col("nb") == F.col("na")) & (F.col("b") < F.col("a")))
     named, _ = common.stored(spark, named.select("a", "b", "na", "nb", F.when(swap, F.col("b")).otherwise(F.col("a")).alias("base"), F.when(swap, F.col("a")).otherwise(F.col("b")).alias("other"), F.ceil(F.greatest("na", "nb") / TRIE_SETS).alias("blocks")), "meetings")
     bases = named.select("base", "blocks").distinct().join(members, F.col("base") == F.col("comp")).select("base", F.pmod(F.xxhash64("sid"), F.col("blocks")).alias("block"), F.lit(0).alias("role"), "sid")
@@ -490,23 +592,20 @@ def _met(spark: SparkSession, docs: DataFrame, cross: DataFrame, members: DataFr
     return common.stored(spark, map_arrow(rows, run, "a long, b long"), "links")[0], named.select("a", "b", "na", "nb")
 
 
-def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id of every row of docs (doc_id, text).
-
-    component_id is the least doc_id reachable by links. A text without words has an empty set and is its own component. Rows that share a doc_id share a
-    component where their texts do. A null doc_id names no document: its row has a null component_id and links nothing."""
+def _grouped(spark: SparkSession, docs: DataFrame) -> DataFrame:
+    """doc_id, n_shingles, sid, root, component_id of every row of docs: its set (null without words), the least set of its component, the least document there."""
     profile, _ = common.stored(spark, _profile(docs), "profile")
     listed = profile.where("kind = 0")
     often = profile.where("kind = 1").groupBy("sid").agg(F.sum("n").alias("n")).where(F.col("n") >= FREQUENT).orderBy(F.desc("n"), "sid").limit(MOST_FREQUENT).toArrow()
     order = spark.sparkContext.broadcast(Order(often.column("sid").to_numpy().view(np.uint64), often.column("n").to_numpy()))
     known, _ = common.stored(spark, listed.where("sid is not null and doc_id is not null").groupBy("sid").agg(F.min("doc_id").alias("first_id")), "known")
 
-    rows = _leading_rows(docs.where("doc_id is not null"), order).repartition(common.parts(spark), "h").sortWithinPartitions("h", "sid")
-    runs, _ = common.stored(spark, _runs(rows), "runs")
-
     def by_run(rows: DataFrame) -> DataFrame:
         return rows.repartition(common.parts(spark), "h").sortWithinPartitions("h")
 
+    rows = _leading_rows(docs.where("doc_id is not null"), order).repartition(common.parts(spark), "h").sortWithinPartitions("h", "sid")
+    runs, _ = common.stored(spark, _open(_runs(rows), ["h", "sid", "n", "sketch"]), "runs")
+
     def verified(pairs: DataFrame) -> DataFrame:
         sets = _ordered_sets(spark, docs, pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct(), known, order)
         found, _ = common.stored(spark, _verified(spark, pairs, sets), "links")
@@ -514,8 +613,8 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
 
     shared = F.sum("shared").alias("shared")
     # First sets with sets: of each the few pairs that share most, and that share as much as similar sets mostly do.
-    star = _paired(by_run(runs.withColumn("comp", F.col("sid")))).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), shared)
-    likely = star.where(F.col("shared") >= LIKELY * (1 - NEEDED / 100) * F.least("n", "m")).withColumn("x", F.explode(F.array("a", "b")))
+    star = _paired(by_run(runs.where("sketch").select("h", "sid", "n", F.col("sid").alias("comp")))).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), shared)
+    likely = star.where(F.col("shared") >= LIKELY * F.least(F.lit(SKETCH), (1 - NEEDED / 100) * F.least("n", "m"))).withColumn("x", F.explode(F.array("a", "b")))
     best = likely.groupBy("x").agg(F.slice(F.sort_array(F.collect_list(F.struct("shared", "a", "b")), asc=False), 1, TRIED).alias("p"))
     pairs, _ = common.stored(spark, best.select(F.explode("p").alias("p")).select("p.a", "p.b").distinct(), "pairs")
     links = verified(pairs)
@@ -523,27 +622,62 @@ def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
     # Then components that share runs: each with the largest ones it meets, and what is left then with all that it meets.
     for largest in (True, False):
         parts = common.components(spark, links)
-        members, _ = common.stored(spark, known.join(parts, known.sid == parts.node, "left").select("sid", F.coalesce("root", "sid").alias("comp")), "members")
-        spread = runs.select("sid", "n").distinct().join(members, "sid").groupBy("comp").agg(F.min("n").alias("lo"), F.max("n").alias("hi"), F.count(F.lit(1)).alias("size"))
-        meetings, _ = common.stored(spark, _meetings(by_run(runs.join(parts, runs.sid == parts.node, "left").select("h", "sid", "n", F.coalesce("root", "sid").alias("comp")))), "met")
+        sizes, _ = common.stored(spark, known.join(parts, known.sid == parts.node, "left").groupBy(F.coalesce("root", "sid").alias("comp")).agg(F.count(F.lit(1)).alias("size")), "sizes")
+        apart = _apart(by_run(runs.join(parts, runs.sid == parts.node, "left").select("h", "sid", "n", F.coalesce("root", "sid").alias("comp"))))
+        runs, _ = common.stored(spark, _open(apart, ["h", "sid", "n", "comp"]), "open")
+        members, _ = common.stored(spark, runs.select("sid", "n", "comp").distinct(), "members")
+        runs, of = runs.select("h", "sid", "n"), runs
+        spread = members.groupBy("comp").agg(F.min("n").alias("lo"), F.max("n").alias("hi")).join(sizes, "comp")
+        meetings, _ = common.stored(spark, _meetings(by_run(of)), "met")
         about = meetings.groupBy("comp").agg(F.count(F.lit(1)).alias("support")).join(spread, "comp")
         cross = _crossing(by_run(meetings.join(about, "comp").select("h", F.col("comp").alias("sid"), F.col("size").alias("n"), "comp", "lo", "hi", "size", "support")), largest).groupBy("a", "b").agg(F.min("wanted").alias("wanted"), shared).where("shared >= wanted").select("a", "b")
-        more, done = _met(spark, docs, cross, members, known, order, done)
+        more, done = _met(spark, docs, cross, members, sizes, known, order, done)
         links = links.union(more)
     parts = common.components(spark, links)
     named = known.join(parts, known.sid == parts.node, "left").select("sid", "first_id", F.coalesce("root", "sid").alias("root"))
     least = named.groupBy("root").agg(F.min("first_id").alias("component_id"))
-    named, _ = common.stored(spark, named.join(least, "root").select("sid", "component_id"), "named")
-    return listed.join(named, "sid", "left").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
+    named, _ = common.stored(spark, named.join(least, "root").select("sid", "root", "component_id"), "named")
+    return listed.join(named, "sid", "left").select("doc_id", F.col("n").alias("n_shingles"), "sid", "root", F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
+
+
+def groups(spark: SparkSession, docs: DataFrame) -> DataFrame:
+    """doc_id, n_shingles, component_id of every row of docs (doc_id, text); its other columns, whatever their names, take no part.
+
+    component_id is the least doc_id reachable by links. A null or empty text, or one of white space, has an empty set and is its own component. Rows that share a
+    doc_id share a component where their texts do; repeated rows are all returned. Texts of any length are taken whole. Sets exactly at the threshold link.
+    A null doc_id names no document: its row has a null component_id and links nothing. An empty table gives an empty one."""
+    return _grouped(spark, docs).select("doc_id", "n_shingles", "component_id")
 
 
 def op9_jaccard_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """groups() over the whole of documents; edge cases as there."""
     return groups(spark, common.read(spark, sf_dir, "documents"))
 
 
+def _with_sets(rows: DataFrame) -> DataFrame:
+    """rows with the set of their text (_veilgrid_set, null without words)."""
+    names = rows.columns
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in common.chunks(batches):
+            sets = [text_set(t) for t in batch.column("text").to_pylist()]
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([set_id(x) if len(x) else None for x in sets], pa.int64())], [*names, "_veilgrid_set"])
+
+    return map_arrow(rows, run, T.StructType([*rows.schema.fields, T.StructField("_veilgrid_set", T.LongType())]))
+
+
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One row of docs for each group: the one with the least doc_id. Rows without an id stay; of rows that repeat an id one stays."""
-    found, _ = common.stored(spark, groups(spark, docs).groupBy("doc_id").agg(F.max(F.col("doc_id") == F.col("component_id")).alias("stays"), F.count(F.lit(1)).alias("k")).where("stays"), "kept")
-    kept = docs.join(found.where("k = 1").select("doc_id"), "doc_id", "left_semi")
-    again = docs.join(found.where("k > 1").select("doc_id"), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return kept.unionByName(again).unionByName(docs.where("doc_id is null")).select(*docs.columns)
+    """One row of docs for each group: the one with the least doc_id. Rows without an id and rows without words stay. Where an id is repeated, rows of
+    different groups all stay; of rows with equal id and equal set the one whose text comes first does. All columns are kept as they are."""
+    found, _ = common.stored(spark, _grouped(spark, docs).where("doc_id is not null"), "grouped")
+    once = found.groupBy("doc_id").agg(F.count(F.lit(1)).alias("k"))
+    first = found.where("sid is not null").groupBy("root").agg(F.min(F.struct("doc_id", "sid")).alias("x")).select("x.doc_id", "x.sid")
+    stays = first.unionByName(found.where("sid is null").select("doc_id", "sid")).distinct()
+    named, _ = common.stored(spark, stays.join(once, "doc_id"), "kept")
+    kept = docs.join(named.where("k = 1").select(F.col("doc_id").alias("_veilgrid_doc")), F.col("doc_id") == F.col("_veilgrid_doc"), "left_semi")
+    twice = named.where("k > 1").select(F.col("doc_id").alias("_veilgrid_doc"), F.col("sid").alias("_veilgrid_sid"))
+    again = _with_sets(docs.join(twice.select("_veilgrid_doc").distinct(), F.col("doc_id") == F.col("_veilgrid_doc"), "left_semi"))
+    again = again.join(twice, (F.col("doc_id") == F.col("_veilgrid_doc")) & F.col("_veilgrid_set").eqNullSafe(F.col("_veilgrid_sid")), "left_semi")
+    row = F.row_number().over(Window.partitionBy("doc_id", "_veilgrid_set").orderBy("text", F.xxhash64(*[c for c in docs.columns if c != "text"])))
+    again = again.withColumn("_veilgrid_row", row).where("_veilgrid_row = 1 or _veilgrid_set is null")
+    return kept.unionByName(again.select(*docs.columns)).unionByName(docs.where("doc_id is null")).select(*docs.columns)
