@@ -265,7 +265,7 @@ def test_passages_of_lines_that_occur_singly_before(spark):
 
 def test_windows_are_equal_exactly_where_words_are():
     hashes = common.word_hashes([b"%d" % x for x in np.random.default_rng(5).integers(0, 3, 3000)])
-    at, h = passages.windows_of(hashes, 8)
+    at, h = passages.windows_of(hashes, 8)[0]
     words = {}
     for a, x in zip(at.tolist(), h.tolist(), strict=True):
         assert words.setdefault(x, hashes[a : a + 8].tobytes()) == hashes[a : a + 8].tobytes()

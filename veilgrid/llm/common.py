@@ -71,6 +71,12 @@ def stored(spark: SparkSession, df: DataFrame, label: str) -> tuple[DataFrame, s
     return spark.read.schema(df.schema).parquet(path), path
 
 
+def release(spark: SparkSession) -> None:
+    """Let Spark remove the shuffle files behind what has been stored: it does so when the driver collects garbage, which may be long after."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def parts(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
