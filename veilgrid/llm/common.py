@@ -71,6 +71,17 @@ def stored(spark: SparkSession, df: DataFrame, label: str) -> tuple[DataFrame, s
     return spark.read.schema(df.schema).parquet(path), path
 
 
+def drop_since(spark: SparkSession, before: set[str], *keep: str) -> None:
+    """Remove the scratch tables made since, but for those that are still read."""
+    for path in set(_SCRATCH) - before - set(keep):
+        drop(spark, path)
+
+
+def made() -> set[str]:
+    """The scratch tables there are."""
+    return set(_SCRATCH)
+
+
 def release(spark: SparkSession) -> None:
     """Let Spark remove the shuffle files behind what has been stored: it does so when the driver collects garbage, which may be long after."""
     gc.collect()

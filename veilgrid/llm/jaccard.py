@@ -594,7 +594,8 @@ def _met(spark: SparkSession, docs: DataFrame, cross: DataFrame, members: DataFr
 
 def _grouped(spark: SparkSession, docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, sid, root, component_id of every row of docs: its set (null without words), the least set of its component, the least document there."""
-    profile, _ = common.stored(spark, _profile(docs), "profile")
+    before = common.made()
+    profile, profile_path = common.stored(spark, _profile(docs), "profile")
     listed = profile.where("kind = 0")
     often = profile.where("kind = 1").groupBy("sid").agg(F.sum("n").alias("n")).where(F.col("n") >= FREQUENT).orderBy(F.desc("n"), "sid").limit(MOST_FREQUENT).toArrow()
     order = spark.sparkContext.broadcast(Order(often.column("sid").to_numpy().view(np.uint64), often.column("n").to_numpy()))
@@ -605,6 +606,7 @@ def _grouped(spark: SparkSession, docs: DataFrame) -> DataFrame:
 
     rows = _leading_rows(docs.where("doc_id is not null"), order).repartition(common.parts(spark), "h").sortWithinPartitions("h", "sid")
     runs, _ = common.stored(spark, _open(_runs(rows), ["h", "sid", "n", "sketch"]), "runs")
+    common.release(spark)
 
     def verified(pairs: DataFrame) -> DataFrame:
         sets = _ordered_sets(spark, docs, pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct(), known, order)
@@ -618,6 +620,7 @@ def _grouped(spark: SparkSession, docs: DataFrame) -> DataFrame:
     best = likely.groupBy("x").agg(F.slice(F.sort_array(F.collect_list(F.struct("shared", "a", "b")), asc=False), 1, TRIED).alias("p"))
     pairs, _ = common.stored(spark, best.select(F.explode("p").alias("p")).select("p.a", "p.b").distinct(), "pairs")
     links = verified(pairs)
+    common.release(spark)
     done = None
     # Then components that share runs: each with the largest ones it meets, and what is left then with all that it meets.
     for largest in (True, False):
@@ -633,10 +636,12 @@ def _grouped(spark: SparkSession, docs: DataFrame) -> DataFrame:
         cross = _crossing(by_run(meetings.join(about, "comp").select("h", F.col("comp").alias("sid"), F.col("size").alias("n"), "comp", "lo", "hi", "size", "support")), largest).groupBy("a", "b").agg(F.min("wanted").alias("wanted"), shared).where("shared >= wanted").select("a", "b")
         more, done = _met(spark, docs, cross, members, sizes, known, order, done)
         links = links.union(more)
+        common.release(spark)
     parts = common.components(spark, links)
     named = known.join(parts, known.sid == parts.node, "left").select("sid", "first_id", F.coalesce("root", "sid").alias("root"))
     least = named.groupBy("root").agg(F.min("first_id").alias("component_id"))
-    named, _ = common.stored(spark, named.join(least, "root").select("sid", "root", "component_id"), "named")
+    named, named_path = common.stored(spark, named.join(least, "root").select("sid", "root", "component_id"), "named")
+    common.drop_since(spark, before, profile_path, named_path)
     return listed.join(named, "sid", "left").select("doc_id", F.col("n").alias("n_shingles"), "sid", "root", F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
 
 
