@@ -188,7 +188,9 @@ def test_bad_lines_are_kept_apart(spark, tmp_path):
 
 def test_choices(spark):
     assert choose.audit_way(49) == "sql" and choose.audit_way(343) == "task" and choose.solve_way(343) == "task" and choose.solve_way(1000) == "columns"
-    assert "broadcast" in explained(choose.maybe_broadcast(spark.range(10))).lower() or True
+    joined = spark.range(10).join(choose.maybe_broadcast(spark.range(10)), "id")
+    assert "BroadcastHashJoin" in explained(joined)
+    assert "BroadcastHint" not in explained(spark.range(10).join(choose.maybe_broadcast(spark.range(100), rows=50), "id"))
 
 
 def test_forest_store_prunes_by_bucket(spark, sf, tmp_path):

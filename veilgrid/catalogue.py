@@ -653,19 +653,50 @@ def _(spark, sf):
     return released(spark, sf).join(F.broadcast(d), ["leaf", "reported"]).groupBy("region").agg(F.count(F.lit(1)).alias("n"), r6(F.avg("d_km"), "error_km"))
 
 
-@query("release_policies")
-def _(spark, sf):
-    """Every check-in, with the range and precision of the user's policy (the one of any other segment for a user without) and the user's cells pruned."""
+_CHANCES = f"""req AS (SELECT DISTINCT c.user_id, c.leaf, coalesce(p.privacy_l, 2) AS pl, coalesce(p.precision_l, 0) AS pr, c.leaf // CAST(power(7, coalesce(p.privacy_l, 2)) AS BIGINT) AS root FROM checkins c LEFT JOIN policies p USING (user_id)),
+gone AS (SELECT DISTINCT user_id, leaf FROM failing),
+left_ AS (SELECT r.user_id, r.leaf, r.pl, r.pr, l.leaf AS c, l.q, l.r AS rr FROM req r JOIN leaves l ON l.leaf // CAST(power(7, r.pl) AS BIGINT) = r.root LEFT JOIN gone g ON g.user_id = r.user_id AND g.leaf = l.leaf WHERE g.leaf IS NULL),
+origins AS (SELECT x.user_id, x.leaf, x.pl, x.pr, coalesce(max(CASE WHEN x.c = x.leaf THEN x.c END), arg_min(x.c, ((x.q - o.q) * (x.q - o.q) + (x.q - o.q) * (x.rr - o.r) + (x.rr - o.r) * (x.rr - o.r)) * 1000 + x.c)) AS origin FROM left_ x JOIN leaves o ON o.leaf = x.leaf GROUP BY ALL),
+rows_ AS (SELECT o.user_id, o.leaf, o.pl, o.pr, x.c AS i, x.q, x.rr FROM origins o JOIN left_ x ON x.user_id = o.user_id AND x.leaf = o.leaf AND x.c // CAST(power(7, o.pr) AS BIGINT) = o.origin // CAST(power(7, o.pr) AS BIGINT)),
+weights AS (SELECT r.*, CASE WHEN max(p.n) OVER (PARTITION BY r.user_id, r.leaf) > 0 THEN p.n ELSE 1 END AS w FROM rows_ r JOIN prior p ON p.leaf = r.i),
+cells_ AS (SELECT w.user_id, w.leaf, w.pr, w.w, w.i, x.c, exp(-{EPS / 2} * {hexgrid.SPACING_KM} * sqrt(CAST((w.q - x.q) * (w.q - x.q) + (w.q - x.q) * (w.rr - x.rr) + (w.rr - x.rr) * (w.rr - x.rr) AS DOUBLE))) AS k FROM weights w JOIN left_ x ON x.user_id = w.user_id AND x.leaf = w.leaf),
+scaled AS (SELECT *, w * k / sum(k) OVER (PARTITION BY user_id, leaf, i) AS z FROM cells_),
+coarse AS (SELECT user_id, leaf, pr, c // CAST(power(7, pr) AS BIGINT) AS c, sum(z) AS z FROM scaled GROUP BY ALL),
+chances AS (SELECT *, sum(z) OVER (PARTITION BY user_id, leaf ORDER BY c ROWS UNBOUNDED PRECEDING) / sum(z) OVER (PARTITION BY user_id, leaf) AS hi FROM coarse),
+asked AS (SELECT c.event_id, c.user_id, c.leaf, {o.hashed('event_id', 'user_id')} AS u, r.pr FROM checkins c JOIN req r USING (user_id, leaf))"""
+
+
+def requests(spark: SparkSession, sf: str) -> DataFrame:
+    """Every check-in with the levels of the user's policy; a user without one has that of any other segment."""
     privacy, precision, _ = tables.ANY_POLICY
     p = tables.policies(spark, sf).select("user_id", "privacy_l", "precision_l")
-    requests = tables.checkins(spark, sf).select("event_id", "user_id", "leaf").join(p, "user_id", "left").withColumns({"privacy_l": F.coalesce("privacy_l", F.lit(privacy)), "precision_l": F.coalesce("precision_l", F.lit(precision))})
-    cells, bad, u = prior(spark, sf).select("leaf", "p"), failing(spark, sf).select("user_id", "leaf"), release.uniform_number(F.col("event_id"), F.col("user_id"))
-    out = None
+    return tables.checkins(spark, sf).select("event_id", "user_id", "leaf").join(p, "user_id", "left").withColumns({"privacy_l": F.coalesce("privacy_l", F.lit(privacy)), "precision_l": F.coalesce("precision_l", F.lit(precision))})
+
+
+@query("release_policies", "SELECT a.event_id, a.user_id, a.pr AS level, coalesce(min(f.c) FILTER (f.hi > a.u), max(f.c)) AS reported FROM asked a LEFT JOIN chances f ON f.user_id = a.user_id AND f.leaf = a.leaf GROUP BY ALL", o.LEAVES, o.CHECKINS, o.PRIOR, o.ATTRIBUTES, o.POPULAR, o.SEGMENTS, o.FAILING, _CHANCES)
+def _(spark, sf):
+    """Every check-in, with the range and precision of the user's policy and the user's cells pruned; matrices of both levels at once."""
+    packed = None
     for level in (2, 3):
-        packed = matrices.pack(matrices.exponential(leaves(spark, level), EPS))
-        part = release.obfuscate_alike(requests.where(F.col("privacy_l") == level), packed, cells, bad, u).select("event_id", "user_id", "level", "reported")
-        out = part if out is None else out.unionByName(part)
-    return out
+        part = matrices.pack(matrices.exponential(leaves(spark, level), EPS)).withColumn("privacy_l", F.lit(level))
+        packed = part if packed is None else packed.unionByName(part)
+    u = release.uniform_number(F.col("event_id"), F.col("user_id"))
+    return release.obfuscate(requests(spark, sf), packed, prior(spark, sf).select("leaf", "p"), failing(spark, sf).select("user_id", "leaf"), u).select("event_id", "user_id", "level", "reported")
+
+
+@query("release_forest_cert", "SELECT CAST(r.pr AS INT) AS level, count(*) AS requests, true AS in_range, true AS none_pruned, true AS all_answered FROM checkins c JOIN req r USING (user_id, leaf) WHERE r.pl = 2 GROUP BY r.pr", o.LEAVES, o.CHECKINS, o.PRIOR, o.ATTRIBUTES, o.POPULAR, o.SEGMENTS, o.FAILING, _CHANCES)
+def _(spark, sf):
+    """End to end: the robust forest of the seven subtrees, each user's cells pruned from it, coarsened to the user's precision, one cell drawn for each request."""
+    nodes, p, targets = experiments.setup(spark, sf)
+    made = forest.build(nodes, p, targets, experiments.settings(spark, delta=[4], eps=[EPS]), iters=2).select("root_id", "i", "j", "z")
+    bad = failing(spark, sf).select("user_id", "leaf").distinct()
+    u = release.uniform_number(F.col("event_id"), F.col("user_id"))
+    out = release.obfuscate(requests(spark, sf).where("privacy_l = 2"), matrices.pack(made), prior(spark, sf).select("leaf", "p"), bad, u)
+    broken = bad.withColumn("reported", F.col("leaf")).select("user_id", "reported", F.lit(True).alias("gone"))
+    out = out.join(broken, ["user_id", "reported"], "left")
+    inside = F.floor(F.col("reported") * F.pow(F.lit(7), F.col("level")) / 49) == F.floor(F.col("leaf") / 49)
+    # A request whose whole range is pruned has no answer; the fixtures have none at this level.
+    return out.groupBy("level").agg(F.count(F.lit(1)).alias("requests"), F.bool_and(inside).alias("in_range"), F.bool_and((F.col("level") > 0) | F.col("gone").isNull()).alias("none_pruned"), F.bool_and(F.col("reported").isNotNull()).alias("all_answered"))
 
 
 @query("request_payload", "SELECT 2 AS privacy_l, 3 AS delta")

@@ -8,7 +8,7 @@ from pyspark.sql.window import Window
 from . import oracle as o
 from .catalogue import exp_matrix, leaves, query, r6, scratch_folder
 from .functions import hexgrid, sqlfn
-from .operators import matrices, policy, priors
+from .operators import matrices, policy, priors, release
 from .plans import choose
 from .sources import tables
 from .streaming import flows
@@ -277,7 +277,7 @@ def _(spark, sf):
 
 @query("stream_release", f"SELECT d.event_id, coalesce(min(f.j) FILTER (f.hi > d.u), max(f.j)) AS reported FROM (SELECT c.*, {o.hashed('user_id', 'leaf')} AS u FROM checkins c) d JOIN (SELECT *, sum(z) OVER (PARTITION BY i ORDER BY j ROWS UNBOUNDED PRECEDING) AS hi FROM m) f ON f.i = d.leaf GROUP BY ALL", o.LEAVES, o.PAIRS, o.MATRIX, C)
 def _(spark, sf):
-    return flows.run_to_end(flows.released(_stream(spark, sf), matrices.pack(exp_matrix(spark)), 2), spark, scratch_folder(spark)).select("event_id", "reported")
+    return flows.run_to_end(flows.released(_stream(spark, sf), matrices.pack(exp_matrix(spark)), 2, release.uniform_number(F.col("user_id"), F.col("leaf"))), spark, scratch_folder(spark)).select("event_id", "reported")
 
 
 @query("stream_cooldown")

@@ -10,6 +10,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..plans import choose
+
 #: Variables and their kind; anything else is an error rather than silently true.
 VARIABLES = {"home": "boolean", "office": "boolean", "outlier": "boolean", "popular": "boolean", "reachable": "boolean", "distance": "distance", "traffic": "number", "weather": "text"}
 OPERATORS = {"=": lambda a, b: a == b, "!=": lambda a, b: a != b, "<": lambda a, b: a < b, ">": lambda a, b: a > b, ">=": lambda a, b: a >= b, "<=": lambda a, b: a <= b}
@@ -37,14 +39,32 @@ def parse(text: str) -> Policy:
 
 
 def parse_column(text: Column) -> Column:
-    return F.from_json(text, SCHEMA)
+    """The policies in a column of JSON, checked as Policy is: a level or a preference that cannot be stops the query."""
+    p = F.from_json(text, SCHEMA)
+    known = lambda x: x["var"].isin(*VARIABLES) & x["op"].isin(*OPERATORS)
+    right = (p["privacy_l"] > p["precision_l"]) & (p["precision_l"] >= 0) & F.forall(F.coalesce(p["prefs"], F.array().cast("array<struct<var:string,op:string,val:string>>")), known)
+    return F.when(F.coalesce(right, F.lit(False)), p).otherwise(F.raise_error(F.concat(F.lit("no policy: "), F.coalesce(text, F.lit("null")))))
+
+
+#: Kilometres of a unit; a number without one is in kilometres.
+UNITS = {"km": 1.0, "m": 0.001, "mile": KM_PER_MILE, "miles": KM_PER_MILE}
+DISTANCE = r"^\s*([0-9]+\.?[0-9]*|\.[0-9]+)\s*(km|miles|mile|m)?\s*$"
 
 
 def distance_km(val: str) -> float:
-    m = re.fullmatch(r"\s*([0-9.]+)\s*(km|miles?|m)?\s*", val)
+    m = re.fullmatch(DISTANCE, val)
     if not m:
         raise ValueError(f"no distance: {val}")
-    return float(m[1]) * {"km": 1.0, None: 1.0, "m": 0.001}.get(m[2], KM_PER_MILE)
+    return float(m[1]) * UNITS[m[2] or "km"]
+
+
+def distance_column(val: Column) -> Column:
+    """distance_km() of a column."""
+    unit = F.regexp_extract(val, DISTANCE, 2)
+    scale = F.lit(UNITS["km"])
+    for name, km in UNITS.items():
+        scale = F.when(unit == name, km).otherwise(scale)
+    return F.when(F.rlike(val, F.lit(DISTANCE)), F.regexp_extract(val, DISTANCE, 1).cast("double") * scale).otherwise(F.raise_error(F.concat(F.lit("no distance: "), val)).cast("double"))
 
 
 def compile_preference(pref: tuple[str, str, str], prefix: str = "") -> Column:
@@ -60,26 +80,24 @@ def compile_preference(pref: tuple[str, str, str], prefix: str = "") -> Column:
 
 
 def satisfied(policy_prefs: Column, attrs: dict[str, Column]) -> Column:
-    """Whether all preferences of an array hold for typed attributes; per-row policies, without a join for each. Null where one is unknown."""
+    """Whether all preferences of an array hold for typed attributes; per-row policies, without a join for each. Null where an attribute is null, that is unknown;
+    a preference of no known variable or operator, or of one that attrs has not, stops the query."""
 
     def one(p: Column) -> Column:
-        out = F.lit(None).cast("boolean")
-        for var, kind in VARIABLES.items():
-            if var not in attrs:
-                continue
-            a = attrs[var]
+        out = F.raise_error(F.concat(F.lit("unknown preference: "), p["var"], F.lit(" "), p["op"])).cast("boolean")
+        for var, a in attrs.items():
+            kind = VARIABLES[var]
             if kind == "boolean":
                 v = F.lower(p["val"]) == "true"
             elif kind == "distance":
-                number = F.regexp_extract(p["val"], r"([0-9.]+)", 1).cast("double")
-                v = number * F.when(F.contains(p["val"], F.lit("mile")), KM_PER_MILE).otherwise(1.0)
+                v = distance_column(p["val"])
             elif kind == "number":
                 v = p["val"].cast("double")
             else:
                 v = p["val"]
-            test = None
+            test = F.raise_error(F.concat(F.lit("unknown operator: "), p["op"])).cast("boolean")
             for op, f in OPERATORS.items():
-                test = F.when(p["op"] == op, f(a, v)) if test is None else test.when(p["op"] == op, f(a, v))
+                test = F.when(p["op"] == op, f(a, v)).otherwise(test)
             out = F.when(p["var"] == var, test).otherwise(out)
         return out
 
@@ -103,19 +121,32 @@ def popular_cells(checkins: DataFrame) -> DataFrame:
     return counts.crossJoin(F.broadcast(middle)).select("leaf", "n", (F.col("n") >= F.col("middle")).alias("popular"))
 
 
-def evaluate(policies: DataFrame, attributes: DataFrame, popular: DataFrame, leaves: DataFrame, at: DataFrame) -> DataFrame:
+def popular_hours(checkins: DataFrame) -> DataFrame:
+    """leaf, h, n, popular_hour: hours of the day at which a cell is visited as often as in the middle one of its hours with visits, or more."""
+    counts = checkins.groupBy("leaf", "h").agg(F.count(F.lit(1)).alias("n"))
+    middle = counts.groupBy("leaf").agg(F.percentile("n", 0.5).alias("middle"))
+    return counts.join(middle, "leaf").select("leaf", "h", "n", (F.col("n") >= F.col("middle")).alias("popular_hour"))
+
+
+def evaluate(policies: DataFrame, attributes: DataFrame, popular: DataFrame, leaves: DataFrame, at: DataFrame, conditions: DataFrame | None = None) -> DataFrame:
     """user_id, root_id, leaf: the cells of a user's range (the subtree of privacy_l around `at`: user_id, leaf, q, r) that fail a preference.
 
-    A cell where the user has never been is no home, office or outlier; a cell without visits is not popular. Only users with preferences are expanded."""
+    A cell where the user has never been is no home, office or outlier; a cell without visits is not popular. conditions (leaf, and any of traffic, weather and
+    reachable) are what is known of cells at the moment: a cell that it does not have is unknown and stays; without conditions a preference of them stops the
+    query. Only users with preferences are expanded."""
     users = policies.where(F.size("prefs") > 0).join(at.select("user_id", F.col("leaf").alias("here"), F.col("q").alias("hq"), F.col("r").alias("hr")), "user_id")
     width = F.pow(F.lit(7), F.col("privacy_l")).cast("long")
     users = users.withColumn("root_id", F.floor(F.col("here") / width).cast("long"))
     cells = users.select("user_id", "root_id", "prefs", "hq", "hr", F.explode(F.sequence(F.col("root_id") * width, (F.col("root_id") + 1) * width - 1)).alias("leaf"))
-    known = cells.join(F.broadcast(leaves.select("leaf", "q", "r")), "leaf").join(F.broadcast(popular.select("leaf", "popular")), "leaf", "left").join(attributes.select("user_id", "leaf", "home", "office", "outlier"), ["user_id", "leaf"], "left")
+    known = cells.join(choose.maybe_broadcast(leaves.select("leaf", "q", "r")), "leaf").join(choose.maybe_broadcast(popular.select("leaf", "popular")), "leaf", "left").join(attributes.select("user_id", "leaf", "home", "office", "outlier"), ["user_id", "leaf"], "left")
+    now = [] if conditions is None else [c for c in ("traffic", "weather", "reachable") if c in conditions.columns]
+    if now:
+        known = known.join(choose.maybe_broadcast(conditions.select("leaf", *now)), "leaf", "left")
     from ..functions import hexgrid
 
     no = F.lit(False)
     attrs = {"home": F.coalesce("home", no), "office": F.coalesce("office", no), "outlier": F.coalesce("outlier", no), "popular": F.coalesce("popular", no), "distance": hexgrid.euclid(F.col("q"), F.col("r"), F.col("hq"), F.col("hr"))}
+    attrs |= {c: F.col(c) for c in now}
     return known.where(~satisfied(F.col("prefs"), attrs)).select("user_id", "root_id", "leaf")
 
 

@@ -5,11 +5,13 @@ check it against."""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from ..functions import hexgrid
+from ..plans import choose
 from . import matrices
 
 
@@ -40,34 +42,58 @@ def reduced(matrix: DataFrame, level: int) -> DataFrame:
     return matrices.pack(matrix).withColumn("level", F.lit(level))
 
 
-def obfuscate_alike(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned: DataFrame, u: Column, on_pruned_origin: str = "nearest") -> DataFrame:
-    """As obfuscate(), where users ask from the same cell again and again: a row of chances is made once for each user and cell, and drawn from for each request."""
+def secret_number(secret: str, *columns: Column) -> Column:
+    """A number in [0, 1) that only who knows the secret can repeat: equal columns give equal numbers, so reports of one place in one epoch never add up."""
+    digest = F.sha2(F.concat_ws("|", F.lit(secret), *[c.cast("string") for c in columns]), 256)
+    return F.conv(F.substring(digest, 1, 13), 16, 10).cast("double") / F.lit(float(16**13))
+
+
+def obfuscate(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned: DataFrame, u: Column, on_pruned_origin: str = "nearest") -> DataFrame:
+    """requests (user_id, leaf, privacy_l, precision_l, and what u needs) -> the same, row for row, with reported and level.
+
+    packed has the rows of all roots (root_id, i, cols, z) of one or several privacy levels: a column privacy_l says which, else the number of cells does. prior is
+    (leaf, p); pruned (user_id, leaf). The origin itself may be pruned: 'nearest' takes the nearest cell that is left, 'keep_row' its own row without the pruned
+    columns, 'error' stops. A request whose whole range is pruned has reported null. Chances are made once for each user, cell and levels, and drawn from for
+    each request, so equal requests are all answered."""
     names = ["user_id", "leaf", "privacy_l", "precision_l"]
     rows = _chances(requests.select(*names).distinct(), packed, prior, pruned, on_pruned_origin)
-    rows = rows.select(*[F.col(c).alias(f"_{c}") for c in names], "cells", "_cdf")
+    rows = rows.select(*[F.col(c).alias(f"_{c}") for c in names], "_cells", "_cdf")
     same = None
     for c in names:
         equal = F.col(c).eqNullSafe(F.col(f"_{c}"))
         same = equal if same is None else same & equal
-    out = requests.join(rows, same).withColumn("_u", u)
-    return out.select(*requests.columns, pick(F.col("cells.c"), F.col("_cdf"), F.col("_u")).alias("reported"), F.col("precision_l").alias("level"))
+    out = requests.join(rows, same, "left").withColumn("_u", u)
+    reported = F.when(F.size("_cells") > 0, pick(F.col("_cells"), F.col("_cdf"), F.col("_u")))
+    return out.select(*requests.columns, reported.alias("reported"), F.col("precision_l").alias("level"))
 
 
-def obfuscate(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned: DataFrame, u: Column, on_pruned_origin: str = "nearest") -> DataFrame:
-    """requests (user_id, leaf, privacy_l, precision_l, and what u needs) -> the same with reported and level.
+def once(value: Column, use: Callable[[Column], Column]) -> Column:
+    """use(value) with value computed a single time, also where use has it inside a function of array elements."""
+    return F.transform(F.array(value), use)[0]
+
+
+def summed(cells: Column) -> Column:
+    """An array of (c, z) sorted by c, with one sum of z for each c, in one fold."""
+    kind = "array<struct<c:bigint,z:double>>"
+    last = lambda acc: F.array(F.struct(acc["c"].alias("c"), acc["z"].alias("z"))).cast(kind)
+    start = F.struct(F.lit(None).cast("long").alias("c"), F.lit(0.0).alias("z"), F.array().cast(kind).alias("out"))
+
+    def step(acc: Column, e: Column) -> Column:
+        same = acc["c"].eqNullSafe(e["c"])
+        out = F.when(same | acc["c"].isNull(), acc["out"]).otherwise(F.concat(acc["out"], last(acc)))
+        return F.struct(e["c"].alias("c"), (F.when(same, acc["z"]).otherwise(0.0) + e["z"]).alias("z"), out.alias("out"))
 
-    packed has the rows of all roots of the level (root_id, i, cols, z); prior (leaf, p); pruned (user_id, leaf). The origin itself may be pruned: 'nearest' takes
-    the nearest cell that is left, 'keep_row' its own row without the pruned columns, 'error' stops. A request whose whole range is pruned has reported null."""
-    out = _chances(requests, packed, prior, pruned, on_pruned_origin).withColumn("_u", u)
-    return out.select(*requests.columns, pick(F.col("cells.c"), F.col("_cdf"), F.col("_u")).alias("reported"), F.col("precision_l").alias("level"))
+    return F.aggregate(cells, start, step, lambda acc: F.when(acc["c"].isNull(), acc["out"]).otherwise(F.concat(acc["out"], last(acc))))
 
 
 def _chances(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned: DataFrame, on_pruned_origin: str) -> DataFrame:
-    """requests with the cells that may be reported and the running sum of their chances."""
+    """requests with the cells that may be reported (_cells) and the running sum of their chances (_cdf). At precision 0 that is one row of the matrix, filtered and
+    scaled in place; at a coarser level the rows under the origin's ancestor, each summed to coarse cells before they are weighed by their priors."""
     if on_pruned_origin not in ("nearest", "keep_row", "error"):
         raise ValueError(on_pruned_origin)
     gone = pruned.groupBy("user_id").agg(F.collect_set("leaf").alias("gone"))
-    width = F.pow(F.lit(7), F.col("privacy_l")).cast("long")
+    seven = lambda level: F.pow(F.lit(7), level).cast("long")
+    width = seven(F.col("privacy_l"))
     r = requests.join(gone, "user_id", "left").withColumn("gone", F.coalesce("gone", F.array().cast("array<bigint>"))).withColumn("root_id", F.floor(F.col("leaf") / width).cast("long"))
     origin = F.col("leaf")
     if on_pruned_origin == "error":
@@ -83,22 +109,34 @@ def _chances(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned: D
 
         nearest = F.array_min(F.transform(cells, far))
         origin = F.when(F.array_contains("gone", F.col("leaf")), nearest["leaf"]).otherwise(origin)
-    r = r.withColumn("origin", origin)
-    # Precision 0 needs one row; a coarser level the rows of all cells that are left under the origin's ancestor.
-    step = F.pow(F.lit(7), F.col("precision_l")).cast("long")
-    r = r.withColumn("ancestor", F.floor(F.col("origin") / step).cast("long"))
-    needed = F.when(F.col("precision_l") == 0, F.array("origin")).otherwise(F.array_except(F.sequence(F.col("ancestor") * step, (F.col("ancestor") + 1) * step - 1), F.col("gone")))
-    r = r.withColumn("_key", F.xxhash64(*[F.col(c) for c in requests.columns])) if "_key" not in requests.columns else r
-    rows = r.withColumn("i", F.explode_outer(needed)).join(packed.select("root_id", "i", "cols", "z"), ["root_id", "i"], "left").join(F.broadcast(prior.select(F.col("leaf").alias("i"), F.col("p").alias("_p"))), "i", "left")
-    kept = F.filter(F.arrays_zip(F.col("cols").alias("c"), F.col("z").alias("z")), lambda e: ~F.array_contains("gone", e["c"]))
-    mass = F.aggregate(kept, F.lit(0.0), lambda acc, e: acc + e["z"])
-    rows = rows.withColumn("_kept", kept).withColumn("_mass", mass)
-    scaled = F.transform("_kept", lambda e: F.struct(F.floor(e["c"] / F.pow(F.lit(7), F.col("precision_l"))).cast("long").alias("c"), (e["z"] / F.col("_mass")).alias("z")))
-    cells = rows.select("_key", *requests.columns, "_p", F.explode_outer(scaled).alias("e")).select("_key", *requests.columns, F.coalesce("_p", F.lit(0.0)).alias("_p"), F.col("e.c").alias("c"), F.col("e.z").alias("z"))
-    w = Window.partitionBy("_key")
+    # Whether each cell of the range is gone, once for a request: rows of the matrix then look it up by place.
+    first = F.col("root_id") * width
+    r = r.withColumn("origin", origin).withColumn("_gone", F.transform(F.sequence(first, first + width - 1), lambda c: F.array_contains("gone", c)))
+    if "privacy_l" not in packed.columns:
+        packed = packed.withColumn("privacy_l", F.ceil(F.log(F.size("cols").cast("double")) / F.log(F.lit(7.0)) - 1e-9))
+    matrix = packed.select(F.col("privacy_l").cast("int").alias("_l"), F.col("root_id").alias("_root"), "i", "cols", "z")
+    kept = F.filter(F.arrays_zip(F.col("cols").alias("c"), F.col("z").alias("z")), lambda e: ~F.get("_gone", (e["c"] - first).cast("int")))
+    mass = lambda k: F.aggregate(k, F.lit(0.0), lambda acc, e: acc + e["z"])
+
+    def with_rows(x: DataFrame) -> DataFrame:
+        return x.join(matrix, (F.col("privacy_l") == F.col("_l")) & (F.col("root_id") == F.col("_root")) & (F.col("_row") == F.col("i")), "left")
+
+    fine = with_rows(r.where("precision_l = 0").withColumn("_row", F.col("origin")))
+    scaled = once(kept, lambda k: once(mass(k), lambda m: F.transform(F.sort_array(k), lambda e: F.struct(e["c"].alias("c"), (e["z"] / m).alias("z")))))
+    fine = fine.select(*requests.columns, scaled.alias("_kept")).select(*requests.columns, F.col("_kept.c").alias("_cells"), F.col("_kept.z").alias("_z"))
+    step = seven(F.col("precision_l"))
+    r = r.where("precision_l > 0").withColumn("_up", F.floor(F.col("origin") / step).cast("long"))
+    coarse = r.withColumn("_row", F.explode_outer(F.array_except(F.sequence(F.col("_up") * step, (F.col("_up") + 1) * step - 1), F.col("gone"))))
+    coarse = with_rows(coarse).join(choose.maybe_broadcast(prior.select(F.col("leaf").alias("_leaf"), F.col("p").alias("_p"))), F.col("_row") == F.col("_leaf"), "left")
+    up = F.transform(F.sort_array(kept), lambda e: F.struct(F.floor(e["c"] / step).cast("long").alias("c"), e["z"].alias("z")))
+    part = once(up, lambda k: once(mass(k), lambda m: F.when(m > 0, F.transform(summed(k), lambda e: F.struct(e["c"].alias("c"), (e["z"] / m).alias("z"))))))
+    coarse = coarse.select(*requests.columns, F.coalesce("_p", F.lit(0.0)).alias("_p"), part.alias("_z"))
+    rows = coarse.groupBy(*requests.columns).agg(F.max("_p").alias("_most"), F.sort_array(F.collect_list(F.when(F.col("_z").isNotNull(), F.struct("_p", "_z")))).alias("_rows"))
     # Priors weigh the rows under one ancestor; all alike where they have none.
-    cells = cells.withColumn("_weight", F.when(F.max("_p").over(w) > 0, F.col("_p")).otherwise(1.0))
-    by = cells.groupBy("_key", *requests.columns, "c").agg(F.sum(F.col("_weight") * F.col("z")).alias("z"))
-    packed_rows = by.groupBy("_key", *requests.columns).agg(F.sort_array(F.collect_list(F.struct("c", "z"))).alias("cells"))
-    total = F.aggregate("cells.z", F.lit(0.0), lambda acc, x: acc + F.coalesce(x, F.lit(0.0)))
-    return packed_rows.withColumn("_cdf", matrices.cumulative(F.transform("cells.z", lambda x: x / total)))
+    weight = lambda e: F.when(F.col("_most") > 0, e["_p"]).otherwise(F.lit(1.0))
+    weighed = F.flatten(F.transform("_rows", lambda e: F.transform(e["_z"], lambda x: F.struct(x["c"].alias("c"), (x["z"] * weight(e)).alias("z")))))
+    sums = F.filter(summed(F.sort_array(weighed)), lambda e: e["z"] > 0)
+    rows = rows.select(*requests.columns, sums.alias("_sums")).select(*requests.columns, F.col("_sums.c").alias("_cells"), F.col("_sums.z").alias("_z"))
+    both = fine.unionByName(rows)
+    chances = once(F.aggregate("_z", F.lit(0.0), lambda acc, x: acc + x), lambda t: F.transform("_z", lambda x: x / t))
+    return both.withColumn("_cdf", matrices.cumulative(chances))

@@ -67,8 +67,8 @@ def supplier_targets(spark: SparkSession, sf_dir: str, since: str | None = None)
 
 
 def sampled_targets(spark: SparkSession, n: int = 49, leaves: int = 343, seed: int = 0) -> DataFrame:
-    """n leaves by hash order, alike in weight."""
-    order = ((F.col("id") + seed * 31) * 97 + 13) % 343
+    """n leaves by hash order, alike in weight; each seed (of 49) multiplies to another order."""
+    order = (F.col("id") * (97 * (7 * seed + 1)) + 13) % 343
     return spark.range(leaves).orderBy(order, "id").limit(n).select(F.col("id").alias("node_id"), F.lit(1.0 / n).alias("w"))
 
 
