@@ -7,6 +7,7 @@ import ctypes
 import gc
 import re
 import tempfile
+import time
 import uuid
 from collections.abc import Iterator
 from contextlib import contextmanager
@@ -83,9 +84,12 @@ def made() -> set[str]:
 
 
 def release(spark: SparkSession) -> None:
-    """Let Spark remove the shuffle files behind what has been stored: it does so when the driver collects garbage, which may be long after."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    """Let Spark remove the shuffle files behind what has been stored: it does so when the driver collects garbage, which may be long after. The first
+    collection frees the plans, the second what only they held."""
+    for _ in range(2):
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.3)
 
 
 def parts(spark: SparkSession) -> int:
