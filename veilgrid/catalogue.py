@@ -212,6 +212,35 @@ def _(spark, sf):
     return cost.cost_matrix(leaves(spark), prior(spark, sf), tables.sampled_targets(spark)).select("root_id", "i", "j", r6("c", "c"))
 
 
+def _globe(a: str, b: str) -> str:
+    return f"{2 * hexgrid.EARTH_KM} * asin(sqrt(power(sin(radians({b}.lat - {a}.lat) / 2), 2) + cos(radians({a}.lat)) * cos(radians({b}.lat)) * power(sin(radians({b}.lon - {a}.lon) / 2), 2)))"
+
+
+_GLOBE = f"td AS (SELECT l.root_id, l.leaf, t.target, t.w, {_globe('l', 'g')} AS d_km FROM geo l CROSS JOIN targets t JOIN geo g ON g.leaf = t.target)"
+
+
+@query("cost_matrix_haversine", "SELECT root_id, i, j, round(c, 6) AS c FROM cost", o.LEAVES, o.GEO, o.CHECKINS, o.PRIOR, o.TARGETS, _GLOBE, o.COST)
+def _(spark, sf):
+    return cost.cost_matrix(leaves(spark), prior(spark, sf), tables.sampled_targets(spark), "haversine").select("root_id", "i", "j", r6("c", "c"))
+
+
+@query("loss_haversine", "SELECT m.root_id, round(sum(m.z * c.c), 6) AS loss FROM m JOIN cost c USING (root_id, i, j) GROUP BY ALL", o.LEAVES, o.PAIRS, o.MATRIX, o.GEO, o.CHECKINS, o.PRIOR, o.TARGETS, _GLOBE, o.COST)
+def _(spark, sf):
+    """Quality loss in kilometres on the globe, as it is reported."""
+    return cost.quality_loss(exp_matrix(spark), cost.cost_matrix(leaves(spark), prior(spark, sf), tables.sampled_targets(spark), "haversine")).select("root_id", r6("loss", "loss"))
+
+
+@query("targets_demand_cost", "SELECT root_id, i, j, round(c, 6) AS c FROM cost", o.LEAVES, o.CHECKINS, o.PRIOR, "demand AS (SELECT l_suppkey, sum(l_quantity) AS quantity FROM lineitem GROUP BY ALL), targets AS (SELECT CAST((s_suppkey * 19 + 5) % 343 AS BIGINT) AS target, sum(quantity) / (SELECT sum(quantity) FROM demand) AS w FROM supplier JOIN demand ON s_suppkey = l_suppkey GROUP BY ALL)", o.TARGET_DISTANCE, o.COST)
+def _(spark, sf):
+    """The cost matrix over demand: suppliers' cells, weighed by what is ordered from them."""
+    return cost.cost_matrix(leaves(spark), prior(spark, sf), tables.supplier_targets(spark, sf)).select("root_id", "i", "j", r6("c", "c"))
+
+
+@query("popular_hours", "SELECT leaf, h, n, n >= middle AS popular_hour FROM (SELECT *, median(n) OVER (PARTITION BY leaf) AS middle FROM (SELECT leaf, h, count(*) AS n FROM checkins GROUP BY ALL))", o.CHECKINS)
+def _(spark, sf):
+    return policy.popular_hours(tables.checkins(spark, sf))
+
+
 # ---------------------------------------------------------------- the closed-form matrix and its audits
 
 _M = (o.LEAVES, o.PAIRS, o.MATRIX)
