@@ -18,7 +18,8 @@ STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] =
     ("passages", passages.stage),
     ("packing", packing.stage),
 ]
-#: Mixtures, Viterbi decoding, similarity joins and chaining are beyond SQL; tests compare each stage with brute force.
+#: Mixtures, Viterbi decoding, similarity joins and chaining are beyond SQL. Tests compare groups, chains, decoding and bucket boundaries with brute force, the
+#: early filters with all that they may not lose, and languages with held-out ones.
 ORACLE_SQL = None
 
 
