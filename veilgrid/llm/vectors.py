@@ -30,7 +30,8 @@ TIGHT = 0.9
 DEGREE, POOL, SLACK, BEAM = 24, 64, 1.2, 32
 #: Vectors of each cell that centres are fitted on at most, centres of a cell at most, rounds of fitting.
 FIT, FAN, ROUNDS = 2048, 32, 6
-#: Queries of the recall audit at most, recall below which the index is built again with more overlap, and how often.
+#: Queries of the recall audit at most, mean recall of those with links below which the index is built again with more overlap, and how often at most;
+#: after that, blocks are compared with blocks by their products.
 AUDIT, LEAST_RECALL, TRIES = 256, 0.98, 3
 
 
@@ -224,8 +225,9 @@ def _deal(spark: SparkSession, rows: DataFrame, overlap: int) -> DataFrame:
         depth += 1
 
 
-def _linked(spark: SparkSession, dealt: DataFrame, least: float, beam: int) -> DataFrame:
-    """id, links, root: for each vector and task, the weight of vectors that it links there, and a vector that it is connected to.
+def _linked(spark: SparkSession, dealt: DataFrame, least: float, beam: int | None) -> DataFrame:
+    """id, links, root: for each vector and task, the weight of vectors that it links there, and a vector that it is connected to. Without a beam, blocks
+    are compared in full instead of searched.
 
     A vector's cells go with it, and a pair counts in the first cell that both are in. A cell in one block is one task; of larger cells, every two blocks are."""
     cells = dealt.groupBy("id").agg(F.sort_array(F.collect_set("cell")).alias("cells"))
@@ -241,9 +243,12 @@ def _linked(spark: SparkSession, dealt: DataFrame, least: float, beam: int) -> D
         lists = graph(unit(_stack(pdf["vec"])))
         return pd.DataFrame({"id": ids, "near": [ids[row[row >= 0]].tolist() for row in lists]})
 
-    lists = map_groups(rows, ["cell", "block"], neighbours, "id long, near array<long>")
-    united, _ = common.stored(spark, lists.groupBy("id").agg(F.array_distinct(F.flatten(F.collect_list("near"))).alias("near")), "graph")
-    rows = rows.join(united, "id")
+    if beam is None:
+        rows = rows.withColumn("near", F.array().cast("array<long>"))
+    else:
+        lists = map_groups(rows, ["cell", "block"], neighbours, "id long, near array<long>")
+        united, _ = common.stored(spark, lists.groupBy("id").agg(F.array_distinct(F.flatten(F.collect_list("near"))).alias("near")), "graph")
+        rows = rows.join(united, "id")
     tasks = rows.select("id", "cell", "vec", "weight", "cells", "block", "near", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("other"))
     tasks = tasks.select("id", "cell", "vec", "weight", "cells", "block", "near", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"))
 
@@ -265,7 +270,8 @@ def _linked(spark: SparkSession, dealt: DataFrame, least: float, beam: int) -> D
         found = np.zeros((len(ids), len(ids)), dtype=bool)
         for c in range(0, len(ask), 256):
             part = ask[c : c + 256]
-            found[part[:, None], base[None]] = search(x[base], lists, x[part], least, beam) if len(base) else False
+            hits = x[part] @ x[base].T >= least if beam is None else search(x[base], lists, x[part], least, beam) if len(base) else False
+            found[part[:, None], base[None]] = hits
         found |= found.T
         np.fill_diagonal(found, False)
         # A pair counts in its first common cell.
@@ -289,7 +295,9 @@ def _linked(spark: SparkSession, dealt: DataFrame, least: float, beam: int) -> D
 
 
 def near_duplicates(spark: SparkSession, embeddings: DataFrame, least: float = RANGE) -> DataFrame:
-    """vec_id, n_links, component_id, kept of every row of embeddings (vec_id, embedding, label).
+    """vec_id, n_links, component_id, kept, recall of every row of embeddings (vec_id, embedding, label); recall is the audit's, the same in all rows.
+
+    Where the index misses too much after TRIES builds, all blocks of a label are compared with each other, which is exact.
 
     Rows whose label is null, or whose vector is null, empty, zero or holds null or non-finite components, link nothing, and so do rows without a vec_id
     (their component_id and kept are null). Vectors of different length do not compare. Rows that repeat a vec_id are one vector each, but the component
@@ -323,24 +331,27 @@ def near_duplicates(spark: SparkSession, embeddings: DataFrame, least: float = R
     truth = {r.id: r.links for r in map_arrow(vectors.select("key", "cell", "vec", "weight"), exact, "id long, links long").groupBy("id").agg(F.sum("links").alias("links")).collect()}
     keyed = vectors.select(F.col("key").alias("id"), "cell", "vec")
     weights = vectors.select(F.col("key").alias("id"), "weight")
-    for attempt in range(TRIES):
-        dealt = _deal(spark, keyed, OVERLAP + attempt).join(weights, "id")
-        linked, _ = common.stored(spark, _linked(spark, dealt, least, BEAM << attempt), "linked")
+    for attempt in range(TRIES + 1):
+        last = attempt == TRIES
+        dealt = (keyed if last else _deal(spark, keyed, OVERLAP + attempt)).join(weights, "id")
+        linked, _ = common.stored(spark, _linked(spark, dealt, least, None if last else BEAM << attempt), "linked")
         links, _ = common.stored(spark, linked.groupBy("id").agg(F.sum("links").alias("links")), "links")
         got = {r.id: r.links for r in links.where(F.col("id").isin(list(truth))).collect()} if truth else {}
-        wanted = sum(truth.values())
-        if sum(min(got.get(k, 0), v) for k, v in truth.items()) >= LEAST_RECALL * wanted:
+        shares = [min(got.get(k, 0), v) / v for k, v in truth.items() if v]
+        recall = sum(shares) / len(shares) if shares else 1.0
+        if recall >= LEAST_RECALL:
             break
     parts = common.components(spark, linked.select(F.col("id").alias("a"), F.col("root").alias("b")))
     named = vectors.select(F.col("key").alias("id"), "first_id", "same", "weight").join(links, "id", "left").join(parts, F.col("id") == F.col("node"), "left").select("id", "first_id", "same", (F.coalesce("links", F.lit(0)) + F.col("weight") - 1).alias("n"), F.coalesce("root", "id").alias("root"))
     named, _ = common.stored(spark, named, "named")
     least_id = named.groupBy("root").agg(F.min("first_id").alias("component"))
     named = named.join(least_id, "root").select("same", "n", "component")
-    return narrow.join(named, "same", "left").select("vec_id", F.coalesce("n", F.lit(0)).cast("long").alias("n_links"), F.when(F.col("vec_id").isNotNull(), F.coalesce("component", "vec_id")).alias("component_id")).withColumn("kept", F.col("vec_id") == F.col("component_id"))
+    return narrow.join(named, "same", "left").select("vec_id", F.coalesce("n", F.lit(0)).cast("long").alias("n_links"), F.when(F.col("vec_id").isNotNull(), F.coalesce("component", "vec_id")).alias("component_id")).withColumn("kept", F.col("vec_id") == F.col("component_id")).withColumn("recall", F.lit(recall))
 
 
 def op2_vector_graph(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_duplicates(spark, common.read(spark, sf_dir, "embeddings"))
+    """All rows of embeddings at a cosine of 0.98; what near_duplicates says of nulls, odd vectors, repeated ids and empty tables holds."""
+    return near_duplicates(spark, common.read(spark, sf_dir, "embeddings")).drop("recall")
 
 
 OP2_SQL = """
