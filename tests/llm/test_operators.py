@@ -114,7 +114,12 @@ def test_bpe_round_trip_frames(spark):
 # ---------------------------------------------------------------- 2: vectors
 
 
-def test_vectors_against_brute_force(spark):
+@pytest.mark.parametrize("index", [True, False])
+def test_vectors_against_brute_force(spark, monkeypatch, index):
+    if not index:  # an audit that no build passes, so that blocks are compared in full
+        monkeypatch.setattr(vectors, "TRIES", 1)
+        monkeypatch.setattr(vectors, "BLOCK", 100)
+        monkeypatch.setattr(vectors, "LEAST_RECALL", 1.1)
     rng = np.random.default_rng(3)
     rows = []
     for i in range(300):
@@ -141,8 +146,10 @@ def test_vectors_against_brute_force(spark):
             x, y = root(a), root(b)
             up[max(x, y)] = min(x, y)
     want = [(v, links[v], root(v), root(v) == v) if v is not None else (None, 0, None, None) for v, *_ in rows]
-    got = rows_of(vectors.near_duplicates(spark, df), "vec_id", "n_links", "component_id", "kept")
+    out = vectors.near_duplicates(spark, df)
+    got = rows_of(out, "vec_id", "n_links", "component_id", "kept")
     assert got == sorted(want, key=repr)
+    assert out.first().recall >= 0.98
     none = vectors.near_duplicates(spark, df.limit(0))
     assert none.count() == 0
 
@@ -186,6 +193,40 @@ def test_mixture_finds_two_languages():
     assert min(shares[0]) > 0.3 and names[1:] == ["en", "und"] and scores[1] == 1.0
 
 
+def test_mixture_sets_against_plain_sums():
+    rng = np.random.default_rng(11)
+    counts = np.zeros((6, language.BUCKETS))
+    for row in range(6):
+        counts[row, rng.choice(language.BUCKETS, 300, replace=False)] = rng.integers(1, 50, 300)
+    m = language.Mixture(list("abcdef"), counts)
+    profiles = []
+    for langs in [(0,), (1, 4), (0, 2, 5), (0, 1, 2, 3), (0, 1, 2, 3, 4, 5)]:
+        drawn = np.concatenate([rng.choice(language.BUCKETS, 400, p=counts[x] / counts[x].sum()) for x in langs])
+        profiles.append(np.unique(drawn, return_counts=True))
+    got = m.infer(profiles)
+    prob = ((counts + 0.5) / (counts + 0.5).sum(1, keepdims=True)).T
+    for langs, (at, n), row in zip([{0}, {1, 4}, {0, 2, 5}, {0, 1, 2, 3}, set(range(6))], profiles, got, strict=True):
+        p = prob[at]
+
+        def em(pi, steps, p=p, n=n):
+            for _ in range(steps):
+                w = p * pi
+                pi = (w / w.sum(1, keepdims=True) * n[:, None]).sum(0) / n.sum()
+            return pi
+
+        first = em(np.full(6, 1 / 6), language.STEPS)
+        tried = []
+        for k in range(1, 7):
+            pi = np.zeros(6)
+            top = np.argsort(-first, kind="stable")[:k]
+            pi[top] = np.maximum(first[top], 1e-6)
+            pi = em(pi / pi.sum(), language.REFINE if k > 1 else 0)
+            tried.append(((n * np.log(p @ pi)).sum() - k * language.PENALTY * np.log(n.sum()), pi))
+        best = max(tried, key=lambda x: x[0])[1]
+        assert {i for i in range(6) if row[i] > 0} == langs
+        assert np.allclose(row, best, atol=1e-3)
+
+
 # ---------------------------------------------------------------- 4: passages
 
 

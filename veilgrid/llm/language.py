@@ -19,7 +19,7 @@ BUCKETS = 1 << 15
 #: Expected bound of the training sample: documents of each language, drawn by hash of their id.
 TRAIN_DOCS = 2500
 #: Of the penalised likelihood: cost of one more language, times the log of the number of n-grams; most languages in a set; steps of the maximisation.
-PENALTY, MOST, STEPS, REFINE = 3.0, 3, 10, 4
+PENALTY, STEPS, REFINE = 3.0, 10, 4
 UNKNOWN = "und"
 #: Least share of the strongest language of a document that the pipeline keeps.
 LEAST_SHARE = 0.5
@@ -65,7 +65,10 @@ class Mixture:
         return np.add.reduceat(c * (np.log(np.maximum((p * pi[doc]).sum(1), 1e-30)) + shift), starts)
 
     def infer(self, profiles: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
-        """Proportions of every language (rows: documents, each with a gram at least)."""
+        """Proportions of every language (rows: documents, each with a gram at least).
+
+        Sets of the k strongest languages are tried for every k, until no document's likelihood could outweigh the penalty of one more language: a mixture is
+        at most as likely as every gram's best language."""
         starts = np.cumsum([0, *(len(a) for a, _ in profiles[:-1])])
         at, c = np.concatenate([a for a, _ in profiles]), np.concatenate([b for _, b in profiles]).astype(np.float32)
         doc = np.repeat(np.arange(len(profiles)), [len(a) for a, _ in profiles])
@@ -79,7 +82,10 @@ class Mixture:
         cost = PENALTY * np.log(np.maximum(n, 2.0))
         best = np.zeros_like(pi)
         best_value = np.full(len(profiles), -np.inf)
-        for k in range(1, min(MOST, size) + 1):
+        bound = np.add.reduceat(c * shift, starts)
+        for k in range(1, size + 1):
+            if not (bound - k * cost > best_value).any():
+                break
             now = np.where(rank < k, np.maximum(pi, 1e-6), 0).astype(np.float32)
             now /= now.sum(1, keepdims=True)
             if k > 1:
@@ -178,9 +184,12 @@ def keep(docs: DataFrame, model: Mixture, least: float = LEAST_SHARE) -> DataFra
 
 
 def op3_language_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document's language, learnt from the documents that are not held out. Null texts and texts without letters are `und` with score 0; long texts
+    are counted whole; of equally strong languages the first by name leads; rows that repeat an id have a row each; an empty table gives no rows."""
     docs = common.read(spark, sf_dir, "documents")
     return predict(docs, train(docs))
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The rows of docs whose language is found, all columns as they are (whatever their names); repeated rows stay repeated."""
     return keep(docs, train(docs))
