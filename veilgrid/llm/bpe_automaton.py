@@ -277,6 +277,7 @@ def digests(docs: DataFrame, path: str) -> DataFrame:
 
 
 def op1_bpe_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """digests() over the whole of documents; null, empty and repeated rows as there. Only doc_id and text are read, so other columns cannot clash."""
     from veilgrid import _tokenizer_assets
 
     return digests(common.read(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))

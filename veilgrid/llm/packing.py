@@ -85,8 +85,10 @@ def pack(spark: SparkSession, docs: DataFrame, length: F.Column | None = None, w
 
 
 def op6_length_buckets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """pack() over the whole of documents; null texts and equal rows as there."""
     return pack(spark, common.read(spark, sf_dir, "documents"))
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """pack() of what is left; null texts and equal rows as there."""
     return pack(spark, docs)

@@ -221,9 +221,11 @@ def keep(docs: DataFrame, field: LineField, content_share: float = CONTENT_SHARE
 
 
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """label() over the whole of documents, by a field trained on the labelled ones; null, empty and repeated rows as there."""
     docs = common.read(spark, sf_dir, "documents")
     return label(docs, train(docs, common.read(spark, sf_dir, "labels")))
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The rows of docs that keep() keeps, by a field trained on the labelled ones among them; a null or empty text goes, repeated rows share their verdict."""
     return keep(docs, train(docs, common.read(spark, sf_dir, "labels")))

@@ -225,6 +225,7 @@ def lookup(spark: SparkSession, manifest: DataFrame, keys: DataFrame) -> DataFra
 
 
 def op8_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """write() of the whole of documents, then read_back(); null texts and equal or null ids as in write()."""
     from veilgrid import _tokenizer_assets
 
     manifest = write(spark, common.read(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), 1, common.scratch(spark, "shards"))

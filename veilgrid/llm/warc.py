@@ -199,6 +199,7 @@ def read_back(spark: SparkSession, manifest: DataFrame) -> DataFrame:
 
 
 def op5_warc_dictionary(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """write() of the whole of pages, then read_back(); null payloads, urls and ids as in write()."""
     return read_back(spark, write(spark, common.read(spark, sf_dir, "pages"), common.scratch(spark, "warc")))
 
 
