@@ -30,6 +30,23 @@ def test_equal_requests_are_all_answered_in_their_own_range(spark):
         assert all(r.reported // 7**r.privacy_l == r.leaf // 7**r.privacy_l for r in out)
 
 
+def test_users_with_the_same_cells_gone_share_their_chances(spark, monkeypatch):
+    """Chances are made for each cell, levels and set of cells gone from the range, however many users ask; the answers are those of each user alone."""
+    requests = spark.createDataFrame([(u, leaf, 1, 0) for u in range(40) for leaf in (0, 1, 8)], "user_id long, leaf long, privacy_l int, precision_l int")
+    gone = spark.createDataFrame([(u, leaf) for u in range(40) for leaf in ((2, 3, 300 + u) if u % 2 else (9,))], "user_id long, leaf long")
+    prior = spark.range(343).select(F.col("id").alias("leaf"), F.lit(1 / 343).alias("p"))
+    kinds, made = [], release._chances
+    monkeypatch.setattr(release, "_chances", lambda r, *rest: kinds.append(r.count()) or made(r, *rest))
+    u = release.uniform_number(F.col("user_id"), F.col("leaf"))
+    packed = both_levels(spark)
+    got = {(r.user_id, r.leaf): r.reported for r in release.obfuscate(requests, packed, prior, gone, u).collect()}
+    assert kinds == [6] and len(got) == 120
+    for user in (0, 7):
+        for r in release.obfuscate(requests.where(F.col("user_id") == user), packed, prior, gone, u).collect():
+            assert got[r.user_id, r.leaf] == r.reported
+    assert all(got[u, leaf] not in ((2, 3) if u % 2 else (9,)) for u, leaf in got)
+
+
 def test_units_and_unknown_preferences(spark):
     assert [policy.distance_km(x) for x in ("500 m", "5km", "2", " 1 mile ")] == [0.5, 5.0, 2.0, policy.KM_PER_MILE]
     df = spark.createDataFrame([(x,) for x in (0.1, 0.5, 0.7, 400.0, 600.0)], "distance double")

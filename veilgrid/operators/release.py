@@ -25,9 +25,8 @@ def uniform_number(*columns: Column, seed: int = 0) -> Column:
 
 
 def pick(cols: Column, cdf: Column, u: Column) -> Column:
-    """The first column whose running sum exceeds u; the last one where rounding leaves u above all. u must be a column of its own: a random expression would
-    be drawn anew for every element."""
-    at = F.size(F.filter(cdf, lambda x: x <= u))
+    """The first column whose running sum exceeds u; the last one where rounding leaves u above all. u is computed a single time, not for every element."""
+    at = once(u, lambda v: F.size(F.filter(cdf, lambda x: x <= v)))
     return F.element_at(cols, F.least(at + 1, F.size(cols)))
 
 
@@ -53,16 +52,28 @@ def obfuscate(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned:
 
     packed has the rows of all roots (root_id, i, cols, z) of one or several privacy levels: a column privacy_l says which, else the number of cells does. prior is
     (leaf, p); pruned (user_id, leaf). The origin itself may be pruned: 'nearest' takes the nearest cell that is left, 'keep_row' its own row without the pruned
-    columns, 'error' stops. A request whose whole range is pruned has reported null. Chances are made once for each user, cell and levels, and drawn from for
-    each request, so equal requests are all answered."""
-    names = ["user_id", "leaf", "privacy_l", "precision_l"]
-    rows = _chances(requests.select(*names).distinct(), packed, prior, pruned, on_pruned_origin)
-    rows = rows.select(*[F.col(c).alias(f"_{c}") for c in names], "_cells", "_cdf")
+    columns, 'error' stops. A request whose whole range is pruned has reported null. Chances are made once for each cell, levels and set of cells that are gone
+    from the range, whoever asks, and drawn from for each request, so equal requests are all answered."""
+    asked = requests.withColumn("_root", F.floor(F.col("leaf") / F.pow(F.lit(7), F.col("privacy_l")).cast("long")).cast("long"))
+    # The cells that are gone from a user's range, by a digest: users with the same ones share it, and requests carry no sets.
+    users = asked.select("user_id", "privacy_l").distinct()
+    gone = pruned.join(users, "user_id").withColumn("_root", F.floor(F.col("leaf") / F.pow(F.lit(7), F.col("privacy_l")).cast("long")).cast("long"))
+    # The join below needs no nulls; left out here, both uses have one plan, which Spark then runs once.
+    gone = gone.where("user_id is not null and privacy_l is not null and _root is not null").groupBy("user_id", "privacy_l", "_root").agg(F.array_sort(F.collect_set("leaf")).alias("gone"))
+    gone = gone.withColumn("_set", F.sha2(F.concat_ws(",", F.transform("gone", lambda c: c.cast("string"))), 256))
+    sets = gone.groupBy("_set").agg(F.any_value("gone").alias("gone"))
+    asked = asked.join(gone.drop("gone"), ["user_id", "privacy_l", "_root"], "left").withColumn("_set", F.coalesce("_set", F.lit(""))).drop("_root")
+    names = ["leaf", "privacy_l", "precision_l", "_set"]
+    # Few and small rows with much work each: dealt by number, as a deal by size would leave them to one task.
+    kinds = asked.select(*names).distinct().join(sets, "_set", "left").withColumn("gone", F.coalesce("gone", F.array().cast("array<bigint>")))
+    kinds = kinds.repartition(int(requests.sparkSession.conf.get("spark.sql.shuffle.partitions")), "leaf", "_set")
+    rows = _chances(kinds, names, packed, prior, on_pruned_origin)
+    rows = rows.select(*[F.col(c).alias(f"_of_{c}") for c in names], "_cells", "_cdf")
     same = None
     for c in names:
-        equal = F.col(c).eqNullSafe(F.col(f"_{c}"))
+        equal = F.col(c).eqNullSafe(F.col(f"_of_{c}"))
         same = equal if same is None else same & equal
-    out = requests.join(rows, same, "left").withColumn("_u", u)
+    out = asked.join(rows, same, "left").withColumn("_u", u)
     reported = F.when(F.size("_cells") > 0, pick(F.col("_cells"), F.col("_cdf"), F.col("_u")))
     return out.select(*requests.columns, reported.alias("reported"), F.col("precision_l").alias("level"))
 
@@ -86,15 +97,15 @@ def summed(cells: Column) -> Column:
     return F.aggregate(cells, start, step, lambda acc: F.when(acc["c"].isNull(), acc["out"]).otherwise(F.concat(acc["out"], last(acc))))
 
 
-def _chances(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned: DataFrame, on_pruned_origin: str) -> DataFrame:
-    """requests with the cells that may be reported (_cells) and the running sum of their chances (_cdf). At precision 0 that is one row of the matrix, filtered and
-    scaled in place; at a coarser level the rows under the origin's ancestor, each summed to coarse cells before they are weighed by their priors."""
+def _chances(requests: DataFrame, names: list[str], packed: DataFrame, prior: DataFrame, on_pruned_origin: str) -> DataFrame:
+    """The columns named of requests (leaf, privacy_l, precision_l, gone) with the cells that may be reported (_cells) and the running sum of their chances (_cdf). At
+    precision 0 that is one row of the matrix, filtered and scaled in place; at a coarser level the rows under the origin's ancestor, each summed to coarse cells
+    before they are weighed by their priors."""
     if on_pruned_origin not in ("nearest", "keep_row", "error"):
         raise ValueError(on_pruned_origin)
-    gone = pruned.groupBy("user_id").agg(F.collect_set("leaf").alias("gone"))
     seven = lambda level: F.pow(F.lit(7), level).cast("long")
     width = seven(F.col("privacy_l"))
-    r = requests.join(gone, "user_id", "left").withColumn("gone", F.coalesce("gone", F.array().cast("array<bigint>"))).withColumn("root_id", F.floor(F.col("leaf") / width).cast("long"))
+    r = requests.withColumn("root_id", F.floor(F.col("leaf") / width).cast("long"))
     origin = F.col("leaf")
     if on_pruned_origin == "error":
         origin = F.when(F.array_contains("gone", F.col("leaf")), F.raise_error(F.lit("the origin is pruned")).cast("long")).otherwise(origin)
@@ -123,20 +134,20 @@ def _chances(requests: DataFrame, packed: DataFrame, prior: DataFrame, pruned: D
 
     fine = with_rows(r.where("precision_l = 0").withColumn("_row", F.col("origin")))
     scaled = once(kept, lambda k: once(mass(k), lambda m: F.transform(F.sort_array(k), lambda e: F.struct(e["c"].alias("c"), (e["z"] / m).alias("z")))))
-    fine = fine.select(*requests.columns, scaled.alias("_kept")).select(*requests.columns, F.col("_kept.c").alias("_cells"), F.col("_kept.z").alias("_z"))
+    fine = fine.select(*names, scaled.alias("_kept")).select(*names, F.col("_kept.c").alias("_cells"), F.col("_kept.z").alias("_z"))
     step = seven(F.col("precision_l"))
     r = r.where("precision_l > 0").withColumn("_up", F.floor(F.col("origin") / step).cast("long"))
     coarse = r.withColumn("_row", F.explode_outer(F.array_except(F.sequence(F.col("_up") * step, (F.col("_up") + 1) * step - 1), F.col("gone"))))
     coarse = with_rows(coarse).join(choose.maybe_broadcast(prior.select(F.col("leaf").alias("_leaf"), F.col("p").alias("_p"))), F.col("_row") == F.col("_leaf"), "left")
     up = F.transform(F.sort_array(kept), lambda e: F.struct(F.floor(e["c"] / step).cast("long").alias("c"), e["z"].alias("z")))
     part = once(up, lambda k: once(mass(k), lambda m: F.when(m > 0, F.transform(summed(k), lambda e: F.struct(e["c"].alias("c"), (e["z"] / m).alias("z"))))))
-    coarse = coarse.select(*requests.columns, F.coalesce("_p", F.lit(0.0)).alias("_p"), part.alias("_z"))
-    rows = coarse.groupBy(*requests.columns).agg(F.max("_p").alias("_most"), F.sort_array(F.collect_list(F.when(F.col("_z").isNotNull(), F.struct("_p", "_z")))).alias("_rows"))
+    coarse = coarse.select(*names, F.coalesce("_p", F.lit(0.0)).alias("_p"), part.alias("_z"))
+    rows = coarse.groupBy(*names).agg(F.max("_p").alias("_most"), F.sort_array(F.collect_list(F.when(F.col("_z").isNotNull(), F.struct("_p", "_z")))).alias("_rows"))
     # Priors weigh the rows under one ancestor; all alike where they have none.
     weight = lambda e: F.when(F.col("_most") > 0, e["_p"]).otherwise(F.lit(1.0))
     weighed = F.flatten(F.transform("_rows", lambda e: F.transform(e["_z"], lambda x: F.struct(x["c"].alias("c"), (x["z"] * weight(e)).alias("z")))))
     sums = F.filter(summed(F.sort_array(weighed)), lambda e: e["z"] > 0)
-    rows = rows.select(*requests.columns, sums.alias("_sums")).select(*requests.columns, F.col("_sums.c").alias("_cells"), F.col("_sums.z").alias("_z"))
+    rows = rows.select(*names, sums.alias("_sums")).select(*names, F.col("_sums.c").alias("_cells"), F.col("_sums.z").alias("_z"))
     both = fine.unionByName(rows)
     chances = once(F.aggregate("_z", F.lit(0.0), lambda acc, x: acc + x), lambda t: F.transform("_z", lambda x: x / t))
     return both.withColumn("_cdf", matrices.cumulative(chances))
