@@ -43,6 +43,19 @@ def test_oracle(spark, sf, con, name):
     assert got == sorted((tuple(plain(r[i]) for i in at) for r in rel.fetchall()), key=repr)
 
 
+#: Queries over the cells of the tree that have check-ins.
+READ_EVENTS = ["hex_nodes"]
+
+
+@pytest.mark.parametrize("name", READ_EVENTS)
+def test_cells_come_from_check_ins(spark, sf, tmp_path, name):
+    """Spark's tasks read the events, and other events give other rows."""
+    whole = catalogue.QUERIES[name](spark, sf)
+    assert "events.parquet" in explained(whole)
+    spark.read.parquet(f"{sf}/events.parquet").where("event_id < 20").write.parquet(f"{tmp_path}/events.parquet")
+    assert sorted(map(tuple, whole.collect())) != sorted(map(tuple, catalogue.QUERIES[name](spark, str(tmp_path)).collect()))
+
+
 def explained(df) -> str:
     return df._jdf.queryExecution().toString()
 
