@@ -44,7 +44,7 @@ def test_oracle(spark, sf, con, name):
 
 
 #: Queries over the cells of the tree that have check-ins.
-READ_EVENTS = ["hex_nodes", "hex_children", "exp_matrix"]
+READ_EVENTS = ["hex_nodes", "hex_children", "exp_matrix", "exp_row_sums"]
 
 
 @pytest.mark.parametrize("name", READ_EVENTS)
