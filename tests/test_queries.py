@@ -44,7 +44,7 @@ def test_oracle(spark, sf, con, name):
 
 
 #: Queries over the cells of the tree that have check-ins.
-READ_EVENTS = ["hex_nodes", "hex_children", "exp_matrix", "exp_row_sums", "exp_violations", "exp_violations_tight", "exp_max_eps", "edges_full", "edges_graph", "constraint_counts", "constraint_reduction"]
+READ_EVENTS = ["hex_nodes", "hex_children", "exp_matrix", "exp_row_sums", "exp_violations", "exp_violations_tight", "exp_max_eps", "edges_full", "edges_graph", "constraint_counts", "constraint_reduction", "flat_forest"]
 
 
 @pytest.mark.parametrize("name", READ_EVENTS)
