@@ -17,6 +17,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -39,17 +40,66 @@ TRIE_SETS = 512
 CLASS = np.log(1.03)
 REACH = int(-np.log(NEEDED / 100) / CLASS) + 2
 #: Sets that are named and broadcast rather than joined, at most.
-BROADCAST_ROWS = 1_000_000
+BROADCAST_ROWS = 500_000
+
+
+#: Odd factors of a shingle's words; another number for each length of a text that is shorter.
+_FACTORS = common.mix(np.arange(1, 65, dtype=np.uint64)) | np.uint64(1)
+
+
+def text_sets(texts: pa.Array, shingle: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct shingle hashes of each text of a column, ascending, one text after the other, and how many each has. A text with fewer words is one shingle."""
+    words, n = common.hashed_words(texts)
+    begins = np.cumsum(n) - n
+    whole = n >= shingle
+    sums = np.zeros(max(0, len(words) - shingle + 1), dtype=np.uint64)
+    for i in range(shingle):
+        sums += words[i : len(sums) + i] * _FACTORS[i]
+    inside = np.repeat(begins + n - shingle, n)[: len(sums)] >= np.arange(len(sums))  # the last word is of the same text
+    size = np.where(whole, n - shingle + 1, n > 0)
+    values = np.empty(int(size.sum()), dtype=np.uint64)
+    full = np.repeat(whole, size)
+    values[full] = sums[inside]
+    less = np.flatnonzero(~whole & (n > 0))
+    short = np.zeros(len(less), dtype=np.uint64)
+    for i in range(shingle - 1):
+        has = n[less] > i
+        short[has] += words[begins[less[has]] + i] * _FACTORS[i]
+    values[~full] = short + _FACTORS[n[less] + shingle]
+    values = common.mix(values)
+    ends = np.cumsum(size)
+    for a, b in zip((ends - size).tolist(), ends.tolist(), strict=True):
+        values[a:b].sort()
+    fresh = np.concatenate([[True], values[1:] != values[:-1]])[: len(values)]
+    fresh[(ends - size)[size > 0]] = True
+    upto = np.concatenate([[0], np.cumsum(fresh)])
+    return values[fresh], upto[ends] - upto[ends - size]
 
 
 def text_set(text: str | None, shingle: int = SHINGLE) -> np.ndarray:
     """Distinct shingle hashes of a text, ascending."""
-    return np.unique(common.shingle_hashes(common.word_hashes(common.words_of(text)), shingle))
+    return text_sets(pa.array([text], pa.large_string()), shingle)[0]
+
+
+def set_ids(values: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """63 bits of each of several sets, one after the other with n values each, that equal sets share (two others with 2^-63); 0 for empty ones."""
+    out = np.zeros(len(n), dtype=np.int64)
+    some = n > 0
+    if some.any():
+        at = (np.cumsum(n) - n)[some]
+        both = common.mix(np.bitwise_xor.reduceat(common.mix(values), at)) + common.mix(np.add.reduceat(common.mix(values + np.uint64(7)), at) + n[some].astype(np.uint64))
+        out[some] = (both >> np.uint64(1)).view(np.int64)
+    return out
 
 
 def set_id(values: np.ndarray) -> int:
-    """63 bits that equal sets share (two others with 2^-63)."""
-    return int(common.mix(np.array([np.bitwise_xor.reduce(common.mix(values)), common.mix(values + np.uint64(7)).sum(dtype=np.uint64) + np.uint64(len(values))], dtype=np.uint64)).sum(dtype=np.uint64) >> np.uint64(1))
+    """The id of one set."""
+    return int(set_ids(values, np.array([len(values)]))[0])
+
+
+def column_ids(sids: np.ndarray, n: np.ndarray) -> pa.Array:
+    """Ids of sets as a column: null for empty ones."""
+    return pa.array(sids, pa.int64(), mask=n == 0)
 
 
 class Order:
@@ -58,17 +108,38 @@ class Order:
     def __init__(self, frequent: np.ndarray, counts: np.ndarray):
         by = np.argsort(frequent)
         self.frequent, self.counts = frequent[by], counts[by]
+        # Which leading bits of hashes any frequent shingle has: most shingles need no search.
+        self.away = np.uint64(64 - max(8, (4 * len(frequent)).bit_length()))
+        self.some = np.zeros(1 << 64 - int(self.away), dtype=bool)
+        self.some[self.frequent >> self.away] = True
 
     def apply(self, values: np.ndarray) -> np.ndarray:
         """Ascending hashes in the global order."""
+        return self.apply_all(values, np.array([len(values)]))
+
+    def apply_all(self, values: np.ndarray, n: np.ndarray) -> np.ndarray:
+        """Several sets, one after the other with n ascending hashes each, each in the global order."""
         if not len(self.frequent) or not len(values):
             return values
-        at = np.minimum(np.searchsorted(self.frequent, values), len(self.frequent) - 1)
-        often = self.frequent[at] == values
-        if not often.any():
+        maybe = np.flatnonzero(self.some[values >> self.away])
+        at = np.minimum(np.searchsorted(self.frequent, values[maybe]), len(self.frequent) - 1)
+        found = self.frequent[at] == values[maybe]
+        late, weight = maybe[found], self.counts[at[found]]
+        if not len(late):
             return values
-        late, weight = values[often], self.counts[at[often]]
-        return np.concatenate([values[~often], late[np.argsort(weight, kind="stable")]])
+        often = np.zeros(len(values), dtype=bool)
+        often[late] = True
+        ends = np.cumsum(n)
+        upto = np.concatenate([[0], np.cumsum(often)])
+        before, own = upto[ends - n], upto[ends] - upto[ends - n]  # frequent ones before each set, and in it
+        out = np.empty_like(values)
+        # An infrequent one moves forward past the frequent ones of its set before it.
+        early = np.flatnonzero(~often)
+        out[early - upto[early] + np.repeat(before, n - own)] = values[early]
+        rows = np.repeat(np.arange(len(n)), own)
+        by = np.lexsort((weight, rows))
+        out[np.repeat(ends - own, own) + np.arange(len(late)) - np.repeat(before, own)] = values[late[by]]
+        return out
 
 
 def leading(n: int, needed: int = NEEDED) -> int:
@@ -155,57 +226,56 @@ def _profile(docs: DataFrame) -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array([kind] * len(n), pa.int32()), ids, pa.array(n, pa.int64()), sid], ["kind", "doc_id", "n", "sid"])
 
         def frequent(held):
-            values, counts = np.unique(np.concatenate(held), return_counts=True)
+            values = np.concatenate(held)
+            values.sort()
+            at = np.flatnonzero(np.concatenate([[True], values[1:] != values[:-1]]))
+            counts = np.diff(np.concatenate([at, [len(values)]]))
             often = counts >= LOCAL
-            return out(1, pa.nulls(int(often.sum()), pa.int64()), counts[often], pa.array(values[often].view(np.int64), pa.int64()))
+            return out(1, pa.nulls(int(often.sum()), pa.int64()), counts[often], pa.array(values[at[often]].view(np.int64)))
 
         held, size, seen = [], 0, set()
         for batch in common.chunks(batches):
-            n, sids = [], []
-            for text in batch.column(1).to_pylist():
-                values = text_set(text)
-                n.append(len(values))
-                sids.append(set_id(values) if len(values) else None)
-                if len(values) and sids[-1] not in seen:
-                    seen.add(sids[-1])
-                    held.append(values)
-                    size += len(values)
-                    if size >= _FLUSH:
-                        yield frequent(held)
-                        held, size = [], 0
-                        seen.clear()
-            yield out(0, batch.column(0), n, pa.array(sids, pa.int64()))
-        if held:
+            values, n = text_sets(batch.column(1))
+            sids = set_ids(values, n)
+            fresh = _fresh(sids, n, seen)
+            held.append(values[np.repeat(fresh, n)])
+            size += len(held[-1])
+            if size >= _FLUSH:
+                yield frequent(held)
+                held, size = [], 0
+                seen.clear()
+            yield out(0, batch.column(0), n, column_ids(sids, n))
+        if size:
             yield frequent(held)
-            held.clear()
-            common.trim()
 
     return map_arrow(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "kind int, doc_id long, n long, sid long")
 
 
+def _fresh(sids: np.ndarray, n: np.ndarray, seen: set) -> np.ndarray:
+    """Which sets that are not empty come for the first time; their ids join seen."""
+    out = np.zeros(len(n), dtype=bool)
+    for i, (sid, some) in enumerate(zip(sids.tolist(), (n > 0).tolist(), strict=True)):
+        if some and sid not in seen:
+            seen.add(sid)
+            out[i] = True
+    return out
+
+
 def _leading_rows(docs: DataFrame, order) -> DataFrame:
     """h, sid, n: each set's leading shingles. Copies inside a task give their rows once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ranks, seen = order.value, set()
         for batch in common.chunks(batches):
-            h, sids, sizes, n = [], [], [], []
-            for text in batch.column(0).to_pylist():
-                values = ranks.apply(text_set(text))
-                if not len(values):
-                    continue
-                sid = set_id(values)
-                if sid in seen:
-                    continue
-                if len(seen) >= 200_000:
-                    seen.clear()
-                seen.add(sid)
-                h.append(values[: leading(len(values))])
-                sids.append(sid)
-                sizes.append(len(h[-1]))
-                n.append(len(values))
-            if h:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(h).view(np.int64)), pa.array(np.repeat(np.array(sids, dtype=np.int64), sizes)), pa.array(np.repeat(np.array(n, dtype=np.int32), sizes))], ["h", "sid", "n"])
+            values, n = text_sets(batch.column(0))
+            sids = set_ids(values, n)
+            if len(seen) >= 200_000:
+                seen.clear()
+            first = np.where(_fresh(sids, n, seen), leading(n), 0)
+            if first.any():
+                place = np.arange(len(values)) - np.repeat(np.cumsum(n) - n, n)
+                h = ranks.apply_all(values, n)[place < np.repeat(first, n)]
+                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(np.repeat(sids, first)), pa.array(np.repeat(n.astype(np.int32), first))], ["h", "sid", "n"])
 
     return map_arrow(docs.select("text").where("text is not null"), run, "h long, sid long, n int")
 
@@ -288,7 +358,8 @@ def _open(rows: DataFrame, names: list[str]) -> DataFrame:
 
 
 def _runs(rows: DataFrame) -> DataFrame:
-    """h, sid, n, met: the rows of runs with several sets of like size. rows come sorted by h and sid in each partition."""
+    """h, sid, n, met: the rows of runs with several sets of like size, each set once. rows come sorted by h in each partition: by one key Spark sorts in radix,
+    and only what is not alone is sorted on by sid here."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rest = None
@@ -298,16 +369,18 @@ def _runs(rows: DataFrame) -> DataFrame:
                 cols = rest if cols is None else [np.concatenate([x, y]) for x, y in zip(rest, cols, strict=True)]
             if cols is None or not len(cols[0]):
                 continue
-            h, sid, _ = cols
-            fresh = np.concatenate([[True], (h[1:] != h[:-1]) | (sid[1:] != sid[:-1])])
-            cols = [x[fresh] for x in cols]
             edges = np.flatnonzero(np.concatenate([[True], cols[0][1:] != cols[0][:-1]]))
             cut = int(edges[-1]) if batch is not None else len(cols[0])  # the last run may go on in the next batch
             rest = [x[cut:] for x in cols]
             h, sid, n = (x[:cut] for x in cols)
             if cut:
-                alone = np.concatenate([[True], h[1:] != h[:-1]]) & np.concatenate([h[1:] != h[:-1], [True]])
-                h, sid, n = h[~alone], sid[~alone], n[~alone]
+                same = h[1:] == h[:-1]
+                several = np.concatenate([[False], same]) | np.concatenate([same, [False]])
+                h, sid, n = h[several], sid[several], n[several]
+                by = np.lexsort((sid, h))
+                h, sid, n = h[by], sid[by], n[by]
+                fresh = np.concatenate([[True], (h[1:] != h[:-1]) | (sid[1:] != sid[:-1])])[: len(h)]
+                h, sid, n = h[fresh], sid[fresh], n[fresh]
                 met = partner_classes(h, n, sid) if len(h) else h
                 goes = met != 0
                 if goes.any():
@@ -320,12 +393,10 @@ def _apart(rows: DataFrame) -> DataFrame:
     """rows (h, sid, n, comp), sorted by h, of runs with several components, with the size classes (met) that each meets of other ones."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for cols, second in _by_run(batches):
-            if second is None:
-                sid, n, comp, h = cols
-            else:
-                sid, n, comp = (np.stack([x, y], axis=1).ravel() for x, y in zip(cols[:3], second[:3], strict=True))
-                h = np.repeat(cols[3], 2)
+        for (h, sid, n, comp), _, mixed in _whole_runs(batches):
+            if not mixed.any():
+                continue
+            h, sid, n, comp = (x[mixed] for x in (h, sid, n, comp))
             met = partner_classes(h, n, comp)
             goes = met != 0
             if goes.any():
@@ -334,9 +405,9 @@ def _apart(rows: DataFrame) -> DataFrame:
     return map_arrow(rows, run, "h long, sid long, n int, comp long, met long")
 
 
-def _by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[np.ndarray], list[np.ndarray] | None]]:
-    """The columns of each run with several components, h last, from rows (h, sid, n, comp, ...) sorted by h. Runs of two, which are most, come together:
-    the first rows' columns, then the second ones'."""
+def _whole_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[np.ndarray], np.ndarray, np.ndarray]]:
+    """The columns of some whole runs from rows (h, sid, n, comp, ...) sorted by h, where runs begin (and the last ends), and which rows are of runs with
+    several components."""
     rest = None
     for batch in _then_none(batches):
         cols = [x.to_numpy() for x in batch.columns] if batch is not None else None
@@ -351,8 +422,17 @@ def _by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[np.ndarray
             edges = edges[:-1]
         if len(edges) < 2:
             continue
-        # Runs inside one component are passed by.
-        mixed = np.add.reduceat(np.concatenate([[0], comp[1:] != comp[:-1]]) * np.concatenate([[0], h[1:] == h[:-1]]), edges[:-1]) > 0
+        cols = [x[: edges[-1]] for x in cols]
+        h, _, _, comp = cols[:4]
+        changes = np.concatenate([[0], (comp[1:] != comp[:-1]) & (h[1:] == h[:-1])])
+        yield cols, edges, np.repeat(np.add.reduceat(changes, edges[:-1]) > 0, np.diff(edges))
+
+
+def _by_run(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[np.ndarray], list[np.ndarray] | None]]:
+    """The columns of each run with several components, h last, from rows (h, sid, n, comp, ...) sorted by h. Runs of two, which are most, come together:
+    the first rows' columns, then the second ones'."""
+    for cols, edges, mixed in _whole_runs(batches):
+        h, mixed = cols[0], mixed[edges[:-1]]  # runs inside one component are passed by
         two = mixed & (np.diff(edges) == 2)
         if two.any():
             at = edges[:-1][two]
@@ -488,35 +568,44 @@ def _then_none(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch | N
     yield None
 
 
-def _ordered_sets(spark: SparkSession, docs: DataFrame, sids: DataFrame, known: DataFrame, order) -> DataFrame:
-    """sid, items (binary): the ordered set of each named sid, made again from the text of one document that has it."""
-    wanted = known.join(sids, "sid").select(F.col("first_id").alias("doc_id"), "sid")
-    wanted, path = common.stored(spark, wanted, "wanted")
-    if wanted.count() <= BROADCAST_ROWS:
-        wanted = F.broadcast(wanted)
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted, "doc_id").select("sid", "text")
+def _small(spark: SparkSession, df: DataFrame, label: str) -> DataFrame:
+    """df, stored and counted, as the side of a join that is broadcast where its rows are few, so that the other side need not be shuffled."""
+    df, _ = common.stored(spark, df, label)
+    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+
+
+def _sent_sets(spark: SparkSession, docs: DataFrame, to: DataFrame, known: DataFrame, order) -> DataFrame:
+    """to (sid, ...), stored, with the ordered set of each row's sid (items, binary), made again from the text of one document that has it. Sets are neither stored
+    nor joined: they go straight from the text to where they are wanted."""
+    names = to.columns
+    wanted = _small(spark, to.join(known, "sid").select(F.col("first_id").alias("_doc_id"), *names), "wanted")
+    texts = docs.select(F.col("doc_id").cast("long").alias("_doc_id"), "text").join(wanted, "_doc_id").select("text", *names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ranks = order.value
         for batch in common.chunks(batches):
-            sids, items = [], []
-            for sid, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                values = ranks.apply(text_set(text))
-                if len(values) and set_id(values) == sid:  # rows may share an id and not the text
-                    sids.append(sid)
-                    items.append(values.tobytes())
-            yield pa.RecordBatch.from_arrays([pa.array(sids, pa.int64()), pa.array(items, pa.binary())], ["sid", "items"])
+            text, sid = batch.column(0), batch.column("sid").to_numpy()
+            # All rows of a document come together; its set is made once.
+            other = np.concatenate([[True], ~pc.fill_null(pc.equal(text[1:], text[:-1]), False).to_numpy(zero_copy_only=False)])
+            values, n = text_sets(text.filter(pa.array(other)))
+            which = np.cumsum(other) - 1
+            right = (n[which] > 0) & (set_ids(values, n)[which] == sid)  # rows may share an id and not the text
+            at = np.concatenate([[0], np.cumsum(n)]) * 8
+            sets = pa.Array.from_buffers(pa.large_binary(), len(n), [None, pa.py_buffer(at.astype(np.int64)), pa.py_buffer(ranks.apply_all(values, n))])
+            rows = batch.select(names).filter(pa.array(right))
+            yield pa.RecordBatch.from_arrays([*rows.columns, sets.take(pa.array(which[right])).cast(pa.binary())], [*names, "items"])
 
-    return common.stored(spark, map_arrow(texts, run, "sid long, items binary"), "sets")[0]
+    return map_arrow(texts, run, T.StructType([*to.schema.fields, T.StructField("items", T.BinaryType())]))
 
 
-def _verified(spark: SparkSession, pairs: DataFrame, sets: DataFrame) -> DataFrame:
+def _verified(spark: SparkSession, docs: DataFrame, pairs: DataFrame, known: DataFrame, order) -> DataFrame:
     """a, b: the candidate pairs that reach the threshold. Candidates of one probe meet in a trie; a probe with many of them has several tasks."""
     many = pairs.groupBy("a").agg(F.count(F.lit(1)).alias("k"))
     dealt = pairs.join(many, "a").select("a", F.pmod(F.xxhash64("b"), F.ceil(F.col("k") / TRIE_SETS)).alias("salt"), "b")
-    found = dealt.join(sets, dealt.b == sets.sid).select("a", "salt", F.lit(1).alias("role"), "b", "items")
-    probes = dealt.select("a", "salt").distinct().join(sets, F.col("a") == F.col("sid")).select("a", "salt", F.lit(0).alias("role"), F.col("a").alias("b"), "items")
-    rows = probes.unionByName(found).repartition(common.parts(spark), "a", "salt").sortWithinPartitions("a", "salt", "role", "b")
+    found = dealt.select(F.col("b").alias("sid"), "a", "salt", F.lit(1).alias("role"))
+    probes = dealt.select("a", "salt").distinct().select(F.col("a").alias("sid"), "a", "salt", F.lit(0).alias("role"))
+    rows = _sent_sets(spark, docs, probes.unionByName(found), known, order).select("a", "salt", "role", F.col("sid").alias("b"), "items")
+    rows = rows.repartition(common.parts(spark), "a", "salt").sortWithinPartitions("a", "salt", "role", "b")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, probe, names, sets_, size = None, None, [], [], 0
@@ -564,9 +653,8 @@ def _met(spark: SparkSession, docs: DataFrame, cross: DataFrame, members: DataFr
     named, _ = common.stored(spark, named.select("a", "b", "na", "nb", F.when(swap, F.col("b")).otherwise(F.col("a")).alias("base"), F.when(swap, F.col("a")).otherwise(F.col("b")).alias("other"), F.ceil(F.greatest("na", "nb") / TRIE_SETS).alias("blocks")), "meetings")
     bases = named.select("base", "blocks").distinct().join(members, F.col("base") == F.col("comp")).select("base", F.pmod(F.xxhash64("sid"), F.col("blocks")).alias("block"), F.lit(0).alias("role"), "sid")
     probes = named.join(members, F.col("other") == F.col("comp")).select("base", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("block"), F.lit(1).alias("role"), "sid")
-    rows, _ = common.stored(spark, bases.unionByName(probes), "meeting-rows")
-    sets = _ordered_sets(spark, docs, rows.select("sid").distinct(), known, order)
-    rows = rows.join(sets, "sid").select("base", "block", "role", "sid", "items").repartition(common.parts(spark), "base", "block").sortWithinPartitions("base", "block", "role", "sid")
+    rows = bases.unionByName(probes)
+    rows = _sent_sets(spark, docs, rows, known, order).select("base", "block", "role", "sid", "items").repartition(common.parts(spark), "base", "block").sortWithinPartitions("base", "block", "role", "sid")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, names, sets_, trie = None, [], [], None
@@ -604,22 +692,16 @@ def _grouped(spark: SparkSession, docs: DataFrame) -> DataFrame:
     def by_run(rows: DataFrame) -> DataFrame:
         return rows.repartition(common.parts(spark), "h").sortWithinPartitions("h")
 
-    rows = _leading_rows(docs.where("doc_id is not null"), order).repartition(common.parts(spark), "h").sortWithinPartitions("h", "sid")
-    runs, _ = common.stored(spark, _open(_runs(rows), ["h", "sid", "n", "sketch"]), "runs")
+    runs, _ = common.stored(spark, _open(_runs(by_run(_leading_rows(docs.where("doc_id is not null"), order))), ["h", "sid", "n", "sketch"]), "runs")
     common.release(spark)
 
-    def verified(pairs: DataFrame) -> DataFrame:
-        sets = _ordered_sets(spark, docs, pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct(), known, order)
-        found, _ = common.stored(spark, _verified(spark, pairs, sets), "links")
-        return found
-
     shared = F.sum("shared").alias("shared")
     # First sets with sets: of each the few pairs that share most, and that share as much as similar sets mostly do.
     star = _paired(by_run(runs.where("sketch").select("h", "sid", "n", F.col("sid").alias("comp")))).groupBy("a", "b").agg(F.min("n").alias("n"), F.min("m").alias("m"), shared)
     likely = star.where(F.col("shared") >= LIKELY * F.least(F.lit(SKETCH), (1 - NEEDED / 100) * F.least("n", "m"))).withColumn("x", F.explode(F.array("a", "b")))
     best = likely.groupBy("x").agg(F.slice(F.sort_array(F.collect_list(F.struct("shared", "a", "b")), asc=False), 1, TRIED).alias("p"))
     pairs, _ = common.stored(spark, best.select(F.explode("p").alias("p")).select("p.a", "p.b").distinct(), "pairs")
-    links = verified(pairs)
+    links, _ = common.stored(spark, _verified(spark, docs, pairs, known, order), "links")
     common.release(spark)
     done = None
     # Then components that share runs: each with the largest ones it meets, and what is left then with all that it meets.
@@ -632,7 +714,7 @@ def _grouped(spark: SparkSession, docs: DataFrame) -> DataFrame:
         runs, of = runs.select("h", "sid", "n"), runs
         spread = members.groupBy("comp").agg(F.min("n").alias("lo"), F.max("n").alias("hi")).join(sizes, "comp")
         meetings, _ = common.stored(spark, _meetings(by_run(of)), "met")
-        about = meetings.groupBy("comp").agg(F.count(F.lit(1)).alias("support")).join(spread, "comp")
+        about = _small(spark, meetings.groupBy("comp").agg(F.count(F.lit(1)).alias("support")).join(spread, "comp"), "about")
         cross = _crossing(by_run(meetings.join(about, "comp").select("h", F.col("comp").alias("sid"), F.col("size").alias("n"), "comp", "lo", "hi", "size", "support")), largest).groupBy("a", "b").agg(F.min("wanted").alias("wanted"), shared).where("shared >= wanted").select("a", "b")
         more, done = _met(spark, docs, cross, members, sizes, known, order, done)
         links = links.union(more)
@@ -665,8 +747,8 @@ def _with_sets(rows: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in common.chunks(batches):
-            sets = [text_set(t) for t in batch.column("text").to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([set_id(x) if len(x) else None for x in sets], pa.int64())], [*names, "_veilgrid_set"])
+            values, n = text_sets(batch.column("text"))
+            yield pa.RecordBatch.from_arrays([*batch.columns, column_ids(set_ids(values, n), n)], [*names, "_veilgrid_set"])
 
     return map_arrow(rows, run, T.StructType([*rows.schema.fields, T.StructField("_veilgrid_set", T.LongType())]))
 
