@@ -761,9 +761,12 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     first = found.where("sid is not null").groupBy("root").agg(F.min(F.struct("doc_id", "sid")).alias("x")).select("x.doc_id", "x.sid")
     stays = first.unionByName(found.where("sid is null").select("doc_id", "sid")).distinct()
     named, _ = common.stored(spark, stays.join(once, "doc_id"), "kept")
-    kept = docs.join(named.where("k = 1").select(F.col("doc_id").alias("_veilgrid_doc")), F.col("doc_id") == F.col("_veilgrid_doc"), "left_semi")
+    # What goes is far less than what stays: as a broadcast it leaves the texts where they are.
+    goes = _small(spark, found.select("doc_id").distinct().join(named.where("k = 1").select("doc_id"), "doc_id", "left_anti").select(F.col("doc_id").alias("_veilgrid_doc")), "gone")
+    kept = docs.where("doc_id is not null").join(goes, F.col("doc_id") == F.col("_veilgrid_doc"), "left_anti")
     twice = named.where("k > 1").select(F.col("doc_id").alias("_veilgrid_doc"), F.col("sid").alias("_veilgrid_sid"))
-    again = _with_sets(docs.join(twice.select("_veilgrid_doc").distinct(), F.col("doc_id") == F.col("_veilgrid_doc"), "left_semi"))
+    repeated = _small(spark, twice.select("_veilgrid_doc").distinct(), "repeated")
+    again = _with_sets(docs.join(repeated, F.col("doc_id") == F.col("_veilgrid_doc"), "left_semi"))
     again = again.join(twice, (F.col("doc_id") == F.col("_veilgrid_doc")) & F.col("_veilgrid_set").eqNullSafe(F.col("_veilgrid_sid")), "left_semi")
     row = F.row_number().over(Window.partitionBy("doc_id", "_veilgrid_set").orderBy("text", F.xxhash64(*[c for c in docs.columns if c != "text"])))
     again = again.withColumn("_veilgrid_row", row).where("_veilgrid_row = 1 or _veilgrid_set is null")
